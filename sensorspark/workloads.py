@@ -1,0 +1,5 @@
+"""All queries of the library on the given tables."""
+
+from .queries import ORACLES, QUERIES
+
+__all__ = ["ORACLES", "QUERIES"]
