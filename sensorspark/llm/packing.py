@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from .common import arrow_map, cut, spread_rank
 
 #: White space other than blank, tab, line feed and carriage return, and the marks of special tokens: such texts are encoded whole.
-UNUSUAL = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0  -     　Σİ]|<\\|")
+UNUSUAL = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000\u03a3\u0130]|<\\|")
 CACHE_ENTRIES, CACHE_CHARS = 250_000, 40
 
 
