@@ -11,7 +11,7 @@ import math
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import share_package
@@ -135,3 +135,26 @@ def mix_sources(
     )
     rated = sized.join(table, F.col("source").eqNullSafe(F.col("__s"))).drop("__s")
     return round_to_copies(rated, "source", cap=cap).withColumn("taken", F.col("size") * F.col("copies"))
+
+
+def take_copies(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), cap: float = 3.0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """``docs`` with each row repeated as often as ``mix_sources`` decides, columns as before.
+
+    Rows that agree in id, source and size share their copies as evenly as they can.
+    """
+    mixed = mix_sources(docs, weights, cap, id_col, text_col, source_col)
+    shares = cut(mixed.groupBy("id", "source", "size").agg(F.sum("copies").alias("__total"), F.count("*").alias("__rows")).where("__total > 0"))
+    shares = shares.select(F.col("id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"), "__total", "__rows")
+    single = shares.where("__rows > 1").isEmpty()
+    size = F.coalesce(F.regexp_count(F.col(f"`{text_col}`").cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
+    same = F.col(f"`{id_col}`").cast("long").eqNullSafe(F.col("__id"))
+    if not single:
+        same = same & F.col(f"`{source_col}`").cast("string").eqNullSafe(F.col("__source")) & (size == F.col("__size"))
+    out = docs.join(shares.hint("shuffle_hash"), same)
+    copies = F.col("__total")
+    if not single:
+        numbered = Window.partitionBy("__id", "__source", "__size").orderBy(F.xxhash64(F.col(f"`{text_col}`")))
+        out = out.withColumn("__rn", F.row_number().over(numbered))
+        copies = F.floor(F.col("__total") / F.col("__rows")) + (F.col("__rn") <= F.col("__total") % F.col("__rows")).cast("long")
+    out = out.withColumn("__copies", copies.cast("int")).where("__copies > 0")
+    return out.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -5,11 +5,14 @@ from __future__ import annotations
 from itertools import accumulate
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf
 
+from ..session import share_package
 from . import hamming
 from .common import arrow_map, cut
 from .components import connected_components
@@ -100,3 +103,180 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, id_col: st
     least = merged.groupBy("root").agg(F.min("first").alias("component"))
     label = merged.join(least, "root").select("key", "component")
     return prints.join(label, prints["code"] == label["key"]).select("id", "code", "component")
+
+
+# --- exact verification of candidate groups -------------------------------------------------------
+
+BLOCK = 256  #: documents of a candidate group that one side of a verification task holds
+
+
+def similar_links(sets: list[np.ndarray], sides: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """A forest over indices that connects what pairs of Jaccard similarity >= ``least`` connect.
+
+    ``sets`` are sorted distinct shingle hashes. Pairs are taken across sides 1 and 2, or all within side 0.
+    """
+    n = len(sets)
+    sizes = np.array([len(s) for s in sets])
+    parent = list(range(n))
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    found = []
+
+    def join(i: int, j: int) -> None:
+        u, v = root(i), root(j)
+        if u != v:
+            parent[max(u, v)] = min(u, v)
+            found.append((i, j))
+
+    if n <= 24:
+        pools = [set(s.tolist()) for s in sets]
+        for j in range(n):
+            for i in range(j):
+                if sides[i] == sides[j] and sides[i] or root(i) == root(j):
+                    continue
+                if min(sizes[i], sizes[j]) < least * max(sizes[i], sizes[j]):
+                    continue
+                both = len(pools[i] & pools[j])
+                if both >= least * (sizes[i] + sizes[j] - both):
+                    join(i, j)
+        return found
+    values, column = np.unique(np.concatenate(sets), return_inverse=True)
+    row = np.repeat(np.arange(n), sizes)
+    shared = np.bincount(column, minlength=len(values)) > 1
+    use = shared[column]
+    column, row = (np.cumsum(shared) - 1)[column[use]], row[use]
+    by = np.argsort(column, kind="stable")
+    column, row = column[by], row[by]
+    both = np.zeros((n, n), dtype=np.float32)
+    for start in range(0, int(column[-1]) + 1 if len(column) else 0, 8192):
+        lo, hi = np.searchsorted(column, [start, start + 8192])
+        part = np.zeros((n, 8192), dtype=np.float32)
+        part[row[lo:hi], column[lo:hi] - start] = 1
+        both += part @ part.T
+    close = both >= least * (sizes[:, None] + sizes[None, :] - both)
+    close &= (sides[:, None] != sides[None, :]) | (sides[:, None] == 0)
+    for i, j in zip(*np.nonzero(np.triu(close, 1))):
+        join(int(i), int(j))
+    return found
+
+
+def _verified(members: DataFrame, least: float) -> DataFrame:
+    """(a, b) between ``node`` values of equal ``grp``; ``members``: grp, node, shingles. Large groups are dealt into pairs of blocks."""
+    counts = members.groupBy("grp").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("nb"))
+    rows = members.join(counts, "grp").withColumn("blk", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
+    rows = rows.select(
+        "grp",
+        (F.least("blk", "other") * F.col("nb") + F.greatest("blk", "other")).alias("part"),
+        "node",
+        F.when(F.col("blk") == F.col("other"), 0).when(F.col("blk") < F.col("other"), 1).otherwise(2).cast("byte").alias("side"),
+        "shingles",
+    )
+    rows = rows.repartition("grp", "part").sortWithinPartitions("grp", "part")
+    share_package(rows.sparkSession)
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def run(batches):
+        key, nodes, sides, sets = None, [], [], []
+
+        def flush():
+            if len(nodes) < 2:
+                return [], []
+            links = similar_links(sets, np.array(sides), least)
+            return [nodes[i] for i, _ in links], [nodes[j] for _, j in links]
+
+        for batch in batches:
+            out: tuple[list, list] = ([], [])
+            shingles = batch.column(4)
+            for k, (g, p, node, side) in enumerate(zip(*(batch.column(i).to_pylist() for i in range(4)))):
+                if (g, p) != key:
+                    for o, v in zip(out, flush()):
+                        o += v
+                    key, nodes, sides, sets = (g, p), [], [], []
+                nodes.append(node)
+                sides.append(side)
+                sets.append(np.asarray(shingles[k].values))
+            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in out], schema=schema)
+        yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in flush()], schema=schema)
+
+    return rows.mapInArrow(run, "a long, b long")
+
+
+def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8, probe_width: int = 2, radius: int = 8, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """(rows, classes): ``rows`` has id and words_hash of every row; ``classes`` words_hash, first and kept.
+
+    Rows of equal word sequence (64-bit hash) are one class. Classes whose SimHash over ``probe_width``
+    words lies within ``radius`` bits, in chains, are candidates; all pairs in a chain are then compared
+    by the Jaccard similarity of their whole sets of ``width``-word shingles, and those of ``least`` or more
+    are linked. One class of each linked group is kept: that of the smallest id, null ids last.
+    """
+    rows = cut(fingerprints(docs, probe_width, id_col, text_col))
+    classes = cut(rows.groupBy("words_hash", "code").agg(F.min("id").alias("first")))
+    codes = cut(classes.select("code").distinct().select(F.col("code").alias("id"), "code"))
+    chains = connected_components(link_codes(codes, radius))
+    chained = classes.join(chains, F.col("code") == F.col("node"), "left").select("words_hash", "first", F.coalesce("component", "code").alias("grp"))
+    sized = chained.groupBy("grp").agg(F.count("*").alias("n")).where("n > 1").select("grp")
+    wanted = cut(chained.join(sized, "grp").select(F.col("words_hash").alias("want"), "first", "grp"))
+
+    def make():
+        def step(batch: pa.RecordBatch) -> dict:
+            out: dict[str, list] = {"grp": [], "node": [], "shingles": []}
+            for want, grp, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
+                words = words_of(text.as_py())
+                if xxhash.xxh3_64_intdigest(b" ".join(words)) - 2**63 == want:
+                    out["grp"].append(grp)
+                    out["node"].append(want)
+                    out["shingles"].append(np.unique(np.array(shingle_hashes(words, width), dtype=np.uint64)).view(np.int64))
+            return out
+
+        return step
+
+    picked = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
+    texts = picked.join(wanted.hint("shuffle_hash"), picked["id"].eqNullSafe(wanted["first"])).select("want", "grp", "text")
+    members = arrow_map(texts, "grp long, node long, shingles array<long>", make).dropDuplicates(["node"])
+    linked = connected_components(_verified(cut(members), least))
+    grouped = classes.join(linked, F.col("words_hash") == F.col("node"), "left").select("words_hash", "first", F.coalesce("component", "words_hash").alias("grp"))
+    order = F.struct(F.col("first").isNull().alias("none"), "first", "words_hash")
+    best = grouped.groupBy("grp").agg(F.min(order).alias("best")).select("grp", F.col("best.words_hash").alias("best"))
+    return rows.select("id", "words_hash"), cut(grouped.join(best, "grp").select("words_hash", "first", (F.col("words_hash") == F.col("best")).alias("kept")))
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
+    """``docs`` with one row of each group of near-duplicates (see similar_classes), columns as before.
+
+    Rows that stay are those of the smallest id of their group; null texts are empty and one of them
+    stays; of rows that repeat in id and words one stays. Extra columns pass through.
+    """
+    rows, classes = similar_classes(docs, id_col=id_col, text_col=text_col, **how)
+    judged = rows.join(classes, "words_hash").select("id", "words_hash", (F.col("kept") & F.col("id").eqNullSafe(F.col("first"))).alias("stays"))
+    judged = cut(judged.groupBy("id", "words_hash").agg(F.count("*").alias("n"), F.first("stays").alias("stays")))
+    odd = judged.groupBy("id").agg(F.sum("n").alias("n")).where("n > 1 or id is null")
+    gone = judged.where("not stays").select(F.col("id").alias("__gone"))
+    key = F.col(f"`{id_col}`").cast("long")
+    if odd.isEmpty():
+        return docs.join(gone.hint("shuffle_hash"), key == F.col("__gone"), "left_anti")
+    odd = cut(odd.select(F.col("id").alias("__odd")))
+    plain = docs.join(odd.hint("shuffle_hash"), key.eqNullSafe(F.col("__odd")), "left_anti")
+    plain = plain.join(gone.hint("shuffle_hash"), key == F.col("__gone"), "left_anti")
+    rest = docs.join(odd.hint("shuffle_hash"), key.eqNullSafe(F.col("__odd")), "left_semi").withColumn("__hash", words_hash(F.col(f"`{text_col}`")))
+    stay = judged.where("stays").select(F.col("id").alias("__id"), F.col("words_hash").alias("__words"))
+    rest = rest.join(stay, key.eqNullSafe(F.col("__id")) & (F.col("__hash") == F.col("__words")), "left_semi")
+    once = Window.partitionBy("__hash", f"`{id_col}`").orderBy(F.xxhash64(F.col(f"`{text_col}`")))
+    rest = rest.withColumn("__n", F.row_number().over(once)).where("__n = 1")
+    names = [F.col(f"`{c}`") for c in docs.columns]
+    return plain.select(*names).unionByName(rest.select(*names))
+
+
+def words_hash(text):
+    """Column: hash of the word sequence, as in ``fingerprints``."""
+
+    @pandas_udf("long")
+    def digest(texts: pd.Series) -> pd.Series:
+        return pd.Series([xxhash.xxh3_64_intdigest(b" ".join(words_of(t))) - 2**63 for t in texts], dtype="int64")
+
+    return digest(text.cast("string"))
