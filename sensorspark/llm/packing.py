@@ -3,10 +3,10 @@
 from __future__ import annotations
 
 import os
-import re
 import sys
 import unicodedata
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -15,9 +15,9 @@ from pyspark.sql import functions as F
 
 from .common import arrow_map, cut, spread_rank
 
-#: White space other than blank, tab, line feed and carriage return, and the marks of special tokens: such texts are encoded whole.
-UNUSUAL = re.compile("[\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000\u03a3\u0130]|<\\|")
-CACHE_ENTRIES, CACHE_CHARS = 250_000, 40
+#: White space other than blank, tab, line feed and carriage return, letters whose lower case depends on their place, and the mark of special tokens: such texts are encoded whole.
+UNUSUAL = (*"\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000\u03a3\u0130", "<|")
+CACHE_ENTRIES, CACHE_CHARS, MARKS, BATCH = 500_000, 40, ".,;:!?", 1_500
 
 
 class WordEncoder:
@@ -33,39 +33,49 @@ class WordEncoder:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.cache: dict[str, bytes] = {}
+        self.marks = dict(zip(MARKS, self.whole(list(MARKS))))
 
     def whole(self, texts: list[str]) -> list[bytes]:
-        got = self.tokenizer.encode_batch(texts, add_special_tokens=False)
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in got]
+        got = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
+        return [array("I", e.ids).tobytes() for e in got]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
         words: list[list[str] | None] = []
-        missing: dict[str, None] = {}
+        missing: set[str] = set()
         cache = self.cache
         for text in texts:
             low = text.lower()
             plain = text.isascii() or (unicodedata.is_normalized("NFC", text) and unicodedata.is_normalized("NFC", low))
-            if not plain or UNUSUAL.search(text):
+            if not plain or any(x in text for x in UNUSUAL):
                 words.append(None)
                 continue
             parts = low.split()
             words.append(parts)
-            missing.update(dict.fromkeys(w for w in parts if w not in cache))
-        fresh: dict[str, bytes] = {}
-        if missing:
-            names = list(missing)
-            for s in range(0, len(names), 20_000):
-                fresh.update(zip(names[s : s + 20_000], self.whole(names[s : s + 20_000])))
-            for w, ids in fresh.items():
-                if len(cache) >= CACHE_ENTRIES:
-                    break
-                if len(w) <= CACHE_CHARS:
-                    cache[w] = ids
-        find = (lambda w: cache.get(w) or fresh[w]) if fresh else cache.__getitem__
+            missing.update(set(parts).difference(cache))
+        surplus = self.learn(missing)
         odd = [k for k, w in enumerate(words) if w is None]
         whole = dict(zip(odd, self.whole([texts[k] for k in odd])))
-        return [whole[k] if w is None else b"".join(map(find, w)) for k, w in enumerate(words)]
+        out = [whole[k] if w is None else b"".join(map(cache.__getitem__, w)) for k, w in enumerate(words)]
+        for w in surplus:
+            del cache[w]
+        return out
+
+    def learn(self, missing: set[str]) -> list[str]:
+        """Put the ids of ``missing`` words into the cache; returns those that are to leave it after use.
+
+        Letters followed by one mark are two pieces for the tokenizer, so the letters are looked up without the mark.
+        """
+        cache = self.cache
+        marked = {w for w in missing if w[-1] in MARKS and w[:-1].isalpha()}
+        names = list((missing - marked) | ({w[:-1] for w in marked} - cache.keys()))
+        room = CACHE_ENTRIES - len(cache)
+        for s in range(0, len(names), 20_000):
+            cache.update(zip(names[s : s + 20_000], self.whole(names[s : s + 20_000])))
+        for w in marked:
+            cache[w] = cache[w[:-1]] + self.marks[w[-1]]
+        added = [*names, *marked]
+        return [w for k, w in enumerate(added) if k >= room or len(w) > CACHE_CHARS]
 
 
 def encoder(path: str) -> WordEncoder:
@@ -88,9 +98,9 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int =
         def step(batch: pa.RecordBatch) -> dict:
             out: dict[str, list] = {n: [] for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")}
             keys = batch.column(0).to_pylist()
-            for s in range(0, len(keys), 500):
-                texts = [t or "" for t in batch.column(1).slice(s, 500).to_pylist()]
-                for key, ids in zip(keys[s : s + 500], enc.encode(texts)):
+            for s in range(0, len(keys), BATCH):
+                texts = [t or "" for t in batch.column(1).slice(s, BATCH).to_pylist()]
+                for key, ids in zip(keys[s : s + BATCH], enc.encode(texts)):
                     ids += tail
                     for at in range(0, len(ids), 4 * capacity):
                         part = ids[at : at + 4 * capacity]
