@@ -44,7 +44,7 @@ def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.Record
     return df.mapInArrow(run, struct)
 
 
-def spread_rank(df: DataFrame, key: list[str], order: list[str | Column], rank: str, per_bucket: int = 20_000) -> DataFrame:
+def spread_rank(df: DataFrame, key: list[str], order: list[str | Column], rank: str, per_bucket: int = 5_000) -> DataFrame:
     """Zero-based gapless rank of each row within ``key``, without one task holding a hot key.
 
     Rows of a key are dealt into hash buckets of about ``per_bucket`` rows; bucket counts become

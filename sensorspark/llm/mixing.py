@@ -76,7 +76,7 @@ def balance(cells: DataFrame, mass: str, targets: dict[str, dict], steps: int =
     return mult
 
 
-def round_to_copies(rated: DataFrame, group: str, per_bucket: int = 20_000, cap: float = 3.0) -> DataFrame:
+def round_to_copies(rated: DataFrame, group: str, per_bucket: int = 5_000, cap: float = 3.0) -> DataFrame:
     """Adds ``copies``: floor or ceiling of each rate so that words taken follow words expected.
 
     ``rated`` has id, size, rate and ``group``. Documents of a group are dealt by hash of the id into

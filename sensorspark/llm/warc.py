@@ -24,7 +24,7 @@ def canonical_url(url: Column) -> Column:
     return F.concat(head, rest)
 
 
-def last_before(rows: DataFrame, key: list[str], order: list[str], flag: str, value: str, out: str, per_bucket: int = 20_000) -> DataFrame:
+def last_before(rows: DataFrame, key: list[str], order: list[str], flag: str, value: str, out: str, per_bucket: int = 5_000) -> DataFrame:
     """Adds ``out``: ``value`` of the latest earlier row of ``key`` where ``flag`` is true; null without one.
 
     A key's rows are cut along the first ``order`` column into buckets of about ``per_bucket``; each
