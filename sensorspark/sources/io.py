@@ -21,7 +21,7 @@ SCHEMAS = {
     "embeddings": "vec_id long, embedding array<float>, label int",
     "pages": "page_id long, url string, html string",
     "benchmark": "item_id long, text string",
-    "conversations": "conv_id long, turn int, role string, text string",
+    "conversations": "conv_id long, turn long, role string, text string",
 }
 
 
