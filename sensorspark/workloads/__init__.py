@@ -1,6 +1,6 @@
 """All queries of the library on the given tables."""
 
 from ..queries import ORACLES, QUERIES
-from . import outlier, patterns, trust  # noqa: F401
+from . import bitemporal, outlier, patterns, trust  # noqa: F401
 
 __all__ = ["ORACLES", "QUERIES"]
