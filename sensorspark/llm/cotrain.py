@@ -173,9 +173,17 @@ def fit(
     at = _solve(views, [np.zeros(CONTENT), np.zeros(METADATA)], None, confident, weight, ridge, 12)
     for _ in range(rounds):
         at = _solve(views, at, [b.copy() for b in at], confident, weight, ridge, 4)
-    rows = views.where("y is not null").orderBy(F.xxhash64("id"), "id").limit(max_labelled).select("c", "m", "y").toPandas()  # bounded by max_labelled
-    a, b = (np.stack(rows[c].to_numpy()) @ w for c, w in zip(("c", "m"), at))
-    x = np.stack([a, b, np.ones(len(a))], 1)
+    known = views.where("y is not null").orderBy(F.xxhash64("id"), "id").limit(max_labelled).select("c", "m", "y")
+
+    def make():
+        def step(batch: pa.RecordBatch) -> dict:
+            a, b = (np.array(batch.column(k).to_pylist(), dtype=float) @ at[k] for k in (0, 1))
+            return {"a": a, "b": b, "y": batch.column(2)}
+
+        return step
+
+    rows = arrow_map(known, "a double, b double, y double", make).toPandas()  # three numbers for each of max_labelled rows
+    x = np.stack([rows["a"], rows["b"], np.ones(len(rows))], 1)
     return Model(at[0], at[1], logistic(x, (rows["y"].to_numpy() > 0.5).astype(float), np.ones(len(x)), ridge=0.01))
 
 
