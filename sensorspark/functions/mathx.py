@@ -36,7 +36,8 @@ def erfc_sql(z: str) -> str:
 def tail_score(distance: Column, sigma: Column) -> Column:
     """Two-sided normal tail beyond ``distance`` from the mean; 1 at distance 0 and, without spread, only there."""
     spread = F.when(sigma > 0, sigma)
-    return F.coalesce(erfc_col(distance / (spread * F.lit(math.sqrt(2.0)))), F.when(distance <= 0, 1.0).otherwise(0.0))
+    tail = erfc_col(distance / (spread * F.lit(math.sqrt(2.0))))
+    return F.coalesce(F.when(tail > 1, 1.0).otherwise(tail), F.when(distance <= 0, 1.0).otherwise(0.0))
 
 
 def angle_of(slope: str | Column) -> Column:
@@ -52,7 +53,7 @@ def cosine_angle(a: str | Column, b: str | Column) -> Column:
     """Angle between two vectors; null if either is zero."""
     size = F.sqrt(dot(a, a)) * F.sqrt(dot(b, b))
     cosine = dot(a, b) / F.when(size > 0, size)
-    return F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), cosine)))
+    return F.when(size > 0, F.acos(F.greatest(F.lit(-1.0), F.least(F.lit(1.0), cosine))))  # least and greatest pass over null
 
 
 def round6(c: str | Column) -> Column:
