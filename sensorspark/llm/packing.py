@@ -17,7 +17,7 @@ from .common import arrow_map, cut, spread_rank
 
 #: White space other than blank, tab, line feed and carriage return, letters whose lower case depends on their place, and the mark of special tokens: such texts are encoded whole.
 UNUSUAL = (*"\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000\u03a3\u0130", "<|")
-CACHE_ENTRIES, CACHE_CHARS, MARKS, BATCH = 500_000, 40, ".,;:!?", 1_500
+CACHE_ENTRIES, CACHE_CHARS, MARKS, BATCH = 900_000, 40, ".,;:!?", 1_500
 
 
 class WordEncoder:
