@@ -36,7 +36,7 @@ class WindowStarts:
 
     def eval(self, at: int, size: int, slide: int):
         for k in range((at - size) // slide + 1, at // slide + 1):
-            yield k * slide
+            yield (k * slide,)
 
 
 def register(spark: SparkSession, sf_dir: str | None = None) -> None:
