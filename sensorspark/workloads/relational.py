@@ -55,7 +55,7 @@ def case_when(T):
     return T("part").groupBy(band.alias("band")).agg(F.count("*").alias("n"))
 
 
-@reg("null_logic", "SELECT count(*) AS n, count(x) AS present, coalesce(sum(x), 0) AS total, CAST(sum(CASE WHEN x IS NULL OR x > 50 THEN 1 ELSE 0 END) AS BIGINT) AS null_or_big FROM (SELECT nullif(user_id % 100, 7) AS x FROM events)")
+@reg("null_logic", "SELECT count(*) AS n, count(x) AS present, CAST(coalesce(sum(x), 0) AS BIGINT) AS total, CAST(sum(CASE WHEN x IS NULL OR x > 50 THEN 1 ELSE 0 END) AS BIGINT) AS null_or_big FROM (SELECT nullif(user_id % 100, 7) AS x FROM events)")
 def null_logic(T):
     x = T("events").select(F.nullif(F.col("user_id") % 100, F.lit(7)).alias("x"))
     return x.agg(F.count("*").alias("n"), F.count("x").alias("present"), F.coalesce(F.sum("x"), F.lit(0)).alias("total"), F.sum((F.col("x").isNull() | (F.col("x") > 50)).cast("long")).alias("null_or_big"))
