@@ -17,7 +17,17 @@ from .common import arrow_map, cut, spread_rank
 
 #: White space other than blank, tab, line feed and carriage return, letters whose lower case depends on their place, and the mark of special tokens: such texts are encoded whole.
 UNUSUAL = (*"\x0b\x0c\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2000\u2001\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u2028\u2029\u202f\u205f\u3000\u03a3\u0130", "<|")
-CACHE_ENTRIES, CACHE_CHARS, MARKS, BATCH = 900_000, 40, ".,;:!?", 1_500
+CACHE_ENTRIES, CACHE_CHARS, MARKS, BATCH = 500_000, 40, ".,;:!?", 1_500
+
+
+def byte_letters() -> dict[int, str]:
+    """Letters that stand for bytes in byte-level vocabularies: printable bytes for themselves, the others from 256 on in order."""
+    shown = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: chr(256 + k) for k, b in enumerate(hidden)}
+
+
+BYTE_LETTERS = byte_letters()
 
 
 class WordEncoder:
@@ -32,6 +42,7 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.cache: dict[str, bytes] = {}
         self.marks = dict(zip(MARKS, self.whole(list(MARKS))))
 
@@ -39,6 +50,11 @@ class WordEncoder:
         got = self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)
         return [array("I", e.ids).tobytes() for e in got]
 
+    def letters(self, word: str) -> bytes:
+        """Ids of a composed lower-case word of letters: one piece, so the merges can be applied to its bytes at once."""
+        text = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_LETTERS)
+        return array("I", [t.id for t in self.model.tokenize(text)]).tobytes()
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 32-bit ids of each text."""
         words: list[list[str] | None] = []
@@ -70,8 +86,12 @@ class WordEncoder:
         marked = {w for w in missing if w[-1] in MARKS and w[:-1].isalpha()}
         names = list((missing - marked) | ({w[:-1] for w in marked} - cache.keys()))
         room = CACHE_ENTRIES - len(cache)
-        for s in range(0, len(names), 20_000):
-            cache.update(zip(names[s : s + 20_000], self.whole(names[s : s + 20_000])))
+        other = [w for w in names if not w.isalpha()]
+        for s in range(0, len(other), 20_000):
+            cache.update(zip(other[s : s + 20_000], self.whole(other[s : s + 20_000])))
+        for w in names:
+            if w.isalpha():
+                cache[w] = self.letters(w)
         for w in marked:
             cache[w] = cache[w[:-1]] + self.marks[w[-1]]
         added = [*names, *marked]
