@@ -23,13 +23,19 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
 BASE_KINDS = ("assign", "access", "hex")
 # Further kinds of our own.
-PEM = re.compile(r"-----BEGIN (?:[A-Z]+ )*PRIVATE KEY-----")
+# A key goes from its header through its END mark; without one, through the header lines and base64 that follow.
+_GAP = r"(?:\s|\\[nrt])*"
+PEM = re.compile(
+    r"-----BEGIN (?:[A-Z]+ )*PRIVATE KEY-----"
+    r"(?:(?:(?!-----BEGIN)[\s\S])*?-----END (?:[A-Z]+ )*PRIVATE KEY-----"
+    rf"|(?:{_GAP}(?:Proc-Type|DEK-Info):[^\r\n\\]*)*(?:(?:{_GAP}[A-Za-z0-9+/]{{16,}}={{0,2}})+(?:{_GAP}[A-Za-z0-9+/]+={{0,2}}(?=\s*(?:[\r\n]|$)))?)?)"
+)
 FORGE = re.compile(r"gh[opsur]_[A-Za-z0-9]{36,}")
 WEB_TOKEN = re.compile(r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}")
 LOGIN_URL = re.compile(r"[a-z][a-z0-9+]{1,15}://[^\s/:@]{1,64}:[^\s/:@]{4,128}@")
 EXTRA_KINDS = ("pem", "forge", "web_token", "login_url")
 ORDER = {k: i for i, k in enumerate(BASE_KINDS + EXTRA_KINDS)}
-RULE_VERSION = "2"
+RULE_VERSION = "3"
 
 
 def base_spans(text: str) -> Iterator[tuple[int, int, str]]:
