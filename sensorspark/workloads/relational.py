@@ -215,10 +215,20 @@ def agg_approx(T):
     return T("events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("user_id")).alias("sketched"))
 
 
+def collected(events):
+    rows = events.groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_type"))).alias("s"))
+    return rows.select("user_id", F.array_join(F.transform("s", lambda x: x["event_type"]), ">").alias("path"))
+
+
 @reg("agg_collect", "SELECT user_id, string_agg(event_type, '>' ORDER BY ts) AS path FROM events WHERE event_id <= 3000 GROUP BY 1")
 def agg_collect(T):
-    rows = T("events").where("event_id <= 3000").groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_type"))).alias("s"))
-    return rows.select("user_id", F.array_join(F.transform("s", lambda x: x["event_type"]), ">").alias("path"))
+    return collected(T("events").where("event_id <= 3000"))
+
+
+@reg("agg_collect_all", "SELECT user_id, string_agg(event_type, '>' ORDER BY ts, event_type) AS path FROM events GROUP BY 1")
+def agg_collect_all(T):
+    """The ordered types of every user over all events; agg_collect takes those of ids up to 3,000 only."""
+    return collected(T("events"))
 
 
 BASE = "(SELECT r_name, n_name, l_quantity FROM lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"
