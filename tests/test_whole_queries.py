@@ -3,7 +3,9 @@
 from pyspark.sql import functions as F
 
 from sensorspark import workloads
+from sensorspark.operators import bitemporal as B
 from sensorspark.sources.io import load
+from sensorspark.workloads.bitemporal import IN, S2, SIZE, SLIDE, packets
 
 SF = "/root/testdata/sf0.01"
 
@@ -11,3 +13,12 @@ SF = "/root/testdata/sf0.01"
 def test_collected_paths_hold_every_event(spark):
     out = workloads.QUERIES["agg_collect_all"](spark, SF)
     assert out.select(F.sum(F.size(F.split("path", ">")))).first()[0] == load(spark, SF, "events").count()
+
+
+def test_lineage_of_every_device(spark, small):
+    p = packets(spark, small)
+    out = B.sliding_query(B.known_by(p, S2), SIZE, SLIDE, ["device"], "signal").where(IN)
+    got = workloads.QUERIES["bt_infer_prov_all"](spark, small)
+    assert got.select("start", "device").distinct().count() == out.select("start", "device").distinct().count()
+    want = B.explicit_provenance(B.known_by(p, S2), SIZE, SLIDE, ["device"], "event_id").where(IN)
+    assert B.check_consistency(got.select("start", "device", "in_id"), want.select("start", "device", "in_id")).count() == 0
