@@ -170,8 +170,16 @@ def col_mdc_priority(spark, sf_dir):
 
 
 def held(spark, sf_dir) -> DataFrame:
-    """(obj, ox, oy, radius, x, y, received): objects of the first ten days, each with a standing carrier and an arrival time."""
-    w = waypoints(spark, sf_dir).where("event_id % 3 = 0")
+    """(obj, ox, oy, radius, x, y, received): the objects of every third event, each with a standing carrier and an arrival time."""
+    return carriers(waypoints(spark, sf_dir).where("event_id % 3 = 0"))
+
+
+def held_all(spark, sf_dir) -> DataFrame:
+    """As ``held``, with one object for every event."""
+    return carriers(waypoints(spark, sf_dir))
+
+
+def carriers(w: DataFrame) -> DataFrame:
     cx, cy = F.pmod(F.col("event_id") * 31, F.lit(600)).cast("double"), F.pmod(F.col("event_id") * 17, F.lit(300)).cast("double")
     return w.select(F.col("event_id").cast("string").alias("obj"), F.col("x").alias("ox"), F.col("y").alias("oy"), F.lit(30.0).alias("radius"), cx.alias("x"), cy.alias("y"), (F.col("event_id") * 3).alias("received"))
 
@@ -191,9 +199,12 @@ def col_mission(spark, sf_dir):
 @query("col_covers", f"WITH {HELD} SELECT query_id, count(*) AS n FROM qs JOIN hd ON {NEAR} GROUP BY 1")
 def col_covers(spark, sf_dir):
     """A hundred queries, broadcast, against all objects."""
-    q = F.broadcast(queries_(spark, sf_dir))
+    return covering(queries_(spark, sf_dir), held(spark, sf_dir))
+
+
+def covering(q: DataFrame, h: DataFrame) -> DataFrame:
     near = C.covers(F.col("ox"), F.col("oy"), F.col("radius"), F.col("qx"), F.col("qy"))
-    return held(spark, sf_dir).join(q, near).groupBy("query_id").agg(F.count("*").alias("n"))
+    return h.join(F.broadcast(q), near).groupBy("query_id").agg(F.count("*").alias("n"))
 
 
 @query("col_answer_now", f"WITH {HELD} SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)")
@@ -203,12 +214,40 @@ def col_answer_now(spark, sf_dir):
 
 @query("col_response", f"WITH {MISSION}, nw AS (SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)) SELECT {r6('avg(CASE WHEN nw.query_id IS NULL THEN seconds ELSE 0 END)', 'mean_seconds')}, count(*) AS queries FROM lg LEFT JOIN nw USING (query_id)")
 def col_response(spark, sf_dir):
-    q, h = queries_(spark, sf_dir), held(spark, sf_dir)
+    return response(queries_(spark, sf_dir), held(spark, sf_dir))
+
+
+def response(q: DataFrame, h: DataFrame) -> DataFrame:
     now = C.answered_at_base(q, h).select("query_id", F.lit(True).alias("now"))
     log = C.run_mission(q, h, R, SPEED).join(now, "query_id", "left").withColumn("seconds", F.when(F.col("now"), 0.0).otherwise(F.col("seconds")))
     return C.mean_response(log).withColumn("mean_seconds", round6("mean_seconds"))
 
 
+# The same four over one object for every event.
+HELD_ALL = HELD.replace(" WHERE event_id % 3 = 0", "")
+MISSION_ALL = MISSION.replace(HELD, HELD_ALL)
+
+
+@query("col_mission_all", f"WITH {MISSION_ALL} SELECT query_id, {r6('seconds', 'seconds')}, source FROM lg")
+def col_mission_all(spark, sf_dir):
+    return C.run_mission(queries_(spark, sf_dir), held_all(spark, sf_dir), R, SPEED).withColumn("seconds", round6("seconds"))
+
+
+@query("col_covers_all", f"WITH {HELD_ALL} SELECT query_id, count(*) AS n FROM qs JOIN hd ON {NEAR} GROUP BY 1")
+def col_covers_all(spark, sf_dir):
+    return covering(queries_(spark, sf_dir), held_all(spark, sf_dir))
+
+
+@query("col_answer_now_all", f"WITH {HELD_ALL} SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)")
+def col_answer_now_all(spark, sf_dir):
+    return C.answered_at_base(queries_(spark, sf_dir), held_all(spark, sf_dir)).select("query_id")
+
+
+@query("col_response_all", f"WITH {MISSION_ALL}, nw AS (SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)) SELECT {r6('avg(CASE WHEN nw.query_id IS NULL THEN seconds ELSE 0 END)', 'mean_seconds')}, count(*) AS queries FROM lg LEFT JOIN nw USING (query_id)")
+def col_response_all(spark, sf_dir):
+    return response(queries_(spark, sf_dir), held_all(spark, sf_dir))
+
+
 @query("col_bound", f"WITH {QS} SELECT query_id, {r6(f'2 * sqrt((qx - {BX}) ** 2 + (qy - {BY}) ** 2) / {2 * SPEED}', 'most')} FROM qs")
 def col_bound(spark, sf_dir):
     return queries_(spark, sf_dir).select("query_id", round6(C.mission_bound(F.col("qx"), F.col("qy"), SPEED)).alias("most"))

@@ -6,6 +6,7 @@ from sensorspark import workloads
 from sensorspark.operators import bitemporal as B
 from sensorspark.sources.io import load
 from sensorspark.workloads.bitemporal import IN, S2, SIZE, SLIDE, packets
+from sensorspark.workloads.collect import held, held_all, queries_, waypoints
 
 SF = "/root/testdata/sf0.01"
 
@@ -22,3 +23,12 @@ def test_lineage_of_every_device(spark, small):
     assert got.select("start", "device").distinct().count() == out.select("start", "device").distinct().count()
     want = B.explicit_provenance(B.known_by(p, S2), SIZE, SLIDE, ["device"], "event_id").where(IN)
     assert B.check_consistency(got.select("start", "device", "in_id"), want.select("start", "device", "in_id")).count() == 0
+
+
+def test_one_object_for_every_event(spark, small):
+    w = waypoints(spark, small)
+    assert held_all(spark, small).count() == w.count() > held(spark, small).count()
+    q = queries_(spark, small).crossJoin(w.select("event_id", "x", "y"))
+    near = q.where((F.col("x") - F.col("qx")) ** 2 + (F.col("y") - F.col("qy")) ** 2 <= 30.0**2)
+    got = {r["query_id"]: r["n"] for r in workloads.QUERIES["col_covers_all"](spark, small).collect()}
+    assert got == {r["query_id"]: r["count"] for r in near.groupBy("query_id").count().collect()}
