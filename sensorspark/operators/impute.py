@@ -27,7 +27,7 @@ class ImputeParams:
     min_confidence: float = 0.6
     margin: float = 4.0
     z: float = 1.96
-    antecedents: int = 3
+    antecedents: int | None = None  #: at most so many; None: until the rule holds or the cluster has no more active cells
     block: int = 3
 
 
@@ -207,7 +207,9 @@ def antecedents(asked: DataFrame, virtual: DataFrame, p: ImputeParams) -> DataFr
     strength = pairs.groupBy("cluster", "q", "r", "aq", "ar").agg(F.coalesce(F.abs(F.covar_pop("av", "v")) / F.when(spread > 1e-12, spread), F.lit(0.0)).alias("strength"))
     live = asked.join(v, ["cluster", "round"]).where("aq <> q or ar <> r").join(strength, ["cluster", "q", "r", "aq", "ar"])
     order = Window.partitionBy("m").orderBy(F.round("strength", 9).desc(), hex_distance(F.col("q"), F.col("r"), F.col("aq"), F.col("ar")), "aq", "ar")
-    ranked = live.withColumn("k", F.row_number().over(order)).where(F.col("k") <= p.antecedents)
+    ranked = live.withColumn("k", F.row_number().over(order))
+    if p.antecedents is not None:
+        ranked = ranked.where(F.col("k") <= p.antecedents)
     return ranked.select("m", "cluster", "k", "aq", "ar", value_cell(F.col("av"), p.value_width).alias("avc"))
 
 
@@ -226,8 +228,9 @@ def widen(rows: DataFrame, chosen: DataFrame, virtual: DataFrame, p: ImputeParam
 def estimate(readings: DataFrame, p: ImputeParams = ImputeParams()) -> DataFrame:
     """(sensor, round, expected, n, margin, confidence, used): all missing readings at once, antecedent by antecedent.
 
-    ``readings``: sensor, round, cluster, q, r, value, missing. Rows whose rule holds leave the loop; the loop is
-    bounded by ``p.antecedents``. A cell without history falls back to the round's mean, one without that to null.
+    ``readings``: sensor, round, cluster, q, r, value, missing. Rows whose rule holds leave the loop, and
+    so do rows without another active cell in their cluster, with their last estimate; ``p.antecedents`` may bound it
+    earlier. A cell without history falls back to the round's mean, one without that to null.
     """
     from ..checkpoint import cut
 
@@ -239,8 +242,15 @@ def estimate(readings: DataFrame, p: ImputeParams = ImputeParams()) -> DataFrame
     rules = rule_metrics(rows, ["m"], "cv", p).withColumn("used", F.lit(0))
     done = rules.where(holds(p))
     open_ = rules.where(~holds(p))
-    for k in range(1, p.antecedents + 1):
+    most = p.antecedents if p.antecedents is not None else options.agg(F.max("k")).first()[0] or 0
+    for k in range(1, most + 1):
         open_ = cut(open_)
+        if p.antecedents is None:
+            more = options.where(F.col("k") == k).select("m")
+            done = done.unionByName(open_.join(more, "m", "left_anti"))
+            open_ = open_.join(more, "m", "left_semi")
+            if open_.isEmpty():
+                break
         rows = cut(widen(rows.join(open_.select("m"), "m", "left_semi"), options.where(F.col("k") == k), virtual, p))
         rules = rule_metrics(rows, ["m"], "cv", p).withColumn("used", F.lit(k))
         done = done.unionByName(rules.where(holds(p)))

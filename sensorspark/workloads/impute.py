@@ -10,7 +10,8 @@ from ..operators import impute as I
 from ..queries import query
 from ..sources.io import load, micros
 
-P = I.ImputeParams()
+P = I.ImputeParams(antecedents=3)  # what the SQL of imp_estimate and imp_fill writes out
+WHOLE = I.ImputeParams()
 R = P.radius
 DAY0 = 19_723  #: 2024-01-01
 
@@ -224,6 +225,31 @@ def imp_fill(spark, sf_dir):
     return I.impute(base(spark, sf_dir), P).select("sensor", "round", round6("filled").alias("filled"))
 
 
+def whole_sql(most: int) -> str:
+    """As EST, with every active cell of a cluster of ``most`` + 1 cells as an antecedent."""
+    steps = [PRIOR, ANTE.replace(f" WHERE k <= {P.antecedents})", ")"), met("ro", 0)]
+    for k in range(1, most + 1):
+        before = f"w{k - 1}" if k > 1 else "ro"
+        steps += [f"o{k} AS (SELECT {before}.* FROM {before} JOIN m{k - 1} USING (m) WHERE NOT good AND m IN (SELECT m FROM an WHERE k = {k}))", widen_sql(f"o{k}", k), met(f"w{k}", k)]
+    ends = " UNION ALL ".join(f"SELECT m, expected, {k} AS used FROM m{k} WHERE good OR m NOT IN (SELECT m FROM an WHERE k = {k + 1})" for k in range(most + 1))
+    steps += [f"fx AS ({ends})", EST[EST.index("es AS (SELECT ak.sensor"):]]
+    return ", ".join(steps).replace(" AS (SELECT", " AS MATERIALIZED (SELECT")
+
+
+EST_ALL = whole_sql(P.block**2 - 1)
+
+
+@query("imp_estimate_all", f"WITH {base_sql()}, {EST_ALL} SELECT sensor, round, {r6('expected', 'expected')}, used FROM es")
+def imp_estimate_all(spark, sf_dir):
+    """Antecedents until the rule holds or the cluster has no more; imp_estimate stops after three."""
+    return I.estimate(base(spark, sf_dir), WHOLE).select("sensor", "round", round6("expected").alias("expected"), "used")
+
+
+@query("imp_fill_all", f"WITH {base_sql()}, {EST_ALL} SELECT rd.sensor, rd.round, {r6('CASE WHEN missing THEN expected ELSE value END', 'filled')} FROM rd LEFT JOIN es USING (sensor, round)")
+def imp_fill_all(spark, sf_dir):
+    return I.impute(base(spark, sf_dir), WHOLE).select("sensor", "round", round6("filled").alias("filled"))
+
+
 MEANS = "bm AS (SELECT sensor, round, missing, truth, avg(value) OVER (PARTITION BY round) AS rm, coalesce(avg(value) OVER (PARTITION BY round, cluster), avg(value) OVER (PARTITION BY round)) AS gm FROM rd)"
 
 
@@ -261,7 +287,7 @@ def imp_mae_rounds(spark, sf_dir):
 
 def _compare(b: DataFrame) -> DataFrame:
     truth, out = b.select("sensor", "round", "truth"), None
-    methods = {"rules": I.estimate(b, P).select("sensor", "round", "expected"), "round mean": I.impute_round_mean(b), "group average": I.impute_group_mean(b), "tracking": I.impute_tracking(b, F.col("sensor") % 5)}
+    methods = {"rules": I.estimate(b, WHOLE).select("sensor", "round", "expected"), "round mean": I.impute_round_mean(b), "group average": I.impute_group_mean(b), "tracking": I.impute_tracking(b, F.col("sensor") % 5)}
     for name, e in methods.items():
         for rounds in (10, 20, 30):
             row = I.mae(e.where(F.col("round") < rounds), truth).select(F.lit(name).alias("method"), F.lit(rounds).alias("rounds"), round6("mae").alias("mae"))

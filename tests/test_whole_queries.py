@@ -4,9 +4,11 @@ from pyspark.sql import functions as F
 
 from sensorspark import workloads
 from sensorspark.operators import bitemporal as B
+from sensorspark.operators import impute as I
 from sensorspark.sources.io import load
 from sensorspark.workloads.bitemporal import IN, S2, SIZE, SLIDE, packets
 from sensorspark.workloads.collect import held, held_all, queries_, waypoints
+from sensorspark.workloads.impute import base
 
 SF = "/root/testdata/sf0.01"
 
@@ -32,3 +34,15 @@ def test_one_object_for_every_event(spark, small):
     near = q.where((F.col("x") - F.col("qx")) ** 2 + (F.col("y") - F.col("qy")) ** 2 <= 30.0**2)
     got = {r["query_id"]: r["n"] for r in workloads.QUERIES["col_covers_all"](spark, small).collect()}
     assert got == {r["query_id"]: r["count"] for r in near.groupBy("query_id").count().collect()}
+
+
+def test_antecedents_until_none_is_left(spark):
+    """A reading whose rule does not hold has used every other active cell of its cluster in its round."""
+    b = base(spark, SF)
+    e = I.estimate(b)
+    assert e.count() == b.where("missing").count() and e.agg(F.max("used")).first()[0] > 3
+    v = b.where("not missing").groupBy("cluster", "round", "q", "r").agg(F.avg("value").alias("v"))
+    options = I.antecedents(I.asked_cells(b), v, I.ImputeParams()).groupBy("m").agg(F.max("k").alias("k"))
+    failed = e.where(F.col("n") > 0).where(~I.holds(I.ImputeParams()))
+    failed = failed.withColumn("m", F.concat_ws("#", "sensor", "round")).join(options, "m", "left").fillna(0, ["k"])
+    assert failed.count() > 0 and failed.where("used <> k").count() == 0
