@@ -270,8 +270,11 @@ def mean_response(log: DataFrame) -> DataFrame:
 # --- simulation -----------------------------------------------------------------------------------------------------------
 
 
-def _simulate(p: FieldParams) -> list[tuple[int, float, str]]:
-    """(query, seconds, source) of one run: moving sensors, one collector, one query at a time."""
+def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, float, str]]:
+    """(query, seconds, source) of one run: moving sensors, one collector, one query at a time.
+
+    ``trace`` takes (time, objects forwarded, sender's copies, ages of these) of each meeting.
+    """
     rng = np.random.default_rng(p.seed)
     base, n = np.array([BASE_X, BASE_Y]), p.sensors
     at, goal = rng.uniform(0, p.side, (n, 2)), rng.uniform(0, p.side, (n, 2))
@@ -312,6 +315,7 @@ def _simulate(p: FieldParams) -> list[tuple[int, float, str]]:
         if now >= next_sense:
             ox, born, carrier = np.vstack([ox, at]), np.append(born, np.full(n, now)), np.append(carrier, np.arange(n))
             next_sense += p.sense_every
+            cached = [{k for k in c if now - born[k] <= p.max_age} for c in cached]
         fresh = now - born <= p.max_age
         own = [np.flatnonzero((carrier == i) & fresh) for i in range(n)]
         apart = np.sqrt(((at[:, None] - at[None]) ** 2).sum(-1))
@@ -333,10 +337,9 @@ def _simulate(p: FieldParams) -> list[tuple[int, float, str]]:
                 carrier[pick] = b
                 own[a], own[b] = np.setdiff1d(objs, pick), np.append(own[b], pick)
                 if p.caching and p.policy != "greedy":
-                    rest = own[a][:budget]
-                    cached[b].update(rest.tolist())
-                    if len(cached[b]) > 400:
-                        cached[b] = set(sorted(cached[b])[-300:])
+                    cached[a].update(pick.tolist())  # for the collector only: own[a] no longer has them
+                if trace is not None:
+                    trace.append((now, set(pick.tolist()), set(cached[a]), [now - born[k] for k in cached[a]]))
         for i in np.flatnonzero(np.sqrt(((at - base) ** 2).sum(1)) <= p.range):
             pick = own[i][:budget]
             at_base += [(now, int(k)) for k in pick]

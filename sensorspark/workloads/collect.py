@@ -265,7 +265,7 @@ def col_obstacles(spark, sf_dir):
 
 def _sweep(name: str, column: str, values: list):
     def run(spark, sf_dir):
-        base = C.FieldParams(queries=60)
+        base = C.FieldParams()
         configs = [base.but(**{column: v, "policy": policy}) for v in values for policy in ("directed", "greedy")]
         log = C.simulate(spark, configs)
         return log.groupBy(column, "policy").agg(round6(F.avg("seconds")).alias("mean_seconds"), F.count("*").alias("queries"), round6(F.avg((F.col("source") == "base").cast("double"))).alias("at_base"))
@@ -284,6 +284,6 @@ _sweep("col_wl_qint", "query_every", [60.0, 120.0, 240.0])
 @query("col_ablations")
 def col_ablations(spark, sf_dir):
     """Directed forwarding without caching and without priorities."""
-    base = C.FieldParams(queries=60)
+    base = C.FieldParams()
     log = C.simulate(spark, [base, base.but(caching=False), base.but(prioritise=False), base.but(policy="greedy")])
     return log.groupBy("policy", "caching", "prioritise").agg(round6(F.avg("seconds")).alias("mean_seconds"), F.count("*").alias("queries"))

@@ -4,6 +4,7 @@ from pyspark.sql import functions as F
 
 from sensorspark import workloads
 from sensorspark.operators import bitemporal as B
+from sensorspark.operators import collect as C
 from sensorspark.operators import impute as I
 from sensorspark.sources.io import load
 from sensorspark.workloads.bitemporal import IN, S2, SIZE, SLIDE, packets
@@ -46,3 +47,16 @@ def test_antecedents_until_none_is_left(spark):
     failed = e.where(F.col("n") > 0).where(~I.holds(I.ImputeParams()))
     failed = failed.withColumn("m", F.concat_ws("#", "sensor", "round")).join(options, "m", "left").fillna(0, ["k"])
     assert failed.count() > 0 and failed.where("used <> k").count() == 0
+
+
+def test_senders_keep_what_they_forward():
+    """Copies stay with the sender, are things it has forwarded, and go by age alone; none are kept without caching."""
+    p = C.FieldParams(queries=10, sensors=40)
+    trace = []
+    C._simulate(p, trace)
+    forwarded = set().union(*(f for _, f, _, _ in trace))
+    assert forwarded and all(f <= held and held <= forwarded for _, f, held, _ in trace)
+    assert all(a <= p.max_age + p.sense_every for _, _, _, ages in trace for a in ages)
+    off = []
+    C._simulate(p.but(caching=False), off)
+    assert off and not any(held for _, _, held, _ in off)
