@@ -504,3 +504,27 @@ def test_redact_leaves_no_key_material():
     assert secret_scan.replace_spans(f"{head}\n{info}{lines[0]}\nb c") == "[PEM]\nb c"
     assert secret_scan.replace_spans(f"{head}\n{lines[0]}\nb c\n{head}\n{lines[1]}\n{tail} d") == "[PEM]\nb c\n[PEM] d"
     assert secret_scan.replace_spans(f"the mark {head} opens a key") == "the mark [PEM] opens a key"
+
+
+def test_no_near_pair_stays_apart(spark):
+    """Footers, cuts and scattered edits at similarity 0.8 and more, among copies that share long passages."""
+    rng = np.random.default_rng(11)
+    vocab = [f"w{k}" for k in range(4000)]
+    shared = " ".join(rng.choice(vocab, 40))
+    texts = []
+    for n in (6, 12, 40, 100, 300, 300, 300, 300, 900, 2500):
+        for _ in range(4):
+            words = rng.choice(vocab, n).tolist()
+            foot = rng.choice(vocab, max(1, n * 2 // 13)).tolist()
+            few = list(words)
+            for at in rng.choice(n, n // 60, replace=False):
+                few[at] = "edited"
+            texts += [" ".join(w) for w in (words, words + foot, foot + words, words[: n - n // 8], few)]
+            texts.append(" ".join([*words, shared]))
+    texts += ["", None, "one", "one two"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    sets = [set(simhash.shingle_hashes(simhash.words_of(t), 5)) for t in texts]
+    near = [(a, b) for b in range(len(sets)) for a in range(b) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    group = union_find(near, range(len(texts)))
+    want = {g: min(k for k in group if group[k] == g) for g in group.values()}
+    assert {r["doc_id"] for r in simhash.keep_one(df).collect()} == set(want.values())
