@@ -8,13 +8,12 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from ..session import share_package
 from . import hamming
-from .common import arrow_map, cut, release
+from .common import arrow_map, cut
 from .components import connected_components
 
 
@@ -36,6 +35,11 @@ def words_of(text: str | None) -> list[bytes]:
     return (text or "").encode("utf-8", "surrogatepass").lower().split()
 
 
+def sequence_hash(words: list[bytes]) -> int:
+    """Signed 64-bit hash of a word sequence."""
+    return xxhash.xxh3_64_intdigest(b" ".join(words)) - 2**63
+
+
 def majority_bits(hashes: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """Per segment of ``hashes`` (none empty): bits set in more than half of it, as uint64."""
     bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
@@ -62,7 +66,7 @@ def fingerprints(docs: DataFrame, width: int = 4, id_col: str = "doc_id", text_c
 
             for k, text in enumerate(batch.column(1)):
                 words = words_of(text.as_py())
-                whole.append(xxhash.xxh3_64_intdigest(b" ".join(words)) - 2**63)
+                whole.append(sequence_hash(words))
                 if got := shingle_hashes(words, width):
                     starts.append(len(pending))
                     rows.append(k)
@@ -105,311 +109,11 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, id_col: st
     return prints.join(label, prints["code"] == label["key"]).select("id", "code", "component")
 
 
-# --- exact verification of candidate groups -------------------------------------------------------
-
-BLOCK = 256  #: documents of a candidate group that one side of a verification task holds
-
-
-def similar_links(sets: list[np.ndarray], sides: np.ndarray, least: float) -> list[tuple[int, int]]:
-    """A forest over indices that connects what pairs of Jaccard similarity >= ``least`` connect.
-
-    ``sets`` are sorted distinct shingle hashes. Pairs are taken across sides 1 and 2, or all within side 0.
-    """
-    n = len(sets)
-    sizes = np.array([len(s) for s in sets])
-    parent = list(range(n))
-
-    def root(x: int) -> int:
-        while parent[x] != x:
-            parent[x] = parent[parent[x]]
-            x = parent[x]
-        return x
-
-    found = []
-
-    def join(i: int, j: int) -> None:
-        u, v = root(i), root(j)
-        if u != v:
-            parent[max(u, v)] = min(u, v)
-            found.append((i, j))
-
-    if n <= 24:
-        pools = [set(s.tolist()) for s in sets]
-        for j in range(n):
-            for i in range(j):
-                if sides[i] == sides[j] and sides[i] or root(i) == root(j):
-                    continue
-                if min(sizes[i], sizes[j]) < least * max(sizes[i], sizes[j]):
-                    continue
-                both = len(pools[i] & pools[j])
-                if both >= least * (sizes[i] + sizes[j] - both):
-                    join(i, j)
-        return found
-    values, column = np.unique(np.concatenate(sets), return_inverse=True)
-    row = np.repeat(np.arange(n), sizes)
-    shared = np.bincount(column, minlength=len(values)) > 1
-    use = shared[column]
-    column, row = (np.cumsum(shared) - 1)[column[use]], row[use]
-    by = np.argsort(column, kind="stable")
-    column, row = column[by], row[by]
-    both = np.zeros((n, n), dtype=np.float32)
-    for start in range(0, int(column[-1]) + 1 if len(column) else 0, 8192):
-        lo, hi = np.searchsorted(column, [start, start + 8192])
-        part = np.zeros((n, 8192), dtype=np.float32)
-        part[row[lo:hi], column[lo:hi] - start] = 1
-        both += part @ part.T
-    close = both >= least * (sizes[:, None] + sizes[None, :] - both)
-    close &= (sides[:, None] != sides[None, :]) | (sides[:, None] == 0)
-    for i, j in zip(*np.nonzero(np.triu(close, 1))):
-        join(int(i), int(j))
-    return found
-
-
-def _verified(members: DataFrame, least: float) -> DataFrame:
-    """(a, b) between ``node`` values of equal ``grp``; ``members``: grp, node, shingles. Large groups are dealt into pairs of blocks."""
-    counts = members.groupBy("grp").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("nb"))
-    rows = members.join(counts, "grp").withColumn("blk", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1)))
-    rows = rows.select(
-        "grp",
-        (F.least("blk", "other") * F.col("nb") + F.greatest("blk", "other")).alias("part"),
-        "node",
-        F.when(F.col("blk") == F.col("other"), 0).when(F.col("blk") < F.col("other"), 1).otherwise(2).cast("byte").alias("side"),
-        "shingles",
-    )
-    rows = rows.repartition("grp", "part").sortWithinPartitions("grp", "part")
-    share_package(rows.sparkSession)
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
-
-    def run(batches):
-        key, nodes, sides, sets = None, [], [], []
-
-        def flush():
-            if len(nodes) < 2:
-                return [], []
-            links = similar_links(sets, np.array(sides), least)
-            return [nodes[i] for i, _ in links], [nodes[j] for _, j in links]
-
-        for batch in batches:
-            out: tuple[list, list] = ([], [])
-            shingles = batch.column(4)
-            for k, (g, p, node, side) in enumerate(zip(*(batch.column(i).to_pylist() for i in range(4)))):
-                if (g, p) != key:
-                    for o, v in zip(out, flush()):
-                        o += v
-                    key, nodes, sides, sets = (g, p), [], [], []
-                nodes.append(node)
-                sides.append(side)
-                sets.append(np.asarray(shingles[k].values))
-            yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in out], schema=schema)
-        yield pa.RecordBatch.from_arrays([pa.array(v, pa.int64()) for v in flush()], schema=schema)
-
-    return rows.mapInArrow(run, "a long, b long")
-
-
-# --- candidates by shared rare shingles ------------------------------------------------------------
-
-SKETCH = 512  #: bits of a node's sketch: the parity of its shingles in each of 512 cells
-SAMPLE, COMMON, MOST_COMMON = 20_000, 10, 200_000
-
-
-def common_shingles(docs: DataFrame, n: int, width: int, text_col: str = "text") -> np.ndarray:
-    """Sorted hashes of shingles that ``COMMON`` or more of about ``SAMPLE`` documents hold, ``MOST_COMMON`` at most. They only steer cost."""
-
-    def make():
-        def step(batch: pa.RecordBatch) -> dict:
-            return {"shingles": [np.unique(np.array(shingle_hashes(words_of(t.as_py()), width), dtype=np.uint64)).view(np.int64) for t in batch.column(0)]}
-
-        return step
-
-    texts = docs.select(F.col(text_col).cast("string").alias("text"))
-    texts = texts.sample(min(1.0, SAMPLE / n), seed=7) if n > SAMPLE else texts
-    seen = arrow_map(texts.distinct(), "shingles array<long>", make).select(F.explode("shingles").alias("s")).groupBy("s").count()
-    top = seen.where(F.col("count") >= COMMON).orderBy(F.col("count").desc(), "s").limit(MOST_COMMON)
-    return np.sort(np.array(top.select("s").toArrow()["s"].to_numpy(), dtype=np.int64))
-
-
-def prefixes(docs: DataFrame, width: int, least: float, common: np.ndarray, text_col: str = "text") -> DataFrame:
-    """(words_hash, size, prefix, sketch): the first shingles of each text in one order of all shingles, common ones last.
-
-    Two sets of Jaccard similarity ``least`` or more share a shingle of their prefixes, whatever the order.
-    """
-    held = docs.sparkSession.sparkContext.broadcast(common)
-
-    def make():
-        late = held.value
-
-        def step(batch: pa.RecordBatch) -> dict:
-            out: dict[str, list] = {"words_hash": [], "size": [], "prefix": [], "sketch": []}
-            for text in batch.column(0):
-                words = words_of(text.as_py())
-                s = np.unique(np.array(shingle_hashes(words, width), dtype=np.uint64)).view(np.int64)
-                if not len(s):
-                    continue
-                last = late[np.minimum(np.searchsorted(late, s), len(late) - 1)] == s if len(late) else np.zeros(len(s), dtype=bool)
-                ordered = np.concatenate([s[~last], s[last]])
-                odd = np.bincount((s.view(np.uint64) % SKETCH).astype(np.int64), minlength=SKETCH).astype(np.uint8) & 1
-                out["words_hash"].append(xxhash.xxh3_64_intdigest(b" ".join(words)) - 2**63)
-                out["size"].append(len(s))
-                out["prefix"].append(ordered[: len(s) - int(np.ceil(least * len(s) - 1e-9)) + 1])
-                out["sketch"].append(np.packbits(odd).view(np.int64))
-            return out
-
-        return step
-
-    texts = docs.select(F.col(text_col).cast("string").alias("text"))
-    return arrow_map(texts, "words_hash long, size int, prefix array<long>, sketch array<long>", make).dropDuplicates(["words_hash"])
-
-
-def sharing_pairs(group: np.ndarray, node: np.ndarray, size: np.ndarray, place: np.ndarray, least: float) -> tuple[np.ndarray, ...]:
-    """Nodes and places of pairs in one shingle's list whose groups differ and whose sizes and places allow ``least``; sizes ascend."""
-    found: list[list[np.ndarray]] = [[], [], [], []]
-    upto = np.searchsorted(size, size / least + 1e-6, side="right")
-    for start in range(0, len(node), 512):
-        i = np.arange(start, min(start + 512, len(node)))
-        j = np.arange(start, upto[i[-1]])
-        ok = (j[None] > i[:, None]) & (j[None] < upto[i][:, None]) & (group[i][:, None] != group[j][None])
-        # No more can be shared than the smaller place before this shingle and the smaller rest from it on.
-        rest = np.minimum((size - place)[i][:, None], (size - place)[j][None])
-        most = rest + np.minimum(place[i][:, None], place[j][None])
-        ok &= most * (1 + least) >= least * (size[i][:, None] + size[j][None]) - 1e-6
-        a, b = np.nonzero(ok)
-        for f, v in zip(found, (node[i[a]], node[j[b]], place[i[a]], place[j[b]])):
-            f.append(v)
-    return tuple(np.concatenate(f) if f else np.zeros(0, np.int64) for f in found)
-
-
-def sharing_groups(nodes: DataFrame, least: float) -> DataFrame:
-    """(a, b) between ``grp`` values that hold a pair of nodes of similarity ``least`` or more; few others come along.
-
-    ``nodes``: words_hash, grp, size, prefix, sketch. Pairs inside a group are not looked for. Each pair
-    of nodes that share a prefix shingle is held against its shared places and the distance of the
-    sketches, which is never more than the number of shingles that one of the two lacks.
-    """
-    # Short numbers for nodes, and none for groups of one, make the shuffled rows small.
-    nodes = cut(nodes.withColumn("node", F.monotonically_increasing_id() + 1))
-    release(nodes.sparkSession)
-    many = nodes.groupBy("grp").agg(F.count("*").alias("n"), F.min("node").alias("chain")).where("n > 1").select("grp", "chain")
-    rows = nodes.join(many, "grp", "left").select(F.coalesce("chain", F.lit(0)).alias("grp"), "node", "size", F.posexplode("prefix").alias("place", "shingle"))
-    rows = rows.select("shingle", "size", "place", "grp", "node").repartition("shingle").sortWithinPartitions("shingle", "size")
-    share_package(rows.sparkSession)
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("pa", pa.int32()), ("pb", pa.int32())])
-
-    def run(batches):
-        held = None
-
-        def pairs(cols):
-            shingle, size, place, grp, node = cols
-            if not len(shingle):
-                return pa.RecordBatch.from_arrays([pa.array([], f.type) for f in schema], schema=schema)
-            edge = np.flatnonzero(np.diff(shingle)) + 1
-            starts, ends = np.append(0, edge), np.append(edge, len(shingle))
-            out: list[list[np.ndarray]] = [[], [], [], []]
-            for s, e in zip(starts[ends - starts > 1], ends[ends - starts > 1]):
-                if (grp[s:e] != grp[s]).any():
-                    for o, v in zip(out, sharing_pairs(grp[s:e], node[s:e], size[s:e].astype(np.int64), place[s:e].astype(np.int64), least)):
-                        o.append(v)
-            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(o) if o else np.zeros(0, np.int64), pa.int64()).cast(f.type) for o, f in zip(out, schema)], schema=schema)
-
-        for batch in batches:
-            cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in range(5)]
-            cols[3] = np.where(cols[3] == 0, cols[4], cols[3])
-            if held is not None:
-                cols = [np.concatenate([h, c]) for h, c in zip(held, cols)]
-            last = np.searchsorted(cols[0], cols[0][-1]) if len(cols[0]) else 0
-            held = [c[last:] for c in cols]
-            yield pairs([c[:last] for c in cols])
-        if held is not None:
-            yield pairs(held)
-
-    shared = rows.mapInArrow(run, "a long, b long, pa int, pb int")
-    shared = shared.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), F.when(F.col("a") < F.col("b"), F.col("pa")).otherwise(F.col("pb")).alias("pa"), F.when(F.col("a") < F.col("b"), F.col("pb")).otherwise(F.col("pa")).alias("pb"))
-    shared = shared.groupBy("a", "b").agg(F.count("*").alias("c"), F.max("pa").alias("pa"), F.max("pb").alias("pb"))
-    end = lambda n: nodes.select(F.col("node").alias(n), F.col("grp").alias(f"g{n}"), F.col("size").alias(f"n{n}"), F.col("sketch").alias(f"s{n}"))
-    both = shared.join(end("a"), "a").join(end("b"), "b")
-    most = F.col("c") + F.least(F.col("na") - 1 - F.col("pa"), F.col("nb") - 1 - F.col("pb"))
-    apart = sum((F.bit_count(F.col("sa")[k].bitwiseXOR(F.col("sb")[k])) for k in range(SKETCH // 64)), F.lit(0))
-    total = F.col("na") + F.col("nb")
-    near = (most * (1 + least) >= least * total - 1e-6) & (apart * (1 + least) <= (1 - least) * total + 1e-6)
-    return both.where(near).select(F.col("ga").alias("a"), F.col("gb").alias("b")).distinct()
-
-
-def similar_classes(docs: DataFrame, width: int = 5, least: float = 0.8, probe_width: int = 2, radius: int = 8, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
-    """(rows, classes): ``rows`` has id and words_hash of every row; ``classes`` words_hash, first and kept.
-
-    Rows of equal word sequence (64-bit hash) are one class. Classes whose SimHash over ``probe_width``
-    words lies within ``radius`` bits, in chains, are candidates, and so are chains that hold a pair of
-    classes found by shared rare shingles (``sharing_groups``), which misses no pair of ``least`` or more;
-    all pairs in joined chains are then compared by the Jaccard similarity of their whole sets of
-    ``width``-word shingles, and those of ``least`` or more are linked. One class of each linked group is kept: that of the smallest id, null ids last.
-    """
-    rows = cut(fingerprints(docs, probe_width, id_col, text_col))
-    classes = cut(rows.groupBy("words_hash", "code").agg(F.min("id").alias("first")))
-    codes = cut(classes.select("code").distinct().select(F.col("code").alias("id"), "code"))
-    chains = connected_components(link_codes(codes, radius))
-    chained = classes.join(chains, F.col("code") == F.col("node"), "left").select("words_hash", "first", F.coalesce("component", "code").alias("grp"))
-    common = common_shingles(docs, rows.count(), width, text_col)
-    sets = prefixes(docs, width, least, common, text_col).join(chained.select("words_hash", "grp").dropDuplicates(["words_hash"]), "words_hash")
-    joined = connected_components(sharing_groups(sets, least)).select(F.col("node").alias("grp"), F.col("component").alias("whole"))
-    chained = cut(chained.join(joined, "grp", "left").select("words_hash", "first", F.coalesce("whole", "grp").alias("grp")))
-    release(docs.sparkSession)
-    sized = chained.groupBy("grp").agg(F.count("*").alias("n")).where("n > 1").select("grp")
-    wanted = cut(chained.join(sized, "grp").select(F.col("words_hash").alias("want"), "first", "grp"))
-
-    def make():
-        def step(batch: pa.RecordBatch) -> dict:
-            out: dict[str, list] = {"grp": [], "node": [], "shingles": []}
-            for want, grp, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
-                words = words_of(text.as_py())
-                if xxhash.xxh3_64_intdigest(b" ".join(words)) - 2**63 == want:
-                    out["grp"].append(grp)
-                    out["node"].append(want)
-                    out["shingles"].append(np.unique(np.array(shingle_hashes(words, width), dtype=np.uint64)).view(np.int64))
-            return out
-
-        return step
-
-    picked = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    texts = picked.join(wanted.hint("shuffle_hash"), picked["id"].eqNullSafe(wanted["first"])).select("want", "grp", "text")
-    members = arrow_map(texts, "grp long, node long, shingles array<long>", make).dropDuplicates(["node"])
-    linked = connected_components(_verified(cut(members), least))
-    grouped = classes.join(linked, F.col("words_hash") == F.col("node"), "left").select("words_hash", "first", F.coalesce("component", "words_hash").alias("grp"))
-    order = F.struct(F.col("first").isNull().alias("none"), "first", "words_hash")
-    best = grouped.groupBy("grp").agg(F.min(order).alias("best")).select("grp", F.col("best.words_hash").alias("best"))
-    return rows.select("id", "words_hash"), cut(grouped.join(best, "grp").select("words_hash", "first", (F.col("words_hash") == F.col("best")).alias("kept")))
-
-
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **how) -> DataFrame:
-    """``docs`` with one row of each group of near-duplicates (see similar_classes), columns as before.
-
-    Rows that stay are those of the smallest id of their group; null texts are empty and one of them
-    stays; of rows that repeat in id and words one stays. Extra columns pass through.
-    """
-    rows, classes = similar_classes(docs, id_col=id_col, text_col=text_col, **how)
-    judged = rows.join(classes, "words_hash").select("id", "words_hash", (F.col("kept") & F.col("id").eqNullSafe(F.col("first"))).alias("stays"))
-    judged = cut(judged.groupBy("id", "words_hash").agg(F.count("*").alias("n"), F.first("stays").alias("stays")))
-    odd = judged.groupBy("id").agg(F.sum("n").alias("n")).where("n > 1 or id is null")
-    gone = judged.where("not stays").select(F.col("id").alias("__gone"))
-    key = F.col(f"`{id_col}`").cast("long")
-    if odd.isEmpty():
-        return docs.join(gone.hint("shuffle_hash"), key == F.col("__gone"), "left_anti")
-    odd = cut(odd.select(F.col("id").alias("__odd")))
-    plain = docs.join(odd.hint("shuffle_hash"), key.eqNullSafe(F.col("__odd")), "left_anti")
-    plain = plain.join(gone.hint("shuffle_hash"), key == F.col("__gone"), "left_anti")
-    rest = docs.join(odd.hint("shuffle_hash"), key.eqNullSafe(F.col("__odd")), "left_semi").withColumn("__hash", words_hash(F.col(f"`{text_col}`")))
-    stay = judged.where("stays").select(F.col("id").alias("__id"), F.col("words_hash").alias("__words"))
-    rest = rest.join(stay, key.eqNullSafe(F.col("__id")) & (F.col("__hash") == F.col("__words")), "left_semi")
-    once = Window.partitionBy("__hash", f"`{id_col}`").orderBy(F.xxhash64(F.col(f"`{text_col}`")))
-    rest = rest.withColumn("__n", F.row_number().over(once)).where("__n = 1")
-    names = [F.col(f"`{c}`") for c in docs.columns]
-    return plain.select(*names).unionByName(rest.select(*names))
-
-
 def words_hash(text):
     """Column: hash of the word sequence, as in ``fingerprints``."""
 
     @pandas_udf("long")
     def digest(texts: pd.Series) -> pd.Series:
-        return pd.Series([xxhash.xxh3_64_intdigest(b" ".join(words_of(t))) - 2**63 for t in texts], dtype="int64")
+        return pd.Series([sequence_hash(words_of(t)) for t in texts], dtype="int64")
 
     return digest(text.cast("string"))

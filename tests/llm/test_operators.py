@@ -11,7 +11,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from sensorspark.llm import ann_graph, cotrain, hamming, iq_dedup, mixing, packing, queries, secret_scan, sharding, simhash, toxicity, warc
+from sensorspark.llm import ann_graph, cotrain, hamming, iq_dedup, mixing, near_copies, packing, queries, secret_scan, sharding, simhash, toxicity, warc
 from sensorspark.llm.common import spread_rank
 from sensorspark.llm.components import connected_components
 
@@ -421,24 +421,12 @@ def test_simhash_equals_brute_force(spark, odd):
     assert simhash.near_duplicates(empty(spark)).count() == 0
 
 
-def test_similar_links_equal_brute_force():
-    rng = np.random.default_rng(3)
-    for n in (6, 40):
-        core = rng.integers(0, 2**60, 200)
-        sets = [np.unique(np.concatenate([rng.choice(core, rng.integers(120, 200), replace=False), rng.integers(0, 2**60, rng.integers(0, 20))])) for _ in range(n)]
-        for sides in (np.zeros(n, dtype=int), np.arange(n) % 2 + 1):
-            ok = lambda i, j: sides[i] == 0 or sides[i] != sides[j]
-            pools = [set(s.tolist()) for s in sets]
-            want = [(i, j) for i in range(n) for j in range(i + 1, n) if ok(i, j) and len(pools[i] & pools[j]) >= 0.6 * len(pools[i] | pools[j])]
-            assert union_find(simhash.similar_links(sets, sides, 0.6), range(n)) == union_find(want, range(n))
-
-
 def test_keep_one(spark):
     df = odd_docs(spark, extra=True)
-    out = simhash.keep_one(df)
+    out = near_copies.keep_one(df)
     assert out.columns == df.columns
     assert sorted(str(r["doc_id"]) for r in out.collect()) == ["1", "4", "5", "8", "9", "None"]
-    assert simhash.keep_one(empty(spark)).count() == 0
+    assert near_copies.keep_one(empty(spark)).count() == 0
 
 
 # --- 10 secrets ---------------------------------------------------------------------------------------------------------------------------
@@ -527,4 +515,25 @@ def test_no_near_pair_stays_apart(spark):
     near = [(a, b) for b in range(len(sets)) for a in range(b) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
     group = union_find(near, range(len(texts)))
     want = {g: min(k for k in group if group[k] == g) for g in group.values()}
-    assert {r["doc_id"] for r in simhash.keep_one(df).collect()} == set(want.values())
+    for long in (near_copies.LONG, 3):
+        assert {r["doc_id"] for r in near_copies.keep_one(df, long=long).collect()} == set(want.values())
+
+
+def test_a_crowd_of_near_copies_is_one_group(spark, monkeypatch):
+    """Chains of edited copies, some far from each other, with lists far longer than a block."""
+    monkeypatch.setattr(near_copies, "BLOCK", 16)
+    rng = np.random.default_rng(5)
+    vocab = [f"w{k}" for k in range(3000)]
+    base, texts = rng.choice(vocab, 120).tolist(), []
+    for k in range(150):
+        words = list(base)
+        for at in rng.choice(120, int(rng.integers(1, 4)), replace=False):
+            words[at] = f"e{k}"
+        texts.append(" ".join(words))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    sets = [set(simhash.shingle_hashes(simhash.words_of(t), 5)) for t in texts]
+    near = [(a, b) for b in range(len(sets)) for a in range(b) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    want = union_find(near, range(len(texts)))
+    for radius in (0, 8):
+        rows, classes = near_copies.similar_classes(df, radius=radius, long=8)
+        assert {r["first"] for r in classes.where("kept").collect()} == set(want.values())
