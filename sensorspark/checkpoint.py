@@ -8,10 +8,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the folder of spark.checkpoint.dir; a local one only where that setting is absent (tests)."""
+    """Use the folder of spark.checkpoint.dir. Without that setting a local folder serves where all runs in one process (tests); elsewhere it is an error."""
     sc = spark.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="sensorspark-ckpt-"))
+    if sc._jsc.sc().getCheckpointDir().isDefined():
+        return
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not sc._jsc.sc().isLocal():
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="sensorspark-ckpt-"))
 
 
 def cut(df: DataFrame) -> DataFrame:

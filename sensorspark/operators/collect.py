@@ -63,13 +63,13 @@ def position_at(segs: DataFrame, every: int) -> DataFrame:
 
 
 def contacts(positions: DataFrame, r: float) -> DataFrame:
-    """(t, a, b, d), a < b: nodes within ``r`` at the same tick, by grid cells of that size."""
+    """(t, a, b, d, ax, ay, bx, by), a < b: nodes within ``r`` at the same tick and their places, by grid cells of that size."""
     cell = positions.withColumn("cx", F.floor(F.col("x") / r)).withColumn("cy", F.floor(F.col("y") / r))
     shifts = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
     a = cell.select("t", F.col("node").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay"), "cx", "cy", F.explode(shifts).alias("s")).select("t", "a", "ax", "ay", (F.col("cx") + F.col("s.i")).alias("cx"), (F.col("cy") + F.col("s.j")).alias("cy"))
     b = cell.select("t", F.col("node").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"), "cx", "cy")
     d = distance(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by"))
-    return a.join(b, ["t", "cx", "cy"]).where("a < b").withColumn("d", d).where(F.col("d") <= r).select("t", "a", "b", "d")
+    return a.join(b, ["t", "cx", "cy"]).where("a < b").withColumn("d", d).where(F.col("d") <= r).select("t", "a", "b", "d", "ax", "ay", "bx", "by")
 
 
 def contact_budget(meets: DataFrame, every: int, mbps: float, object_kb: float) -> DataFrame:

@@ -14,11 +14,15 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf
 
 from ..functions.geometry import HEX_SIDES, hex_cell, hex_center, hex_distance
 from ..session import share_package
 
 
+MOST_CELLS = 2_000  #: that one task clusters
+
+
 @dataclass(frozen=True)
 class ImputeParams:
     radius: float = 60.0
@@ -65,9 +69,14 @@ def virtual_status(readings: DataFrame) -> DataFrame:
 
 
 def cluster_cells(cells: DataFrame, k: int, radius: float, linkage: str = "average") -> DataFrame:
-    """(q, r, cluster): agglomerative clustering of cell centres. Cells are bounded by the area, so one task holds them."""
+    """(q, r, cluster): agglomerative clustering of cell centres in one task.
+
+    Cells are bounded by the area, not by the readings; more than ``MOST_CELLS`` are refused, as the work grows with their cube.
+    """
     if linkage not in ("average", "single", "complete"):
         raise ValueError(linkage)
+    if len(cells.select("q", "r").distinct().take(MOST_CELLS + 1)) > MOST_CELLS:
+        raise ValueError(f"more than {MOST_CELLS} cells: use larger cells or cluster parts of the area")
     x, y = hex_center(F.col("q"), F.col("r"), radius)
     share_package(cells.sparkSession)
 
@@ -142,6 +151,17 @@ def node_moments(virtual: DataFrame, width: float) -> DataFrame:
     return virtual.groupBy("cluster", "q", "r", vc.alias("vc")).agg(F.count("*").alias("n"), *[F.sum(F.pow(d, F.lit(k))).alias(f"s{k}") for k in (1, 2, 3, 4)])
 
 
+def merge_moments(spark: SparkSession):
+    """Grouped aggregate over (n, s1, s2, s3, s4): array of their sums. ``update_moments`` is the native form."""
+    share_package(spark)
+
+    @pandas_udf("array<double>")
+    def merge(n: pd.Series, s1: pd.Series, s2: pd.Series, s3: pd.Series, s4: pd.Series) -> list:
+        return [float(x.sum()) for x in (n, s1, s2, s3, s4)]
+
+    return merge
+
+
 def update_moments(old: DataFrame, new: DataFrame) -> DataFrame:
     sums = [F.sum(c).alias(c) for c in ("n", "s1", "s2", "s3", "s4")]
     return old.unionByName(new).groupBy("cluster", "q", "r", "vc").agg(*sums)
@@ -271,15 +291,17 @@ def impute(readings: DataFrame, p: ImputeParams = ImputeParams()) -> DataFrame:
 
 
 def impute_round_mean(readings: DataFrame) -> DataFrame:
-    known = F.when(~F.col("missing"), F.col("value"))
-    return readings.withColumn("expected", F.avg(known).over(Window.partitionBy("round"))).where("missing").select("sensor", "round", "expected")
+    mean = readings.where("not missing").groupBy("round").agg(F.avg("value").alias("expected"))  # summed before it is shuffled
+    return readings.where("missing").join(mean, "round", "left").select("sensor", "round", "expected")
 
 
 def impute_group_mean(readings: DataFrame) -> DataFrame:
     """Mean of the cluster's known readings this round, else of the whole round."""
-    known = F.when(~F.col("missing"), F.col("value"))
-    own = F.avg(known).over(Window.partitionBy("round", "cluster"))
-    return readings.withColumn("expected", F.coalesce(own, F.avg(known).over(Window.partitionBy("round")))).where("missing").select("sensor", "round", "expected")
+    sums = readings.where("not missing").groupBy("round", "cluster").agg(F.sum("value").alias("s"), F.count("value").alias("n"))
+    whole = sums.groupBy("round").agg((F.sum("s") / F.sum("n")).alias("every"))
+    own = sums.select("round", "cluster", (F.col("s") / F.col("n")).alias("own"))
+    asked = readings.where("missing").join(own, ["round", "cluster"], "left").join(whole, "round", "left")
+    return asked.select("sensor", "round", F.coalesce("own", "every").alias("expected"))
 
 
 def drop_missing(readings: DataFrame) -> DataFrame:
@@ -289,7 +311,8 @@ def drop_missing(readings: DataFrame) -> DataFrame:
 def impute_tracking(readings: DataFrame, group, hidden: int = 2, forget: float = 0.96) -> DataFrame:
     """Hidden-variable tracking per sensor group: each round updates the participation weights with what is known and rebuilds the missing.
 
-    One group of sensors is one task and goes through its rounds in order; its state is sensors x hidden numbers.
+    One group of sensors is one task and goes through its rounds in order; its state is sensors x hidden numbers. The
+    method is sequential in time: rounds of a group cannot be dealt to several tasks.
     """
     share_package(readings.sparkSession)
 

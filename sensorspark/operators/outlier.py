@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 from itertools import permutations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.mathx import col, cosine_angle
+from ..session import share_package
 from .joins import pairs_within
 from .windows import disjoint_windows
 
@@ -109,6 +112,26 @@ def inter_cluster(judged: DataFrame, q: OutlierQuery) -> DataFrame:
     return out.withColumn("outlier", F.col("support") < least_support(q.min_sup, judged))
 
 
+def route_clusters(judged: DataFrame, q: OutlierQuery, route: list[int]) -> DataFrame:
+    """(win, cluster, mote, support, dropped_at) of potential outliers along ``route``: a list goes from head to head.
+
+    Each head that the query allows adds its witnesses; a mote with enough support leaves the list there
+    (``dropped_at``) and goes no further. Who is left at the end are the outliers, whatever the order.
+    """
+    allowed = {(a, b) for a, b in q.checks} | {(b, a) for a, b in q.checks}
+    least = least_support(q.min_sup, judged)
+    open_ = judged.withColumn("least", least).where("potential").withColumn("dropped_at", F.lit(None).cast("int"))
+    peers = judged.select(F.col("win").alias("w2"), F.col("cluster").alias("c2"), F.col("linear").alias("l2"), F.col("angle").alias("a2"), F.col("vec").alias("v2"))
+    for head in route:
+        meets = F.col("cluster").isin(*[a for a, b in allowed if b == head]) if any(b == head for _, b in allowed) else F.lit(False)
+        near = F.when(F.col("linear"), F.abs(F.col("angle") - F.col("a2")) <= q.theta).otherwise(cosine_angle("vec", "v2") <= q.theta)
+        here = open_.where(meets & F.col("dropped_at").isNull())
+        more = here.join(peers.where(F.col("c2") == head), (F.col("win") == F.col("w2")) & (F.col("linear") == F.col("l2")) & near).groupBy("win", "mote").agg(F.count("*").alias("more"))
+        open_ = open_.join(more, ["win", "mote"], "left").withColumn("support", F.col("support") + F.coalesce("more", F.lit(0))).drop("more")
+        open_ = open_.withColumn("dropped_at", F.coalesce("dropped_at", F.when(F.col("support") >= F.col("least"), F.lit(head))))
+    return open_.select("win", "cluster", "mote", "support", "dropped_at")
+
+
 def tour(heads: list[tuple[int, float, float]], base: tuple[float, float], start: int) -> list[int]:
     """Cluster heads in the order of a short path from ``start`` to the base: exact up to eight heads, 2-opt beyond."""
     at = {h: (x, y) for h, x, y in heads}
@@ -223,27 +246,62 @@ def rebalance_ranges(hist: DataFrame, b: int, bins: int) -> DataFrame:
     return cut.groupBy("bucket").agg(F.min("bin").alias("bin")).select("bucket", (-HALF_PI + (F.col("bin") + 1) * math.pi / bins).alias("edge"))
 
 
+def rebalance_every(fits: DataFrame, b: int, bins: int, m: int) -> DataFrame:
+    """(period, bucket, edge): new inner edges for each run of ``m`` windows, from the angles of the run before it.
+
+    The first run has equal ranges. A period's histogram has at most ``bins`` rows.
+    """
+    slot = F.least(F.lit(bins - 1), F.floor((F.col("angle") + HALF_PI) / (math.pi / bins))).cast("int")
+    hist = fits.where("linear").groupBy((F.floor(F.col("win") / m) + 1).cast("long").alias("period"), slot.alias("bin")).agg(F.count("*").alias("n"))
+    w = Window.partitionBy("period")
+    cum = hist.withColumn("c", F.sum("n").over(w.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0))).withColumn("t", F.sum("n").over(w))
+    inner = cum.withColumn("bucket", F.explode(F.sequence(F.lit(1), F.lit(b - 1)))).where(F.col("c") * b >= F.col("t") * F.col("bucket"))
+    edges = inner.groupBy("period", "bucket").agg((-HALF_PI + (F.min("bin") + 1) * math.pi / bins).alias("edge"))
+    first = fits.sparkSession.createDataFrame([(k, -HALF_PI + k * math.pi / b) for k in range(1, b)], "bucket int, edge double")
+    start = fits.agg(F.floor(F.min("win") / m).cast("long").alias("period")).crossJoin(first)
+    return start.unionByName(edges)
+
+
+def neighbour_hops(fits: DataFrame, b: int, edges: DataFrame) -> DataFrame:
+    """(win, motes, hops): what it costs if buckets shift their ranges among themselves and motes are not told.
+
+    A mote sends to its old bucket of equal ranges, which passes the angle on from neighbour to neighbour until it
+    is in the bucket that holds it now; ``edges``: bucket, edge. This is the naive way that a broadcast of new ranges spares.
+    """
+    held = F.broadcast(edges.agg(F.sort_array(F.collect_list("edge")).alias("edges")))  # b - 1 numbers
+    now = F.size(F.filter("edges", lambda x: x <= F.col("angle")))
+    moved = fits.where("linear").join(held).withColumn("hop", F.abs(now - bucket("angle", b)))
+    return moved.groupBy("win").agg(F.count("*").alias("motes"), F.sum("hop").alias("hops"))
+
+
 # --- suppression -----------------------------------------------------------------------------------------------
 
 
 def suppress(angles: DataFrame, eps: float | str, mote: str = "mote", at: str = "epoch", angle: str = "angle") -> DataFrame:
     """(mote, at, angle, sent, last_sent): a mote sends only if the angle left last_sent +- eps; a fold in time order.
 
-    ``eps`` may be a column (each mote's own). A mote's windows are one array, bounded by its epochs.
+    ``eps`` may be a column (each mote's own). Rows pass in order of mote and time and only the last angle
+    sent is carried from row to row, so a mote's history may be of any length.
     """
-    e = F.col(eps) if isinstance(eps, str) else F.lit(float(eps))
-    keep = [F.col(at).alias("t"), F.col(angle).alias("a"), e.alias("e")]
-    rows = angles.groupBy(mote).agg(F.array_sort(F.collect_list(F.struct(*keep))).alias("steps"))
-    zero = F.expr("struct(cast(null as double) as last, cast(array() as array<struct<t: bigint, a: double, sent: boolean, last: double>>) as out)")
-
-    def step(acc, x):
-        send = acc["last"].isNull() | (F.abs(x["a"] - acc["last"]) > x["e"])
-        last = F.when(send, x["a"]).otherwise(acc["last"])
-        row = F.struct(x["t"].cast("long").alias("t"), x["a"].alias("a"), send.alias("sent"), last.alias("last"))
-        return F.struct(last.alias("last"), F.concat(acc["out"], F.array(row)).alias("out"))
-
-    folded = rows.select(mote, F.explode(F.aggregate("steps", zero, step, lambda acc: acc["out"])).alias("s"))
-    return folded.select(mote, F.col("s.t").alias(at), F.col("s.a").alias(angle), F.col("s.sent").alias("sent"), F.col("s.last").alias("last_sent"))
+    e = (F.col(eps) if isinstance(eps, str) else F.lit(float(eps))).cast("double")
+    rows = angles.select(F.col(mote).alias("m"), F.col(at).cast("long").alias("t"), F.col(angle).cast("double").alias("a"), e.alias("e"))
+    rows = rows.repartition("m").sortWithinPartitions("m", "t", "a")
+    share_package(angles.sparkSession)
+
+    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        owner, last = None, None
+        for part in parts:
+            sent, kept = [], []
+            for m, a, width in zip(part["m"].tolist(), part["a"].tolist(), part["e"].tolist()):
+                if m != owner:
+                    owner, last = m, None
+                go = last is None or abs(a - last) > width
+                last = a if go else last
+                sent.append(go)
+                kept.append(last)
+            yield pd.DataFrame({mote: part["m"], at: part["t"], angle: part["a"], "sent": sent, "last_sent": kept})
+
+    return rows.mapInPandas(run, f"`{mote}` {angles.schema[mote].dataType.simpleString()}, `{at}` long, `{angle}` double, sent boolean, last_sent double")
 
 
 def verdict_certainty(gap: Column, sent_a: Column, sent_b: Column, eps: float, theta: float) -> Column:

@@ -335,16 +335,24 @@ def trust_cycle(items: DataFrame, state: DataFrame | None = None, p: TrustParams
 
 
 def trust_evolve(items: DataFrame, p: TrustParams, rounds: int, every: int = 1) -> tuple[DataFrame, DataFrame]:
-    """(history, state) over ``rounds`` rounds of ``items`` (column ``round`` from 0); state is checkpointed each ``every`` rounds."""
+    """(history, state) over ``rounds`` rounds of ``items`` (column ``round`` from 0); state is checkpointed each ``every`` rounds.
+
+    What does not depend on the nodes' scores, the intermediate scores of all rounds, is computed once.
+    """
     from ..checkpoint import cut
 
+    own = items.where(F.col("round") < rounds).withColumn("__event", F.col("event_key")).withColumn("event_key", F.struct("event_key", "round"))
+    judged = intermediate_score(own, p).withColumn("event_key", F.col("__event"))
+    judged = cut(judged.select("round", "event_key", "item_id", "leaf", "value", "inter"))
     state, history = empty_state(items.sparkSession), None
     for k in range(rounds):
-        scored, state = trust_cycle(items.where(F.col("round") == k), state, p)
+        now = judged.where(F.col("round") == k)
+        scored = now.join(current_score(now, state, p), "item_id").withColumn("next", blend(F.col("cur"), F.col("inter"), p.c_d))
+        scored = cut(scored.select("round", "event_key", "item_id", "leaf", "value", "cur", "inter", "next"))
+        state = node_next(node_intermediate(scored, p), state, p.c_n)
         if (k + 1) % every == 0:
             state = cut(state)
-        part = scored.select("round", "event_key", "item_id", "leaf", "value", "cur", "inter", "next")
-        history = part if history is None else history.unionByName(part)
+        history = scored if history is None else history.unionByName(scored)
     return history, state
 
 

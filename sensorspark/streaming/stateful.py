@@ -7,6 +7,7 @@ import pickle
 
 import pandas as pd
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.trust import LEVEL, TrustParams
@@ -76,44 +77,53 @@ def trust_stream(stream: DataFrame, p: TrustParams = TrustParams()) -> DataFrame
     return stream.groupBy("event_key").applyInPandasWithState(step, "event_key long, item_id long, cur double, inter double, next double", "blob binary", "append", GroupStateTimeout.NoTimeout)
 
 
-def match_stream(stream: DataFrame, pattern: Pattern, key: str, cache: bool = False) -> DataFrame:
-    """(key, start_ts, end_ts, ids): matches as their last positive event arrives; trailing negation waits until the window has passed.
+def match_stream(stream: DataFrame, pattern: Pattern, key: str, cache: bool = False, late: str = "0 seconds") -> DataFrame:
+    """(key, start_ts, end_ts, ids): each match once, when no event that could still change it can come.
 
-    ``stream``: event_id, ts, type, user_id, k, in time order within a key. State per key: the events of the last
-    window, matches that wait, and the times already answered; events older than the window are purged.
+    ``stream``: event_id, ts (microseconds), type, user_id, k, in time order within a key; events later than the
+    watermark (``late`` behind the newest of all keys) are dropped and belong in a side table. A match is settled
+    once its key has a later event than its end, with trailing negation than its whole window; for a key
+    that falls silent the watermark settles it. So equal times give each match once, however they fall
+    into batches. State per key: the events of the last two windows, and the time up to which all is settled.
     """
     analyze(pattern)
     share_package(stream.sparkSession)
     waits = isinstance(getattr(pattern.expr, "parts", [None])[-1], Not)
-    names = variables(pattern.expr)
+    names, w = variables(pattern.expr), pattern.within
+
+    def settled(f) -> int:
+        return f.start + w if waits else f.end
 
     def step(group, parts, state: GroupState):
-        events, waiting, last = _load(state, ([], [], -1))
-        m = Matcher(pattern, cache)
-        rows = []
-        for part in parts:
-            for r in part.sort_values(["ts", "event_id"]).to_dict("records"):
-                now = int(r["ts"])
-                events.append({c: int(r[c]) if c != "type" else r[c] for c in ("event_id", "ts", "type", "user_id", "k")})
-                events = [e for e in events if e["ts"] >= now - 2 * pattern.within]
-                ready = [w for w in waiting if now >= w["start"] + pattern.within]
-                waiting = [w for w in waiting if now < w["start"] + pattern.within]
-                rows += [(group[0], w["start"], w["end"], w["ids"]) for w in ready]
-                for f in m.all(events):
-                    ids = [f.bind[v]["event_id"] if v in f.bind else None for v in names]
-                    if f.end == now:
-                        if waits:
-                            waiting.append({"start": f.start, "end": f.end, "ids": ids})
-                        else:
-                            rows.append((group[0], f.start, f.end, ids))
-                if waits:
-                    alive = {tuple(f.bind[v]["event_id"] for v in names if v in f.bind) for f in m.all(events)}
-                    waiting = [w for w in waiting if tuple(i for i in w["ids"] if i is not None) in alive]
-                last = now
-        state.update((pickle.dumps((events, waiting, last)),))
+        events, done = _load(state, ([], None))
+        fresh = [] if state.hasTimedOut else [r for part in parts for r in part.to_dict("records")]
+        events += [{c: int(r[c]) if c != "type" else r[c] for c in ("event_id", "ts", "type", "user_id", "k")} for r in fresh]
+        events.sort(key=lambda e: (e["ts"], e["event_id"]))
+        watermark = state.getCurrentWatermarkMs() * 1000
+        upto = max([watermark, *(e["ts"] for e in events[-1:] if fresh)])
+        done = min(e["ts"] for e in events) if done is None else done
+        rows, m = [], Matcher(pattern, cache)
+        while done < upto:  # a window at a time: a long batch is never matched as one list
+            to = min(upto, done + w)
+            near = [e for e in events if done - 2 * w <= e["ts"] <= to]
+            if near:
+                for f in m.all(near):
+                    if done <= settled(f) < to:
+                        rows.append((group[0], f.start, f.end, [f.bind[v]["event_id"] if v in f.bind else None for v in names]))
+                done = to
+            else:
+                done = min([upto, *(e["ts"] for e in events if e["ts"] > to)])
+        events = [e for e in events if e["ts"] >= done - 2 * w]
+        open_until = max([e["ts"] for e in events], default=-1) + (w if waits else 0)
+        if open_until < done:
+            state.remove()  # all that is known of the key is settled
+        else:
+            state.update((pickle.dumps((events, done)),))
+            state.setTimeoutTimestamp(max(open_until // 1000 + 1, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(rows, columns=["key", "start_ts", "end_ts", "ids"])
 
-    return stream.groupBy(key).applyInPandasWithState(step, "key long, start_ts long, end_ts long, ids array<long>", "blob binary", "append", GroupStateTimeout.NoTimeout)
+    timed = stream.withColumn("at", F.timestamp_micros("ts")).withWatermark("at", late)
+    return timed.groupBy(key).applyInPandasWithState(step, "key long, start_ts long, end_ts long, ids array<long>", "blob binary", "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def suppress_stream(stream: DataFrame, eps: float) -> DataFrame:

@@ -176,17 +176,9 @@ def bt_catalog(spark, sf_dir):
     return CATALOG.frame(spark)
 
 
-@q("bt_infer_prov", f"WITH {P_SQL}, {WM_SQL} SELECT start, device, event_id AS in_id FROM wm WHERE {IN} AND device % 10 = 3 AND tx_from <= {S2}")
+@q("bt_infer_prov", f"WITH {P_SQL}, {WM_SQL} SELECT start, device, event_id AS in_id FROM wm WHERE {IN} AND tx_from <= {S2}")
 def bt_infer_prov(spark, sf_dir):
-    """Inputs of the outputs of every tenth device, as known at a query time; the SQL expands all windows instead."""
-    p = packets(spark, sf_dir)
-    outputs = B.sliding_query(B.known_by(p, S2), SIZE, SLIDE, ["device"], "signal").where(IN).where("device % 10 = 3")
-    return B.infer_provenance(outputs, p, WINDOW_RECORD, S2)
-
-
-@q("bt_infer_prov_all", f"WITH {P_SQL}, {WM_SQL} SELECT start, device, event_id AS in_id FROM wm WHERE {IN} AND tx_from <= {S2}")
-def bt_infer_prov_all(spark, sf_dir):
-    """Inputs of every output, as known at a query time; bt_infer_prov shows every tenth device only."""
+    """Inputs of every output, as known at a query time; the SQL expands all windows instead."""
     p = packets(spark, sf_dir)
     outputs = B.sliding_query(B.known_by(p, S2), SIZE, SLIDE, ["device"], "signal").where(IN)
     return B.infer_provenance(outputs, p, WINDOW_RECORD, S2)

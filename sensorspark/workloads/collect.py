@@ -66,7 +66,7 @@ MEET = f"mt AS (SELECT a.t, a.node AS a, b.node AS b, sqrt((a.x - b.x) * (a.x -
 
 @query("col_contacts", f"WITH {POS}, {MEET} SELECT t, a, b, {r6('d', 'd')} FROM mt")
 def col_contacts(spark, sf_dir):
-    return C.contacts(positions(spark, sf_dir), R).withColumn("d", round6("d"))
+    return C.contacts(positions(spark, sf_dir), R).select("t", "a", "b", round6("d").alias("d"))
 
 
 @query("col_budget", f"WITH {POS}, {MEET} SELECT a, b, min(t) AS start, count(*) AS ticks, CAST(floor(count(*) * 2e6 / 8e5) AS BIGINT) AS budget FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b ORDER BY t) AS g FROM mt) GROUP BY a, b, g")
@@ -82,14 +82,15 @@ def col_objects(spark, sf_dir):
 
 def carried(spark, sf_dir) -> DataFrame:
     """(t, obj, ox, oy, a, ax, ay, b, bx, by, budget): every meeting in either direction with the carrier's objects, two a sensor."""
-    p = positions(spark, sf_dir)
-    m = C.contacts(p, R)
-    both = m.select("t", "a", "b").unionByName(m.select("t", F.col("b").alias("a"), F.col("a").alias("b")))
-    at = lambda n: p.select("t", F.col("node").alias(n), F.col("x").alias(f"{n}x"), F.col("y").alias(f"{n}y"))
-    obj = F.explode(F.array(F.lit(0), F.lit(1))).alias("i")
-    out = both.join(at("a"), ["t", "a"]).join(at("b"), ["t", "b"]).select("*", obj)
+    return with_objects(C.contacts(positions(spark, sf_dir), R))
+
+
+def with_objects(m: DataFrame) -> DataFrame:
+    turned = m.withColumnsRenamed({"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"})
+    out = m.unionByName(turned).select("*", F.explode(F.array(F.lit(0), F.lit(1))).alias("i"))
     key = F.col("a") * 2 + F.col("i")
-    return out.select("t", key.alias("obj"), (F.pmod(key * 211, F.lit(600))).cast("double").alias("ox"), (F.pmod(key * 467, F.lit(600))).cast("double").alias("oy"), "a", "ax", "ay", "b", "bx", "by", F.lit(1).alias("budget"))
+    budget = F.col("budget") if "budget" in m.columns else F.lit(1)
+    return out.select("t", key.alias("obj"), (F.pmod(key * 211, F.lit(600))).cast("double").alias("ox"), (F.pmod(key * 467, F.lit(600))).cast("double").alias("oy"), "a", "ax", "ay", "b", "bx", "by", budget.alias("budget"))
 
 
 def seg_sql(px: str, py: str) -> str:
@@ -158,10 +159,17 @@ def col_next_hop_greedy(spark, sf_dir):
     return C.choose_next_hop(carried(spark, sf_dir), R, "greedy")
 
 
-@query("col_priority", f"""{FULL} SELECT t, a, b, obj, place FROM (SELECT *, row_number() OVER (PARTITION BY t, a, b ORDER BY CASE WHEN delta > 1e-9 THEN 0 ELSE 1 END, round(delta, 9) DESC, round(b_gap, 9), obj) AS place FROM ms
-  WHERE delta > 1e-9 OR (abs(delta) <= 1e-9 AND NOT a_in AND b_gap < a_gap)) WHERE place <= 1""")
+RUNS = "bg AS (SELECT a, b, min(t) AS t, CAST(floor(count(*) * 2e6 / 3.2e6) AS BIGINT) AS budget FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b ORDER BY t) AS g FROM mt) GROUP BY a, b, g)"
+
+
+@query("col_priority", f"""{FULL}, {RUNS} SELECT t, a, b, obj, place FROM (SELECT ms.*, budget, row_number() OVER (PARTITION BY t, ms.a, ms.b ORDER BY CASE WHEN delta > 1e-9 THEN 0 ELSE 1 END, round(delta, 9) DESC, round(b_gap, 9), obj) AS place
+  FROM ms JOIN (SELECT t, a, b, budget FROM bg UNION ALL SELECT t, b, a, budget FROM bg) USING (t, a, b)
+  WHERE delta > 1e-9 OR (abs(delta) <= 1e-9 AND NOT a_in AND b_gap < a_gap)) WHERE place <= budget""")
 def col_priority(spark, sf_dir):
-    return C.forward_priority(carried(spark, sf_dir), R)
+    """What goes over at the start of each contact: as many objects of 400 KB as its time allows, by priority."""
+    m = C.contacts(positions(spark, sf_dir), R)
+    runs = C.contact_budget(m, 1, 2.0, 400.0).select("a", "b", F.col("start").alias("t"), "budget")
+    return C.forward_priority(with_objects(m.join(runs, ["t", "a", "b"])), R)
 
 
 @query("col_mdc_priority", f"{FULL}, u AS (SELECT DISTINCT t, a, obj, ox, oy FROM ms) SELECT t, a, obj, place FROM (SELECT *, row_number() OVER (PARTITION BY t, a ORDER BY round(sqrt((ox - {BX}) ** 2 + (oy - {BY}) ** 2), 9) DESC, obj) AS place FROM u) WHERE place <= 1")
@@ -170,12 +178,7 @@ def col_mdc_priority(spark, sf_dir):
 
 
 def held(spark, sf_dir) -> DataFrame:
-    """(obj, ox, oy, radius, x, y, received): the objects of every third event, each with a standing carrier and an arrival time."""
-    return carriers(waypoints(spark, sf_dir).where("event_id % 3 = 0"))
-
-
-def held_all(spark, sf_dir) -> DataFrame:
-    """As ``held``, with one object for every event."""
+    """(obj, ox, oy, radius, x, y, received): an object of every event, each with a standing carrier and an arrival time."""
     return carriers(waypoints(spark, sf_dir))
 
 
@@ -184,7 +187,7 @@ def carriers(w: DataFrame) -> DataFrame:
     return w.select(F.col("event_id").cast("string").alias("obj"), F.col("x").alias("ox"), F.col("y").alias("oy"), F.lit(30.0).alias("radius"), cx.alias("x"), cy.alias("y"), (F.col("event_id") * 3).alias("received"))
 
 
-HELD = f"{WAY}, hd AS (SELECT CAST(event_id AS VARCHAR) AS obj, x AS ox, y AS oy, 30.0 AS radius, CAST((event_id * 31) % 600 AS DOUBLE) AS x, CAST((event_id * 17) % 300 AS DOUBLE) AS y, event_id * 3 AS received FROM wp WHERE event_id % 3 = 0), {QS}"
+HELD = f"{WAY}, hd AS (SELECT CAST(event_id AS VARCHAR) AS obj, x AS ox, y AS oy, 30.0 AS radius, CAST((event_id * 31) % 600 AS DOUBLE) AS x, CAST((event_id * 17) % 300 AS DOUBLE) AS y, event_id * 3 AS received FROM wp), {QS}"
 NEAR = "sqrt((ox - qx) ** 2 + (oy - qy) ** 2) <= radius"
 MISSION = f"""{HELD}, en AS (SELECT query_id, {cd_sql('x', 'y', 'qx', 'qy', 'NULL')} AS entry, obj FROM qs JOIN hd ON {NEAR}),
 mi AS (SELECT query_id, min(entry) AS entry, arg_min(obj, (entry, obj)) AS obj FROM en WHERE entry IS NOT NULL GROUP BY 1),
@@ -223,31 +226,6 @@ def response(q: DataFrame, h: DataFrame) -> DataFrame:
     return C.mean_response(log).withColumn("mean_seconds", round6("mean_seconds"))
 
 
-# The same four over one object for every event.
-HELD_ALL = HELD.replace(" WHERE event_id % 3 = 0", "")
-MISSION_ALL = MISSION.replace(HELD, HELD_ALL)
-
-
-@query("col_mission_all", f"WITH {MISSION_ALL} SELECT query_id, {r6('seconds', 'seconds')}, source FROM lg")
-def col_mission_all(spark, sf_dir):
-    return C.run_mission(queries_(spark, sf_dir), held_all(spark, sf_dir), R, SPEED).withColumn("seconds", round6("seconds"))
-
-
-@query("col_covers_all", f"WITH {HELD_ALL} SELECT query_id, count(*) AS n FROM qs JOIN hd ON {NEAR} GROUP BY 1")
-def col_covers_all(spark, sf_dir):
-    return covering(queries_(spark, sf_dir), held_all(spark, sf_dir))
-
-
-@query("col_answer_now_all", f"WITH {HELD_ALL} SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)")
-def col_answer_now_all(spark, sf_dir):
-    return C.answered_at_base(queries_(spark, sf_dir), held_all(spark, sf_dir)).select("query_id")
-
-
-@query("col_response_all", f"WITH {MISSION_ALL}, nw AS (SELECT query_id FROM qs WHERE EXISTS (SELECT 1 FROM hd WHERE {NEAR} AND received <= t_issue)) SELECT {r6('avg(CASE WHEN nw.query_id IS NULL THEN seconds ELSE 0 END)', 'mean_seconds')}, count(*) AS queries FROM lg LEFT JOIN nw USING (query_id)")
-def col_response_all(spark, sf_dir):
-    return response(queries_(spark, sf_dir), held_all(spark, sf_dir))
-
-
 @query("col_bound", f"WITH {QS} SELECT query_id, {r6(f'2 * sqrt((qx - {BX}) ** 2 + (qy - {BY}) ** 2) / {2 * SPEED}', 'most')} FROM qs")
 def col_bound(spark, sf_dir):
     return queries_(spark, sf_dir).select("query_id", round6(C.mission_bound(F.col("qx"), F.col("qy"), SPEED)).alias("most"))

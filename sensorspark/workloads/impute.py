@@ -144,6 +144,17 @@ def imp_incremental(spark, sf_dir):
     return _moment_rows(I.update_moments(m("round < 15"), m("round >= 15")))
 
 
+@query("imp_moments_udaf", f"WITH {base_sql()}, {MOMENTS} SELECT {MSEL} FROM mo")
+def imp_moments_udaf(spark, sf_dir):
+    """The summaries of each third of the rounds, merged by a grouped aggregate in Python: a check of the native merge."""
+    v = virtual(spark, sf_dir)
+    parts = v.withColumn("third", F.col("round") % 3)
+    each = [I.node_moments(parts.where(F.col("third") == k).drop("third"), P.value_width) for k in range(3)]
+    rows = each[0].unionByName(each[1]).unionByName(each[2])
+    merged = rows.groupBy("cluster", "q", "r", "vc").agg(I.merge_moments(spark)(*[F.col(c).cast("double") for c in ("n", "s1", "s2", "s3", "s4")]).alias("s"))
+    return _moment_rows(merged.select("cluster", "q", "r", "vc", F.col("s")[0].cast("long").alias("n"), *[F.col("s")[k].alias(f"s{k}") for k in (1, 2, 3, 4)]))
+
+
 @query("imp_moments_stats", f"WITH {base_sql()} SELECT cluster, q, r, {MO} AS vc, {r6('avg(v)', 'mean')}, {r6('var_pop(v)', 'variance')} FROM vt GROUP BY 1, 2, 3, 4")
 def imp_moments_stats(spark, sf_dir):
     m = I.from_moments(I.node_moments(virtual(spark, sf_dir), P.value_width), P.value_width)
@@ -215,16 +226,6 @@ fx AS (SELECT m, expected, 0 AS used FROM m0 WHERE good UNION ALL SELECT m, expe
 es AS (SELECT ak.sensor, ak.round, coalesce(fx.expected, rm.v) AS expected, coalesce(used, -1) AS used FROM ak LEFT JOIN fx USING (m) LEFT JOIN (SELECT round, avg(value) AS v FROM rd WHERE NOT missing GROUP BY 1) rm ON rm.round = ak.round)"""
 
 
-@query("imp_estimate", f"WITH {base_sql()}, {EST} SELECT sensor, round, {r6('expected', 'expected')}, used FROM es")
-def imp_estimate(spark, sf_dir):
-    return I.estimate(base(spark, sf_dir), P).select("sensor", "round", round6("expected").alias("expected"), "used")
-
-
-@query("imp_fill", f"WITH {base_sql()}, {EST} SELECT rd.sensor, rd.round, {r6('CASE WHEN missing THEN expected ELSE value END', 'filled')} FROM rd LEFT JOIN es USING (sensor, round)")
-def imp_fill(spark, sf_dir):
-    return I.impute(base(spark, sf_dir), P).select("sensor", "round", round6("filled").alias("filled"))
-
-
 def whole_sql(most: int) -> str:
     """As EST, with every active cell of a cluster of ``most`` + 1 cells as an antecedent."""
     steps = [PRIOR, ANTE.replace(f" WHERE k <= {P.antecedents})", ")"), met("ro", 0)]
@@ -239,14 +240,14 @@ def whole_sql(most: int) -> str:
 EST_ALL = whole_sql(P.block**2 - 1)
 
 
-@query("imp_estimate_all", f"WITH {base_sql()}, {EST_ALL} SELECT sensor, round, {r6('expected', 'expected')}, used FROM es")
-def imp_estimate_all(spark, sf_dir):
-    """Antecedents until the rule holds or the cluster has no more; imp_estimate stops after three."""
+@query("imp_estimate", f"WITH {base_sql()}, {EST_ALL} SELECT sensor, round, {r6('expected', 'expected')}, used FROM es")
+def imp_estimate(spark, sf_dir):
+    """Antecedents until the rule holds or the cluster has no more."""
     return I.estimate(base(spark, sf_dir), WHOLE).select("sensor", "round", round6("expected").alias("expected"), "used")
 
 
-@query("imp_fill_all", f"WITH {base_sql()}, {EST_ALL} SELECT rd.sensor, rd.round, {r6('CASE WHEN missing THEN expected ELSE value END', 'filled')} FROM rd LEFT JOIN es USING (sensor, round)")
-def imp_fill_all(spark, sf_dir):
+@query("imp_fill", f"WITH {base_sql()}, {EST_ALL} SELECT rd.sensor, rd.round, {r6('CASE WHEN missing THEN expected ELSE value END', 'filled')} FROM rd LEFT JOIN es USING (sensor, round)")
+def imp_fill(spark, sf_dir):
     return I.impute(base(spark, sf_dir), WHOLE).select("sensor", "round", round6("filled").alias("filled"))
 
 

@@ -135,6 +135,21 @@ def out_inter(spark, sf_dir):
     return found.where("outlier").select("win", "cluster", "mote", "support")
 
 
+ROUTED = O.OutlierQuery(theta=THETA, checks=((0, 1), (0, 2), (0, 3), (1, 2)))
+ROUTE_SQL = f"""{judged_sql()},
+hp AS (SELECT a.win, a.mote, b.cluster AS head, count(*) AS k FROM jd a JOIN ft b ON a.win = b.win AND a.linear = b.linear AND a.cluster <> b.cluster AND (a.cluster * b.cluster = 0 OR a.cluster + b.cluster = 3)
+  WHERE a.potential AND CASE WHEN a.linear THEN abs(a.angle - b.angle) <= {THETA!r}
+    ELSE acos(greatest(-1, least(1, list_dot_product(a.vec, b.vec) / (sqrt(list_dot_product(a.vec, a.vec)) * sqrt(list_dot_product(b.vec, b.vec)))))) <= {THETA!r} END GROUP BY 1, 2, 3),
+hr AS (SELECT jd.win, jd.mote, jd.cluster, h.head, h.stop, support + sum(coalesce(k, 0)) OVER (PARTITION BY jd.win, jd.mote ORDER BY h.stop) AS s
+  FROM jd CROSS JOIN (SELECT unnest([2, 0, 3, 1]) AS head, unnest([1, 2, 3, 4]) AS stop) h LEFT JOIN hp ON hp.win = jd.win AND hp.mote = jd.mote AND hp.head = h.head WHERE potential)"""
+
+
+@query("out_route", f"WITH {ROUTE_SQL} SELECT win, cluster, mote, CAST(coalesce(min(CASE WHEN s >= 4 THEN s END), max(s)) AS BIGINT) AS support, arg_min(CASE WHEN s >= 4 THEN head END, CASE WHEN s >= 4 THEN stop END) AS dropped_at FROM hr GROUP BY 1, 2, 3")
+def out_route(spark, sf_dir):
+    """Lists of potential outliers go from head to head; who has found enough witnesses is dropped on the way."""
+    return O.route_clusters(O.intra_cluster(fits(spark, sf_dir), ROUTED), ROUTED, [2, 0, 3, 1])
+
+
 @query("out_exact", f"WITH {judged_sql()} SELECT win, cluster, mote, support FROM jd WHERE potential")
 def out_exact(spark, sf_dir):
     return O.find_outliers(readings(spark, sf_dir), Q)
@@ -203,6 +218,25 @@ def out_rebalance(spark, sf_dir):
     return O.rebalance_ranges(O.angle_histogram(fits(spark, sf_dir), 32), 4, 32).withColumn("edge", round6("edge"))
 
 
+REBALANCED = f"h AS ({HIST_SQL}), c AS (SELECT bin, sum(n) OVER (ORDER BY bin) AS c, sum(n) OVER () AS t FROM h), ed AS (SELECT bucket, {-O.HALF_PI!r} + (min(bin) + 1) * {math.pi!r} / 32 AS edge FROM c, (SELECT unnest([1, 2, 3]) AS bucket) WHERE c * 4 >= t * bucket GROUP BY 1)"
+
+
+@query("out_rebalance_every", f"""WITH {fits_sql()}, h AS (SELECT win // 2 + 1 AS period, CAST(least(31, floor((angle + {O.HALF_PI!r}) / {math.pi / 32!r})) AS INTEGER) AS bin, count(*) AS n FROM ft WHERE linear GROUP BY 1, 2),
+c AS (SELECT period, bin, sum(n) OVER (PARTITION BY period ORDER BY bin) AS c, sum(n) OVER (PARTITION BY period) AS t FROM h), b AS (SELECT unnest([1, 2, 3]) AS bucket)
+SELECT period, bucket, {r6(f'{-O.HALF_PI!r} + (min(bin) + 1) * {math.pi!r} / 32', 'edge')} FROM c, b WHERE c * 4 >= t * bucket GROUP BY 1, 2
+UNION ALL SELECT (SELECT min(win) // 2 FROM ft), bucket, {r6(f'{-O.HALF_PI!r} + bucket * {math.pi!r} / 4', 'edge')} FROM b""")
+def out_rebalance_every(spark, sf_dir):
+    """New ranges for every two windows, from the two before."""
+    return O.rebalance_every(fits(spark, sf_dir), 4, 32, 2).withColumn("edge", round6("edge"))
+
+
+@query("out_neighbour_hops", f"WITH {fits_sql()}, {REBALANCED} SELECT win, count(*) AS motes, CAST(sum(abs((SELECT count(*) FROM ed WHERE edge <= angle) - {_bucket('angle', 4)})) AS BIGINT) AS hops FROM ft WHERE linear GROUP BY 1")
+def out_neighbour_hops(spark, sf_dir):
+    """Messages between buckets that would shift their ranges on their own, the naive way."""
+    f = fits(spark, sf_dir)
+    return O.neighbour_hops(f, 4, O.rebalance_ranges(O.angle_histogram(f, 32), 4, 32))
+
+
 def sliding_angles(spark, sf_dir, kind: str = "R3") -> DataFrame:
     return sliding_fit(readings(spark, sf_dir, kind), W).withColumn("angle", F.atan("slope"))
 

@@ -220,14 +220,9 @@ def collected(events):
     return rows.select("user_id", F.array_join(F.transform("s", lambda x: x["event_type"]), ">").alias("path"))
 
 
-@reg("agg_collect", "SELECT user_id, string_agg(event_type, '>' ORDER BY ts) AS path FROM events WHERE event_id <= 3000 GROUP BY 1")
+@reg("agg_collect", "SELECT user_id, string_agg(event_type, '>' ORDER BY ts, event_type) AS path FROM events GROUP BY 1")
 def agg_collect(T):
-    return collected(T("events").where("event_id <= 3000"))
-
-
-@reg("agg_collect_all", "SELECT user_id, string_agg(event_type, '>' ORDER BY ts, event_type) AS path FROM events GROUP BY 1")
-def agg_collect_all(T):
-    """The ordered types of every user over all events; agg_collect takes those of ids up to 3,000 only."""
+    """The ordered types of every user over all events."""
     return collected(T("events"))
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.mathx import erfc_sql, round6, round6_sql
+from ..functions.mathx import erfc_sql, round6, round6_sql, tail_score
 from ..operators import trust as T
 from ..operators.windows import latest_window, rounds
 from ..queries import query
@@ -45,7 +45,7 @@ def sim_sql(p: T.TrustParams, a: str, b: str) -> str:
 
 
 def tail_sql(z: str) -> str:
-    return f"CASE WHEN sigma > 0 THEN {erfc_sql(f'({z} / (sigma * 1.4142135623730951))')} WHEN {z} <= 0 THEN 1.0 ELSE 0.0 END"
+    return f"CASE WHEN sigma > 0 THEN least(1.0, {erfc_sql(f'({z} / (sigma * 1.4142135623730951))')}) WHEN {z} <= 0 THEN 1.0 ELSE 0.0 END"
 
 
 def cycle_sql(p: T.TrustParams = P, tag: str = "", source: str = "it", state: str | None = None) -> str:
@@ -341,22 +341,29 @@ def trust_labels(spark, sf_dir):
     """Quality labels as observations of their source."""
     docs = load(spark, sf_dir, "documents").select("doc_id", F.col("source").alias("event_key"))
     joined = docs.join(load(spark, sf_dir, "labels"), "doc_id").withColumn("value", F.col("quality").cast("double"))
-    return T.value_score(joined).groupBy("event_key", "value").agg(F.count("*").alias("n"), round6(F.avg("inter0")).alias("score"))
+    # Sources are few and unbounded in size: rows are summed by source and value first, and scored by the sums.
+    sums = joined.groupBy("event_key", "value").agg(F.count("*").alias("n"))
+    v, n = F.col("value"), F.col("n")
+    stats = sums.groupBy(F.col("event_key").alias("key")).agg((F.sum(v * n) / F.sum(n)).alias("mu"), F.sum(n).alias("all"), F.sum(v * v * n).alias("squares"))
+    sigma = F.sqrt(F.greatest(F.lit(0.0), F.col("squares") / F.col("all") - F.col("mu") * F.col("mu")))
+    scored = sums.join(stats, F.col("event_key").eqNullSafe(F.col("key"))).withColumn("score", tail_score(F.abs(v - F.col("mu")), sigma))
+    return scored.select("event_key", "value", "n", round6("score").alias("score"))
 
 
 # --- experiments ------------------------------------------------------------------------------------------------------------
 
 
-def _sweep(name: str, column: str, settings: list[tuple[int, T.TrustParams]]):
+def _sweep(name: str, column: str, settings: list[tuple[int, T.TrustParams]], others: list[tuple] = ()):
+    """One row per setting; ``others`` bring items and their SQL of their own."""
     parts, sql = [], []
-    for value, p in settings:
-        parts.append((value, p))
-        sql.append(f"SELECT {value} AS {column}, * FROM (WITH {items_sql(p)}, {cycle_sql(p)} SELECT count(*) AS items, {r6('avg(next)', 'mean_next')}, {r6('min(next)', 'low_next')} FROM sc)")
+    for value, p, source, source_sql in [*((v, p, items, items_sql(p)) for v, p in settings), *others]:
+        parts.append((value, p, source))
+        sql.append(f"SELECT {value} AS {column}, * FROM (WITH {source_sql}, {cycle_sql(p)} SELECT count(*) AS items, {r6('avg(next)', 'mean_next')}, {r6('min(next)', 'low_next')} FROM sc)")
 
     def run(spark, sf_dir):
         out = None
-        for value, p in parts:
-            scored, _ = T.trust_cycle(items(spark, sf_dir, p), None, p)
+        for value, p, source in parts:
+            scored, _ = T.trust_cycle(source(spark, sf_dir, p), None, p)
             row = scored.agg(F.count("*").alias("items"), round6(F.avg("next")).alias("mean_next"), round6(F.min("next")).alias("low_next")).select(F.lit(value).alias(column), "*")
             out = row if out is None else out.unionByName(row)
         return out
@@ -365,7 +372,31 @@ def _sweep(name: str, column: str, settings: list[tuple[int, T.TrustParams]]):
 
 
 _sweep("trust_wl_height", "height", [(h, P.but(height=h)) for h in (4, 5, 6)])
-_sweep("trust_wl_omega", "omega", [(w, P.but(omega=w)) for w in (10, 20, 40, 80)])
+
+
+def event_items(spark, sf_dir, p: T.TrustParams) -> DataFrame:
+    """The latest items of each type of the event log, whose groups hold the largest windows."""
+    ev = load(spark, sf_dir, "events").select(F.ascii("event_type").cast("long").alias("event_key"), "ts", "event_id", "user_id", "value")
+    kept = latest_window(ev, ["event_key"], [F.col("ts").desc(), F.col("event_id").desc()], p.omega)
+    leaf = F.pmod(F.col("user_id") * 41, F.lit(p.fanout ** (p.height - 1)))
+    return kept.select("event_key", (F.col("event_key") * 100_000 + F.col("rn")).alias("item_id"), F.col("rn").cast("long").alias("rn"), "value", leaf.cast("long").alias("leaf"))
+
+
+def event_items_sql(p: T.TrustParams) -> str:
+    return f"""it AS (SELECT event_key, event_key * 100000 + rn AS item_id, rn, value, CAST((user_id * 41) % {p.fanout ** (p.height - 1)} AS BIGINT) AS leaf FROM (
+  SELECT *, CAST(ascii(event_type) AS BIGINT) AS event_key, row_number() OVER (PARTITION BY event_type ORDER BY ts DESC, event_id DESC) AS rn FROM events) WHERE rn <= {p.omega})"""
+
+
+#: Windows of 10 and 20 over the items of each part, of 40 and 80 over those of each event type.
+_sweep("trust_wl_omega", "omega", [(w, P.but(omega=w)) for w in (10, 20)], [(w, P.but(omega=w), event_items, event_items_sql(P.but(omega=w))) for w in (40, 80)])
+
+
+def _apart(gap: int) -> tuple:
+    leaf = f"(event_key * 41 + (rn - 1) * {1 + gap}) % {P.fanout ** (P.height - 1)}"
+    return gap, P, lambda spark, sf_dir, p: items(spark, sf_dir, p, leaf), items_sql(P, leaf)
+
+
+_sweep("trust_wl_interleave", "interleave", [], [_apart(gap) for gap in (0, 1, 3, 7)])
 
 
 @query("trust_inject", f"WITH {ROUND_SQL}, n AS (SELECT max(event_key) AS n FROM rd) SELECT item_id, {r6('CAST((round * 104729) % 1000 AS DOUBLE)', 'value')} FROM rd, n WHERE event_key = (round * 7919) % n.n AND rn = round % 5 + 1 AND round = 0")
@@ -376,27 +407,37 @@ def trust_inject(spark, sf_dir):
     return T.inject_wrong(its, events).where("injected").select("item_id", round6("value").alias("value"))
 
 
-def _interleaved(spark, interleave: int, wrong: list[bool], p: T.TrustParams) -> DataFrame:
-    """Rounds of 20 items for 40 events at adjacent or interleaved leaves; one leaf of each event sends a far value in rounds marked wrong."""
-    base = spark.range(40 * p.omega * len(wrong)).select(F.expr("cast(id % 40 as long)").alias("event_key"), F.expr(f"cast(id div 40 % {p.omega} as long) + 1").alias("rn"), F.expr(f"cast(id div {40 * p.omega} as int)").alias("round"))
-    noise = F.pmod(F.col("event_key") * 7919 + F.col("rn") * 104_729 + F.col("round") * 1_299_709, F.lit(1000)) / 1000.0
-    bad = F.element_at(F.array(*[F.lit(x) for x in wrong]), F.col("round") + 1) & (F.col("rn") == 1)
-    value = 100 + 10 * (noise + F.pmod(F.col("rn") * 31 + F.col("round") * 17, F.lit(97)) / 97.0 - 1)
-    its = base.withColumn("value", F.when(bad, 160.0).otherwise(value)).withColumn("item_id", F.expr("(event_key * 1000 + round) * 1000 + rn"))
-    return T.assign_leaves(its, p, interleave)
+GAPS, PHASE = (0, 1, 3, 7), 10
+
 
+def _sent_wrong(spark, sf_dir, wrong: list[bool], p: T.TrustParams) -> DataFrame:
+    """Rounds of ``omega`` line items of each supplier, in four networks at once, one for each of ``GAPS`` between leaves.
 
-def _injection(name: str, wrong: list[bool]):
+    Values are quantities, brought to 100..110; the first leaf of each supplier sends 111 in rounds marked wrong.
+    """
+    raw = load(spark, sf_dir, "lineitem").withColumn("event_key", F.col("l_suppkey")).withColumn("value", 100 + F.col("l_quantity") / 5)
+    its = rounds(raw, ["event_key"], [F.col(c) for c in ORDER if c != "l_suppkey"] + [F.col("l_partkey")], p.omega).where(F.col("round") < len(wrong))
+    its = its.withColumn("place", F.pmod(F.col("rn") - 1, F.lit(p.omega)) + 1)
+    bad = F.element_at(F.array(*[F.lit(x) for x in wrong]), F.col("round").cast("int") + 1) & (F.col("place") == 1)
+    its = its.select("event_key", "round", "place", F.when(bad, 111.0).otherwise(F.col("value")).alias("value"))
+    out, leaves = None, p.fanout ** (p.height - 1)
+    for k, gap in enumerate(GAPS):
+        net = T.assign_leaves(its, p, gap, place="place").withColumn("leaf", F.col("leaf") + k * leaves).withColumn("interleave", F.lit(gap))
+        net = net.withColumn("event_key", F.col("event_key") * len(GAPS) + k)
+        out = net if out is None else out.unionByName(net)
+    return out.withColumn("item_id", (F.col("event_key") * 1000 + F.col("round")) * 1000 + F.col("place"))
+
+
+def _injection(name: str, wrong: list[bool], doc: str):
     def run(spark, sf_dir):
-        out = None
-        for gap in (0, 1, 3, 7):
-            history, _ = T.trust_evolve(_interleaved(spark, gap, wrong, P), P, len(wrong))
-            trend = T.score_trend(history, F.expr("item_id % 1000 = 1")).withColumn("interleave", F.lit(gap))
-            out = trend if out is None else out.unionByName(trend)
-        return out.select("interleave", "round", *[round6(c).alias(c) for c in ("mean_cur", "mean_inter", "mean_next")])
+        history, _ = T.trust_evolve(_sent_wrong(spark, sf_dir, wrong, P), P, len(wrong))
+        network = F.element_at(F.array(*[F.lit(g) for g in GAPS]), (F.pmod("event_key", F.lit(len(GAPS))) + 1).cast("int"))
+        first = history.where("item_id % 1000 = 1").groupBy(network.alias("interleave"), "round")
+        return first.agg(*[round6(F.avg(c)).alias(f"mean_{c}") for c in ("cur", "inter", "next")])
 
+    run.__doc__ = doc
     query(name)(run)
 
 
-_injection("trust_wl_inject", [False, True, True, True, True])
-_injection("trust_wl_recover", [True, True, False, False, False])
+_injection("trust_wl_inject", [False] + [True] * PHASE, "Scores of the first leaf of each supplier over ten rounds of wrong values.")
+_injection("trust_wl_recover", [True] * PHASE + [False] * PHASE, "The same over ten wrong rounds and ten of right values again.")

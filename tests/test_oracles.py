@@ -1,4 +1,4 @@
-"""A spread of queries against their SQL on the smallest tables."""
+"""Every query against its SQL on the smallest tables; patterns on those whose window their SQL has."""
 
 from pathlib import Path
 
@@ -8,7 +8,8 @@ import pytest
 from sensorspark import workloads
 from verify_oracles import rows_of
 
-NAMES = sorted(n for n in workloads.ORACLES if not n.startswith(("pat_", "out_wl", "trust_wl")))[::3]
+NAMES = sorted(workloads.ORACLES)
+PLACES = {"small": "/root/testdata/sf0.001", "middle": "/root/testdata/sf0.01"}
 
 
 @pytest.fixture(scope="module")

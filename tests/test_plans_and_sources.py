@@ -1,5 +1,7 @@
+import pytest
 from pyspark.sql import functions as F
 
+from sensorspark.operators.joins import asof_join
 from sensorspark.plans import sql_surface
 from sensorspark.sources.io import load, sink_csv, sink_html
 from sensorspark.workloads import QUERIES, relational
@@ -48,3 +50,19 @@ def test_sinks(spark, small, tmp_path):
     sink_html(load(spark, small, "region"), str(tmp_path / "h"))
     assert "<td>" in spark.read.text(str(tmp_path / "h")).first()[0]
     assert relational.DAY == 86_400_000_000
+
+
+@pytest.mark.parametrize("strict", [False, True])
+def test_asof_equals_brute_force(spark, strict):
+    """One hot key, most of it at one time, null keys and ties."""
+    import random
+
+    random.seed(3)
+    pick = lambda: random.choice([1, 1, 1, 1, 2, None])
+    left = [(i, pick(), random.choice([7, 7, 7, random.randrange(15)])) for i in range(400)]
+    right = [(pick(), random.choice([7, 7, random.randrange(15)]), i) for i in range(300)]
+    a, b = spark.createDataFrame(left, "i long, k long, t long"), spark.createDataFrame(right, "k long, u long, v long")
+    got = {r["i"]: r["v"] for r in asof_join(a, b, "k", "t", "u", ["v"], strict=strict, order=["v"]).collect()}
+    for i, k, t in left:
+        before = [(u, v) for k2, u, v in right if k2 == k and (u < t if strict else u <= t)]
+        assert got[i] == (max(before)[1] if before else None)

@@ -5,7 +5,8 @@ from pyspark.sql import functions as F
 
 from sensorspark.functions.mathx import erfc_col
 from sensorspark.operators import trust as T
-from sensorspark.workloads.trust import P, _interleaved, items
+from sensorspark.workloads import QUERIES
+from sensorspark.workloads.trust import P, items, round_items
 
 
 def plain_cycle(rows, p):
@@ -69,11 +70,34 @@ def test_empty_items(spark):
 
 
 def test_wrong_items_fall_faster_when_paths_are_alike(spark):
-    trend = {}
-    for gap in (0, 7):
-        history, _ = T.trust_evolve(_interleaved(spark, gap, [False, True, True], P), P, 3)
-        trend[gap] = T.score_trend(history, F.expr("item_id % 1000 = 1")).orderBy("round").collect()[-1]["mean_next"]
-    assert trend[0] < trend[7] < 0.5
+    rows = QUERIES["trust_wl_inject"](spark, "/root/testdata/sf0.01").collect()
+    trend = {(r["interleave"], r["round"]): r["mean_next"] for r in rows}
+    assert trend[0, 0] > 0.5 and trend[0, 10] < 0.1 and max(r["round"] for r in rows) == 10
+    assert all(trend[1, k] < trend[3, k] < trend[7, k] for k in range(4, 11))
+
+
+def test_rounds_equal_cycles_one_after_another(spark, small):
+    """Scores computed for all rounds at once against a cycle a round."""
+    its = round_items(spark, small)
+    history, last = T.trust_evolve(its, P, 3)
+    state = None
+    for k in range(3):
+        scored, state = T.trust_cycle(its.where(F.col("round") == k), state, P)
+        want = {r["item_id"]: r["next"] for r in scored.collect()}
+        got = {r["item_id"]: r["next"] for r in history.where(F.col("round") == k).collect()}
+        assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-9 for i in got)
+        state = spark.createDataFrame(state.collect(), "node_id long, cur double")
+    assert {r["node_id"]: round(r["cur"], 9) for r in last.collect()} == {r["node_id"]: round(r["cur"], 9) for r in state.collect()}
+
+
+def test_isolated_true_observation_rises(spark):
+    """A sole observation is far from the rest of its event until others send alike: then its score rises."""
+    alone = [(1, k, float(v), k * 300) for k, v in enumerate([10.0, 10.2, 9.9, 10.1, 30.0])]
+    joined = alone + [(1, 10 + k, v, 100 + k * 300) for k, v in enumerate([29.8, 30.1, 30.2, 29.9, 30.0, 30.1])]
+    score = lambda rows: {r["item_id"]: r["inter"] for r in T.intermediate_score(spark.createDataFrame(rows, "event_key long, item_id long, value double, leaf long"), P).collect()}[4]
+    assert score(joined) > score(alone) + 0.2
+    reasons = {r["item_id"]: r["reason"] for r in T.explain_low_score(T.value_score(spark.createDataFrame([(7, 70, 5.0, 1)], "event_key long, item_id long, value double, leaf long"))).collect()}
+    assert reasons == {70: "sole observation"}
 
 
 @pytest.mark.parametrize("a,b,d", [([("a", -1)], [("a", -1)], 0), ([("a", -1), ("b", 0)], [("a", -1)], 1), ([("a", -1), ("b", 0), ("c", 0)], [("a", -1), ("c", 0), ("b", 0)], 2), ([], [("a", -1)], 1)])

@@ -1,4 +1,4 @@
-"""Queries that take all of their input, beside those whose SQL takes a part of it."""
+"""Queries take all of their input."""
 
 from pyspark.sql import functions as F
 
@@ -8,21 +8,21 @@ from sensorspark.operators import collect as C
 from sensorspark.operators import impute as I
 from sensorspark.sources.io import load
 from sensorspark.workloads.bitemporal import IN, S2, SIZE, SLIDE, packets
-from sensorspark.workloads.collect import held, held_all, queries_, waypoints
+from sensorspark.workloads.collect import held, queries_, waypoints
 from sensorspark.workloads.impute import base
 
 SF = "/root/testdata/sf0.01"
 
 
 def test_collected_paths_hold_every_event(spark):
-    out = workloads.QUERIES["agg_collect_all"](spark, SF)
+    out = workloads.QUERIES["agg_collect"](spark, SF)
     assert out.select(F.sum(F.size(F.split("path", ">")))).first()[0] == load(spark, SF, "events").count()
 
 
 def test_lineage_of_every_device(spark, small):
     p = packets(spark, small)
     out = B.sliding_query(B.known_by(p, S2), SIZE, SLIDE, ["device"], "signal").where(IN)
-    got = workloads.QUERIES["bt_infer_prov_all"](spark, small)
+    got = workloads.QUERIES["bt_infer_prov"](spark, small)
     assert got.select("start", "device").distinct().count() == out.select("start", "device").distinct().count()
     want = B.explicit_provenance(B.known_by(p, S2), SIZE, SLIDE, ["device"], "event_id").where(IN)
     assert B.check_consistency(got.select("start", "device", "in_id"), want.select("start", "device", "in_id")).count() == 0
@@ -30,10 +30,10 @@ def test_lineage_of_every_device(spark, small):
 
 def test_one_object_for_every_event(spark, small):
     w = waypoints(spark, small)
-    assert held_all(spark, small).count() == w.count() > held(spark, small).count()
+    assert held(spark, small).count() == w.count()
     q = queries_(spark, small).crossJoin(w.select("event_id", "x", "y"))
     near = q.where((F.col("x") - F.col("qx")) ** 2 + (F.col("y") - F.col("qy")) ** 2 <= 30.0**2)
-    got = {r["query_id"]: r["n"] for r in workloads.QUERIES["col_covers_all"](spark, small).collect()}
+    got = {r["query_id"]: r["n"] for r in workloads.QUERIES["col_covers"](spark, small).collect()}
     assert got == {r["query_id"]: r["count"] for r in near.groupBy("query_id").count().collect()}
 
 
