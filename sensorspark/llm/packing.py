@@ -143,7 +143,8 @@ def shortest_pack_first(histogram: dict[int, int], capacity: int) -> list[tuple[
     """[(count, lengths)]: packing patterns and how often each is used.
 
     Lengths are placed longest first, each into the packs with most room; a pattern's count is split when
-    fewer pieces than packs are left. The work depends on the number of distinct lengths, not on pieces.
+    fewer pieces than packs are left. Where no open pack has room, new packs take as many pieces of the
+    length as fit. The work depends on the number of distinct lengths, not on pieces.
     """
     by_room: dict[int, list[list]] = {}
     done: list[tuple[int, tuple[int, ...]]] = []
@@ -152,7 +153,10 @@ def shortest_pack_first(histogram: dict[int, int], capacity: int) -> list[tuple[
         while left:
             room = max(by_room, default=-1)
             if room < length:
-                count, lengths, room = left, (length,), capacity
+                per = capacity // length
+                new = [(left // per, (length,) * per), (1, (length,) * (left % per))]
+                new = [(count, lengths, capacity - length * len(lengths)) for count, lengths in new if count and lengths]
+                left = 0
             else:
                 held = by_room[room]
                 count, lengths = held.pop()
@@ -161,12 +165,13 @@ def shortest_pack_first(histogram: dict[int, int], capacity: int) -> list[tuple[
                     count = left
                 if not held:
                     del by_room[room]
-                lengths += (length,)
-            left -= count
-            if room == length:
-                done.append((count, lengths))
-            else:
-                by_room.setdefault(room - length, []).append([count, lengths])
+                left -= count
+                new = [(count, (*lengths, length), room - length)]
+            for count, lengths, room in new:
+                if room:
+                    by_room.setdefault(room, []).append([count, lengths])
+                else:
+                    done.append((count, lengths))
     return done + [(c, ls) for held in by_room.values() for c, ls in held]
 
 
