@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
-import zlib
-
 import numpy as np
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -19,12 +18,18 @@ def next_prime_size(shards: int, spread: int = 100) -> int:
 def preference(name: str, size: int) -> tuple[int, int]:
     """Offset and step of a shard's order over the slots; every slot comes once as the size is prime."""
     raw = name.encode("utf-8", "surrogatepass")
-    return zlib.crc32(raw) % size, zlib.crc32(raw + b"#") % (size - 1) + 1
+    return xxhash.xxh64_intdigest(raw, 1) % size, xxhash.xxh64_intdigest(raw, 2) % (size - 1) + 1
+
+
+def is_prime(n: int) -> bool:
+    return n > 1 and all(n % d for d in range(2, int(n**0.5) + 1))
 
 
 def fill_table(shards: list[str], size: int, weights: list[int] | None = None) -> np.ndarray:
     """Slot -> index of the shard in ``sorted(shards)``; shards take turns (``weights[i]`` turns a round) claiming their next free slot."""
     names = sorted(shards)
+    if not is_prime(size) or size > PRIMES[-1]:
+        raise ValueError(f"the table size must be a prime of {PRIMES[-1]} at most: each shard's steps meet every slot of a prime alone")
     if not names or len(set(names)) != len(names) or len(names) > size:
         raise ValueError("shards must be distinct, at least one and no more than slots")
     turns = dict(zip(shards, weights or [1] * len(shards)))
