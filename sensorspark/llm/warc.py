@@ -4,9 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.joins import last_before
+
 # Headers that a 304 answer may bring up to date; all others come from the stored response.
 PERMITTED = ("cache-control", "content-location", "date", "etag", "expires", "last-modified", "vary")
 TRACKING = r"(?:utm_[a-z]+|ref|fbclid|gclid)"
@@ -24,34 +26,6 @@ def canonical_url(url: Column) -> Column:
     return F.concat(head, rest)
 
 
-def last_before(rows: DataFrame, key: list[str], order: list[str], flag: str, value: str, out: str, per_bucket: int = 5_000) -> DataFrame:
-    """Adds ``out``: ``value`` of the latest earlier row of ``key`` where ``flag`` is true; null without one.
-
-    A key's rows are cut along the first ``order`` column into buckets of about ``per_bucket``; each
-    bucket's last value is carried to the next through a window over the bucket table, so a hot key is
-    never sorted in one task.
-    """
-    span = rows.groupBy(*key).agg(F.min(order[0]).alias("__lo"), F.max(order[0]).alias("__hi"), F.ceil(F.count("*") / per_bucket).alias("__nb"))
-    span = span.select(*[F.col(k).alias(f"__{k}") for k in key], "__lo", "__hi", "__nb")
-    on = [F.col(k).eqNullSafe(F.col(f"__{k}")) for k in key]
-    cond = on[0]
-    for c in on[1:]:
-        cond = cond & c
-    wide = rows.join(span, cond).drop(*[f"__{k}" for k in key])
-    width = F.greatest(F.lit(1.0), (F.col("__hi") - F.col("__lo") + 1).cast("double") / F.col("__nb"))
-    wide = wide.withColumn("__b", F.coalesce(F.floor((F.col(order[0]) - F.col("__lo")) / width), F.lit(-1))).drop("__lo", "__hi", "__nb")
-    picked = F.when(F.col(flag), F.struct(F.lit(1).alias("there"), F.col(value).alias("v")))
-    ends = wide.withColumn("__p", picked).groupBy(*key, "__b").agg(F.max_by("__p", F.when(F.col(flag), F.struct(*order))).alias("__end"))
-    carried = Window.partitionBy(*key).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)
-    ends = ends.withColumn("__carry", F.last("__end", ignorenulls=True).over(carried)).select(*[F.col(k).alias(f"__{k}") for k in key], F.col("__b").alias("__bb"), "__carry")
-    cond = F.col("__b") == F.col("__bb")
-    for k in key:
-        cond = cond & F.col(k).eqNullSafe(F.col(f"__{k}"))
-    wide = wide.join(ends, cond).drop("__bb", *[f"__{k}" for k in key])
-    inside = Window.partitionBy(*key, "__b").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
-    return wide.withColumn(out, F.coalesce(F.last(picked, ignorenulls=True).over(inside), F.col("__carry"))["v"]).drop("__b", "__carry")
-
-
 def resolve_revisits(captures: DataFrame) -> DataFrame:
     """Every revisit with the latest earlier full response of its canonical URL.
 
