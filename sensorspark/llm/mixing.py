@@ -11,13 +11,14 @@ import math
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import share_package
-from .common import cut
+from .common import cut, spread_rank
 
 WORD = r"[^\x20\x09-\x0D]+"
+MOST_VALUES, MOST_MEETING = 1_000_000, 5_000  #: constraint values that the driver takes, in one column and in several
 
 
 def share_by_weight(sizes: list[float], weights: list[float], cap: float = 3.0) -> list[float]:
@@ -42,10 +43,14 @@ def balance(cells: DataFrame, mass: str, targets: dict[str, dict], steps: int =
     """Multipliers by constraint column and value for which the tilted mass meets every target.
 
     ``cells`` has one row per combination of constraint values. Values without mass or with target 0 get
-    the rate 0 (multiplier -inf). The driver holds one number per constraint value and the second
-    derivatives between values that meet; constraint values are labels such as sources or languages.
+    the rate 0 (multiplier -inf). The driver holds one number per constraint value and, with two or more
+    constraint columns, the second derivatives between their values; constraint values are labels such as
+    sources or languages, and more than ``MOST_VALUES`` (``MOST_MEETING`` in two or more columns) are refused.
     Inconsistent targets end after ``steps`` at the closest rates found.
     """
+    most = MOST_VALUES if len(targets) == 1 else MOST_MEETING
+    if sum(map(len, targets.values())) > most:
+        raise ValueError(f"more than {most} constraint values; give sources in fewer groups")
     columns = list(targets)
     mult = {c: {v: (0.0 if t > 0 else -math.inf) for v, t in targets[c].items()} for c in columns}
     index = {(c, v): i for i, (c, v) in enumerate((c, v) for c in columns for v in targets[c] if targets[c][v] > 0)}
@@ -59,6 +64,17 @@ def balance(cells: DataFrame, mass: str, targets: dict[str, dict], steps: int =
             table = spark.createDataFrame([(v, float(m)) for v, m in mult[c].items()], f"__v {kinds[c]}, __m double")
             tilted = tilted.join(table, F.col(c).eqNullSafe(F.col("__v")), "left").withColumn("__log", F.col("__log") + F.coalesce("__m", F.lit(0.0))).drop("__v", "__m")
         tilted = tilted.withColumn("__w", F.col(mass) * F.exp("__log"))
+        if len(columns) == 1:
+            mass_at = {r[0]: r[1] for r in tilted.groupBy(columns[0]).agg(F.sum("__w")).collect()}  # MOST_VALUES rows at most
+            now = np.array([mass_at.get(v) or 0.0 for _, v in index])
+            gap = want - now
+            if np.all(np.abs(gap) <= tolerance * want):
+                break
+            step = np.divide(gap, now, out=np.zeros_like(gap), where=now > 0)
+            step *= min(1.0, 1.0 / max(1e-300, np.abs(step).max()))
+            for (c, v), i in index.items():
+                mult[c][v] += step[i]
+            continue
         hess = np.zeros((len(index), len(index)))
         for a, c in enumerate(columns):
             for d in columns[a:]:
@@ -143,18 +159,15 @@ def take_copies(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), cap: fl
     Rows that agree in id, source and size share their copies as evenly as they can.
     """
     mixed = mix_sources(docs, weights, cap, id_col, text_col, source_col)
-    shares = cut(mixed.groupBy("id", "source", "size").agg(F.sum("copies").alias("__total"), F.count("*").alias("__rows")).where("__total > 0"))
-    shares = shares.select(F.col("id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"), "__total", "__rows")
-    single = shares.where("__rows > 1").isEmpty()
-    size = F.coalesce(F.regexp_count(F.col(f"`{text_col}`").cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
-    same = F.col(f"`{id_col}`").cast("long").eqNullSafe(F.col("__id"))
-    if not single:
-        same = same & F.col(f"`{source_col}`").cast("string").eqNullSafe(F.col("__source")) & (size == F.col("__size"))
-    out = docs.join(shares.hint("shuffle_hash"), same)
-    copies = F.col("__total")
-    if not single:
-        numbered = Window.partitionBy("__id", "__source", "__size").orderBy(F.xxhash64(F.col(f"`{text_col}`")))
-        out = out.withColumn("__rn", F.row_number().over(numbered))
-        copies = F.floor(F.col("__total") / F.col("__rows")) + (F.col("__rn") <= F.col("__total") % F.col("__rows")).cast("long")
-    out = out.withColumn("__copies", copies.cast("int")).where("__copies > 0")
-    return out.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*[F.col(f"`{c}`") for c in docs.columns])
+    shares = cut(mixed.groupBy("id", "source", "size").agg(F.sum("copies").alias("total"), F.count("*").alias("rows")).where("total > 0"))
+    own = docs.toDF(*(f"c{k}" for k in range(len(docs.columns))))  # no helper's name can clash with a column's
+    at = lambda c: F.col(f"c{docs.columns.index(c)}")
+    size = F.coalesce(F.regexp_count(at(text_col).cast("string"), F.lit(WORD)), F.lit(0)).cast("long")
+    same = at(id_col).cast("long").eqNullSafe(F.col("id")) & at(source_col).cast("string").eqNullSafe(F.col("source")) & (size == F.col("size"))
+    joined = own.join(shares.hint("shuffle_hash"), same)
+    taken = joined.where("rows = 1").select(*own.columns, F.col("total").alias("copies"))
+    if not shares.where("rows > 1").isEmpty():
+        tied = spread_rank(joined.where("rows > 1"), ["id", "source", "size"], [F.xxhash64(at(text_col))], "nth")
+        copies = F.floor(F.col("total") / F.col("rows")) + (F.col("nth") < F.col("total") % F.col("rows")).cast("long")
+        taken = taken.union(tied.select(*own.columns, copies.alias("copies")).where("copies > 0"))
+    return taken.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*own.columns).toDF(*docs.columns)
