@@ -159,21 +159,26 @@ def fit(
     """Train both views on the labels, let each label the other's unlabelled documents where it is confident, and fit the vote.
 
     Every document of ``docs`` takes part; sums of gradients and second derivatives are all the driver
-    sees. Confident labels of all rounds together weigh at most as much as the given ones. The vote is
-    calibrated on at most ``max_labelled`` labelled documents (by hash of the id). None if the labels do
-    not show both classes. Null ids and null labels count as unlabelled; of repeated labels the largest holds.
+    sees. Confident labels of all rounds together weigh at most as much as the given ones. A fifth of the labels
+    (by hash of the id) is kept from the views, and the vote is calibrated on at most ``max_labelled`` of its
+    documents; where that fifth or the rest lacks a class, both are done on all labels. None if the labels
+    do not show both classes. Null ids and null labels count as unlabelled; of repeated labels the largest holds.
     """
     known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull()).groupBy(F.col(id_col).cast("long").alias("__id")).agg(F.max(label_col).cast("double").alias("y"))
     views = _views(docs, id_col)
-    views = cut(views.join(known, views["id"] == known["__id"], "left").select("id", "c", "m", "y"))
-    n, have, good = views.agg(F.count("*"), F.count("y"), F.coalesce(F.sum("y"), F.lit(0.0))).first()
-    if not have or good in (0, have):
+    apart = F.pmod(F.xxhash64(F.col("id"), F.lit(11)), F.lit(5)) == 0
+    views = cut(views.join(known, views["id"] == known["__id"], "left").select("id", "c", "m", F.when(~apart, F.col("y")).alias("y"), F.when(apart, F.col("y")).alias("kept")))
+    n, have, good, kept, kept_good = views.agg(F.count("*"), F.count("y"), F.coalesce(F.sum("y"), F.lit(0.0)), F.count("kept"), F.coalesce(F.sum("kept"), F.lit(0.0))).first()
+    if not have + kept or good + kept_good in (0, have + kept):
         return None
+    if good in (0, have) or kept_good in (0, kept):
+        views = views.withColumn("y", F.coalesce("y", "kept")).withColumn("kept", F.col("y"))
+        have += kept
     weight = min(1.0, have / max(1, n - have))
     at = _solve(views, [np.zeros(CONTENT), np.zeros(METADATA)], None, confident, weight, ridge, 12)
     for _ in range(rounds):
         at = _solve(views, at, [b.copy() for b in at], confident, weight, ridge, 4)
-    known = views.where("y is not null").orderBy(F.xxhash64("id"), "id").limit(max_labelled).select("c", "m", "y")
+    known = views.where("kept is not null").orderBy(F.xxhash64("id"), "id").limit(max_labelled).select("c", "m", F.col("kept").alias("y"))
 
     def make():
         def step(batch: pa.RecordBatch) -> dict:
