@@ -1,10 +1,13 @@
 """Toxicity by a weighted finite-state pattern grammar.
 
-Words become symbols (insult, threat, intent, target, negation, report, other); four transducers, composed
-into one, rewrite the symbols of a clause: reported speech, negation, target and threat. What leaves the
-composed machine is an insult or threat with the marks of its clause, and the weights of such matches,
-not isolated words, are the evidence of a logistic score. The insult lexicon (whole words and word
-beginnings) and the evidence weights are learned from labels; the function words are fixed.
+Words become symbols (insult, threat, intent, target, negation, report, other). One transducer reads the
+symbols from the end and marks insults and threats that a target follows within four words; four more,
+composed into one, then read from the start and mark reported speech, negation, a target before, and threats.
+What leaves the composed machine is an insult or threat with the marks of its clause, and the weights of
+such matches, not isolated words, are the evidence of a logistic score. Coefficients of targets and matches are
+never negative, those of negation and report never positive: a mark of either never raises a score.
+The insult lexicon (whole words and word beginnings) and the evidence weights are learned from labels; the
+function words are fixed.
 """
 
 from __future__ import annotations
@@ -61,20 +64,29 @@ class Transducer:
         return Transducer(start, arcs)
 
 
+def ahead() -> Transducer:
+    """Read from the end: an insult or threat with a target in the four words after it, in its clause, is marked y."""
+    arcs = {(k, "Y"): (4, "Y", 0.0) for k in range(5)} | {(k, "."): (0, ".", 0.0) for k in range(1, 5)}
+    for k in range(1, 5):
+        arcs |= {(k, s): (k - 1, s, 0.0) for s in ("W", "A", "N", "R")} | {(k, s): (k - 1, f"{s}y", 0.5) for s in ("I", "T")}
+    return Transducer(0, arcs)
+
+
 def grammar() -> Transducer:
-    """report, then negation (reaching three words), then target, then threat (intent within three words before)."""
-    marked = lambda marks: [f"I{m}" for m in marks]
-    report = {("out", "R"): ("in", "R", 0.0), ("in", "I"): ("in", "Ir", -0.5), ("in", "T"): ("in", "Tr", -0.5), ("in", "."): ("out", ".", 0.0)}
+    """Read from the start: report, then negation (reaching three words), then target, then threat (intent within three words before)."""
+    report = {("out", "R"): ("in", "R", 0.0), ("in", "."): ("out", ".", 0.0)}
+    report |= {("in", s): ("in", f"{s[0]}r{s[1:]}", -0.5) for s in ("I", "T", "Iy", "Ty")}
     negation = {(0, "N"): (3, "N", 0.0)}
     for k in (1, 2, 3):
         negation |= {(k, s): (k - 1, s, 0.0) for s in ("W", "Y", "R", "A")} | {(k, "N"): (3, "N", 0.0), (k, "."): (0, ".", 0.0)}
-        negation |= {(k, s): (k - 1, f"{s}n", -0.5) for s in ("I", "Ir", "T", "Tr")}
+        negation |= {(k, s): (k - 1, s.replace("y", "") + "n" + "y" * ("y" in s), -0.5) for s in ("I", "Ir", "T", "Tr", "Iy", "Iry", "Ty", "Try")}
     target = {(0, "Y"): (1, "Y", 0.0), (1, "."): (0, ".", 0.0)}
-    target |= {(1, s): (1, f"{s}y", 0.5) for s in marked(("", "r", "n", "rn"))}
+    target |= {(1, f"{s}{m}"): (1, f"{s}{m}y", 0.5) for s in "IT" for m in ("", "r", "n", "rn")}
     threat = {(k, "A"): (3, "A", 0.0) for k in range(4)}
     for k in range(4):
         threat |= {(k, s): (max(0, k - 1), s, 0.0) for s in ("W", "Y", "N", "R")} | {(k, "."): (0, ".", 0.0)}
-        threat |= {(k, s): (0, "X" if k else "W", 0.5 if k else 0.0) for s in ("T", "Tr", "Tn", "Trn")}
+        for m in ("", "r", "n", "rn"):
+            threat |= {(k, f"T{m}{y}"): (0, f"X{m}{y}" if k else "W", 0.5 if k else 0.0) for y in ("", "y")}
     machines = [Transducer("out", report), Transducer(0, negation), Transducer(0, target), Transducer(0, threat)]
     whole = machines[0]
     for m in machines[1:]:
@@ -83,6 +95,7 @@ def grammar() -> Transducer:
 
 
 FEATURES = 8  #: matches, their weight, best clause, targeted, negated, reported, threats, density
+SIGNS = (1, 1, 1, 1, -1, -1, 1, 1)  #: of the coefficients
 
 
 @dataclass
@@ -94,7 +107,7 @@ class Scorer:
     coefficients: list[float] = field(default_factory=lambda: [0.0] * FEATURES + [-20.0])
 
     def __post_init__(self):
-        self.machine, self.memo = grammar(), {}
+        self.back, self.machine, self.memo = ahead(), grammar(), {}
         self.arcs = self.machine.arcs
 
     def __getstate__(self):
@@ -127,21 +140,22 @@ class Scorer:
                 break
         if not hit:
             return out
+        read = [(".", 0.0) if token in ".!?;\n" else memo.get(token) or self.symbol(token) for token in TOKEN.findall(low)]
+        state, marked = self.back.start, []
+        for kind, _ in reversed(read):
+            state, got, extra = self.back.step(state, kind)
+            marked.append((got, extra))
         state, clause = self.machine.start, 0.0
-        for token in TOKEN.findall(low):
-            kind, weight = (".", 0.0) if token in ".!?;\n" else self.symbol(token)
+        for (_, weight), (kind, before) in zip(read, reversed(marked)):
             state, got, extra = self.arcs.get((state, kind), (state, kind, 0.0))
-            if got[0] == "I":
-                value = max(0.0, weight + extra)
-                out[0] += 1
+            if got[0] in "IX":
+                value = max(0.0, (weight if got[0] == "I" else 1.0) + before + extra)
+                out[0 if got[0] == "I" else 6] += 1
                 out[1] += value
                 clause += value
                 out[3] += "y" in got
                 out[4] += "n" in got
                 out[5] += "r" in got
-            elif got == "X":
-                out[6] += 1
-                clause += 1 + extra
             elif got == ".":
                 out[2] = max(out[2], clause)
                 clause = 0.0
@@ -163,7 +177,7 @@ def lexicon_counts(train: DataFrame) -> DataFrame:
             every, toxic = Counter(), Counter()
             for text, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 words = set(WORD.findall((text or "").lower()))
-                found = {"w" + w for w in words if len(w) <= 64} | {"p" + w[:n] for n in PREFIXES for w in words if len(w) > n}
+                found = {"w" + w for w in words} | {"p" + w[:n] for n in PREFIXES for w in words if len(w) > n}
                 every.update(found)
                 if label:
                     toxic.update(found)
@@ -178,6 +192,8 @@ def lexicon_counts(train: DataFrame) -> DataFrame:
 def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, lexicon_size: int = 5_000, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic") -> Scorer:
     """Learn the lexicon and the coefficients from at most ``max_labelled`` labelled documents (by hash of the id).
 
+    The lexicon holds the ``lexicon_size`` strongest features at most, which bounds the model that is sent to tasks.
+
     A feature enters the lexicon if most of its documents are toxic and that is beyond chance among all
     features tried (large-deviation bound). Without toxic and clean examples the scorer is blank and
     gives every document a score near 0.
@@ -209,10 +225,23 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000, lexicon_
     got = arrow_map(train, "x array<double>, y int", make).groupBy("x", "y").agg(F.count("*").alias("k")).collect()  # at most max_labelled rows
     x = np.array([r["x"] + [1.0] for r in got])
     y, k = np.array([float(r["y"] > 0) for r in got]), np.array([float(r["k"]) for r in got])
-    scorer.coefficients = logistic(x, y, k).tolist()
+    scorer.coefficients = signed_logistic(x, y, k, SIGNS).tolist()
     return scorer
 
 
+def signed_logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, signs: tuple[int, ...]) -> np.ndarray:
+    """As ``logistic``, with coefficients of the asked signs: those that come out wrong are left at zero, worst first."""
+    live, signs = list(range(x.shape[1])), np.append(np.array(signs), 0)
+    while True:
+        b = logistic(x[:, live], y, weight)
+        wrong = b * signs[live]
+        if wrong.min() >= 0:
+            out = np.zeros(x.shape[1])
+            out[live] = b
+            return out
+        live.pop(int(np.argmin(wrong)))
+
+
 def logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.1, steps: int = 60) -> np.ndarray:
     """Coefficients of a ridge logistic regression by damped Newton steps; the last column of ``x`` is the constant, not shrunk."""
     b = np.zeros(x.shape[1])
