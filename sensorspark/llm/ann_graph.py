@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
-import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -11,7 +14,8 @@ from ..session import share_package
 from .common import cut
 from .vectors import doubled, usable
 
-SHARD, DEGREE, BUILD_BEAM, BEAM, ALPHA, BLOCK = 4_000, 32, 64, 96, 1.2, 2_048
+SHARD, DEGREE, BUILD_BEAM, BEAM, ALPHA = 4_000, 32, 64, 96, 1.2
+BLOCK_BYTES = 32 * 2**20  #: of the queries that are broadcast at once
 
 
 def beam_search(x: np.ndarray, graph: np.ndarray, queries: np.ndarray, start: int, beam: int, visited_too: bool = False) -> tuple[np.ndarray, np.ndarray]:
@@ -121,18 +125,72 @@ def build_graph(x: np.ndarray, degree: int = DEGREE, beam: int = BUILD_BEAM, alp
     return graph, start
 
 
+def _stacked(vectors: pa.Array) -> np.ndarray:
+    return vectors.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(vectors), -1)
+
+
+def _unit(a: np.ndarray) -> np.ndarray:
+    a = a / np.abs(a).max(1, keepdims=True)
+    return a / np.sqrt((a * a).sum(1, keepdims=True))
+
+
+def build_index(nodes: DataFrame, shard: int) -> DataFrame:
+    """One row a shard of about ``shard`` nodes (ids, v): ids, vectors and neighbours of its nodes, and where searches start."""
+    shards = max(1, -(-nodes.count() // shard))
+    dealt = nodes.select(F.pmod(F.xxhash64("v"), F.lit(shards)).cast("int").alias("shard"), "ids", "v")
+
+    def build(part: pa.Table) -> pa.Table:
+        part = part.take(pa.array(np.argsort(pc.list_element(part["ids"], 0).to_numpy(), kind="stable"))).combine_chunks()
+        graph, start = build_graph(_unit(_stacked(part["v"].chunk(0))))
+        return pa.table(
+            {"ids": pa.array([part["ids"].to_pylist()], pa.list_(pa.list_(pa.int64()))), "v": pa.array([part["v"].chunk(0).flatten()], pa.list_(pa.float64())), "near": pa.array([graph.astype(np.int32).ravel()], pa.list_(pa.int32())), "start": [start]}
+        )
+
+    return dealt.groupBy("shard").applyInArrow(build, "ids array<array<long>>, v array<double>, near array<int>, start long")
+
+
+def search(index: DataFrame, names: np.ndarray, asked: np.ndarray, k: int, beam: int) -> DataFrame:
+    """(query_id, vec_id, score): the ``k`` best that each task found in its shards for each query; the queries are broadcast, their number is the caller's."""
+    spark = index.sparkSession
+    held = spark.sparkContext.broadcast((names, asked))
+    schema = pa.schema([("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
+
+    def run(batches):
+        name, q = held.value
+        y, long = _unit(q), np.sqrt((q * q).sum(1))
+        best: list[list[tuple[float, int]]] = [[] for _ in name]
+        for batch in batches:
+            for members, v, near, start in zip(*(batch.column(i) for i in range(4))):
+                members, v = members.as_py(), v.values.to_numpy().reshape(-1, q.shape[1])
+                ids, _ = beam_search(_unit(v), near.values.to_numpy().astype(np.int64).reshape(len(v), -1), y, start.as_py(), beam)
+                norm = np.sqrt((v * v).sum(1))
+                for r in range(len(name)):
+                    node = ids[r][ids[r] >= 0]
+                    score = (q[r] * v[node]).sum(1) / (long[r] * norm[node])
+                    found = [(-s, m) for s, i in zip(score.tolist(), node.tolist()) for m in members[i] if m != name[r]]
+                    best[r] = sorted(set(best[r] + found))[:k]
+        out = [(int(name[r]), m, -s) for r, found in enumerate(best) for s, m in found]
+        for s in range(0, len(out), 100_000):
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out[s : s + 100_000]), schema)], schema=schema)
+
+    share_package(spark)
+    return index.mapInArrow(run, "query_id long, vec_id long, score double")
+
+
 def nearest(
-    rows: DataFrame, queries: DataFrame, k: int = 5, shard: int = SHARD, beam: int = BEAM, id_col: str = "vec_id", vector_col: str = "embedding"
+    rows: DataFrame, queries: DataFrame, k: int = 5, shard: int = SHARD, beam: int = BEAM, id_col: str = "vec_id", vector_col: str = "embedding", block_bytes: int = BLOCK_BYTES
 ) -> DataFrame:
     """(query_id, rank, vec_id, score): the ``k`` nearest rows found for each query, itself left out, by cosine in double precision.
 
     Rows are dealt by hash into shards of about ``shard`` distinct vectors; each shard's graph is built once
-    and written; every block of ``BLOCK`` queries then searches every shard, and the best of all shards
-    are ranked by exact scores, ties to the smaller id. Equal vectors are one node that stands for its
-    k + 1 smallest ids, which no answer can exceed. Vectors that are null, zero, not finite or of another
-    length than most take no part, as rows or as queries. Fewer than ``k`` rows give all of them.
+    and written, and never moves again: queries come to it in broadcast blocks of at most ``block_bytes``,
+    and a task merges what its shards find. All nodes of the last beam are ranked by exact scores, ties to
+    the smaller id. Equal vectors are one node that stands for its k + 1 smallest ids, which no answer can
+    exceed. Vectors that are null, zero, not finite or of another length than most take no part, as rows
+    or as queries. Fewer than ``k`` rows give all of them.
     """
     share_package(rows.sparkSession)
+    spark = rows.sparkSession
     take = lambda df: df.select(F.col(f"`{id_col}`").cast("long").alias("id"), doubled(df, vector_col).alias("v")).where(usable(F.col("v")) & F.col("id").isNotNull())
     mine = take(rows)
     copies = Window.partitionBy("v").orderBy("id")
@@ -140,55 +198,18 @@ def nearest(
     nodes = members.groupBy("v").agg(F.sort_array(F.collect_list("id")).alias("ids"))  # k + 1 ids at most
     nodes = cut(nodes.withColumn("width", F.size("v")))
     widths = sorted(nodes.groupBy("width").agg(F.count("*").alias("n")).collect(), key=lambda r: (-r["n"], r["width"]))
-    empty = rows.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    if not widths:
-        return empty
-    width, n = widths[0]["width"], widths[0]["n"]
-    shards = -(-n // shard)
-    dealt = nodes.where(F.col("width") == width).select(F.pmod(F.xxhash64("v"), F.lit(shards)).cast("int").alias("shard"), "ids", "v")
-
-    def build(part: pd.DataFrame) -> pd.DataFrame:
-        part = part.sort_values("ids", key=lambda s: s.str[0], kind="stable").reset_index(drop=True)
-        x = np.array(part["v"].tolist(), dtype=np.float64)
-        x /= np.abs(x).max(1, keepdims=True)
-        x /= np.sqrt((x * x).sum(1, keepdims=True))
-        graph, start = build_graph(x)
-        part["near"] = list(graph.astype(np.int32))
-        part["start"] = start
-        part["at"] = np.arange(len(part))
-        return part
-
-    index = cut(dealt.groupBy("shard").applyInPandas(build, "shard int, ids array<long>, v array<double>, near array<int>, start long, at long"))
-    asked = take(queries).where(F.size("v") == width)
-    blocks = max(1, -(-asked.count() // BLOCK))
-    asked = asked.distinct().withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
-    asked = asked.withColumn("shard", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))))
-    held = index.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-
-    def search(part: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
-        out = {"query_id": [], "vec_id": [], "score": []}
-        if len(part) and len(ask):
-            part = part.sort_values("at")
-            v, q = np.array(part["v"].tolist(), dtype=np.float64), np.array(ask["v"].tolist(), dtype=np.float64)
-            norm = lambda a: np.sqrt((a * a).sum(1))
-            x, y = (a / np.abs(a).max(1, keepdims=True) for a in (v, q))
-            x, y = x / norm(x)[:, None], y / norm(y)[:, None]
-            ids, _ = beam_search(x, np.array(part["near"].tolist(), dtype=np.int64), y, int(part["start"].iloc[0]), beam)
-            ids = ids[:, : 4 * (k + 1)]
-            row, col = np.nonzero(ids >= 0)
-            node = ids[row, col]
-            score = (q[row] * v[node]).sum(1) / (norm(q)[row] * norm(v)[node])
-            members_ = part["ids"].tolist()
-            name = ask["id"].to_numpy()
-            for r in range(len(ask)):
-                best = [(-s, m) for s, n_ in zip(score[bounds(row, r)], node[bounds(row, r)]) for m in members_[n_] if m != name[r]]
-                for s, m in sorted(best)[:k]:
-                    out["query_id"].append(name[r]), out["vec_id"].append(m), out["score"].append(-s)
-        return pd.DataFrame(out).astype({"query_id": "int64", "vec_id": "int64", "score": "float64"})
-
-    def bounds(row: np.ndarray, r: int) -> slice:
-        return slice(*np.searchsorted(row, [r, r + 1]))
-
-    found = asked.groupBy("shard", "block").cogroup(held.groupBy("shard", "block")).applyInPandas(lambda a, b: search(b, a), "query_id long, vec_id long, score double")
+    found = [spark.createDataFrame([], "query_id long, vec_id long, score double")]
+    if widths:
+        width = widths[0]["width"]
+        index = cut(build_index(nodes.where(F.col("width") == width), shard))
+        asked = take(queries).where(F.size("v") == width).distinct()
+        blocks = max(1, -(-asked.count() * 8 * width // block_bytes))
+        asked = asked.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+        asked = cut(asked) if blocks > 1 else asked
+        for b in range(blocks):
+            block = asked.where(F.col("block") == b).toArrow()  # about block_bytes
+            if block.num_rows:
+                got = search(index, block["id"].to_numpy(), _stacked(block["v"].combine_chunks()), k, beam)
+                found.append(got if blocks == 1 else cut(got))
     order = Window.partitionBy("query_id").orderBy(F.col("score").desc(), "vec_id")
-    return found.distinct().withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    return reduce(DataFrame.union, found).distinct().withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
