@@ -16,11 +16,14 @@ from ..session import share_package
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the folder of spark.checkpoint.dir; a local one only where that setting is absent (tests)."""
+    """Use the folder of spark.checkpoint.dir. Without that setting a local folder serves where all runs in one process (tests); elsewhere it is an error."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isDefined():
         return
-    sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="sensorspark-ckpt-"))
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if not folder and not sc._jsc.sc().isLocal():
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="sensorspark-ckpt-"))
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -51,6 +54,21 @@ def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.Record
     return df.mapInArrow(run, struct)
 
 
+def spread_join(many: DataFrame, few: DataFrame, key: str, per_bucket: int = 5_000) -> DataFrame:
+    """``many`` joined to ``few`` (one row a key) on ``key``; keys that hold a thousandth of all rows or more are dealt into buckets.
+
+    At most a thousand keys can be as hot as that, which bounds the broadcast of their numbers of buckets.
+    """
+    counts = cut(many.groupBy(F.col(key).alias("__hot")).agg(F.count("*").alias("__n")))
+    total = counts.agg(F.coalesce(F.sum("__n"), F.lit(0))).first()[0]
+    hot = counts.where(F.col("__n") > max(per_bucket, total // 1000)).select("__hot", F.ceil(F.col("__n") / per_bucket).cast("int").alias("__nb"))
+    if hot.isEmpty():
+        return many.join(few, key)
+    dealt = many.join(F.broadcast(hot), F.col(key) == F.col("__hot"), "left").withColumn("__b", F.coalesce(F.pmod(F.monotonically_increasing_id(), F.col("__nb")).cast("int"), F.lit(0))).drop("__hot", "__nb")
+    copied = few.join(F.broadcast(hot), F.col(key) == F.col("__hot"), "left").withColumn("__b", F.explode(F.sequence(F.lit(0), F.coalesce("__nb", F.lit(1)) - 1))).drop("__hot", "__nb")
+    return dealt.join(copied, [key, "__b"]).drop("__b")
+
+
 def spread_rank(df: DataFrame, key: list[str], order: list[str | Column], rank: str, per_bucket: int = 5_000) -> DataFrame:
     """Zero-based gapless rank of each row within ``key``, without one task holding a hot key.
 

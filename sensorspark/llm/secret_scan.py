@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_map, cut
+from .common import arrow_map, cut, spread_join
 
 # The three base kinds, in order, and their least lengths.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.ASCII | re.IGNORECASE)
@@ -99,9 +99,10 @@ def scan_versions(
 ) -> tuple[DataFrame, DataFrame]:
     """(findings, ledger): one row of findings per row of ``versions``, and the ledger with the newly scanned blobs.
 
-    Only blobs without a ledger row for ``rule_version`` are scanned, each once however many rows hold
-    it: the pairs of path and blob are gathered first (no content), one pair is chosen per unseen blob,
-    and only content of chosen pairs reaches the scanner. Null content is the empty blob; paths may be
+    Only blobs without a ledger row for ``rule_version`` are scanned: the pairs of path and blob are gathered
+    first (no content), one pair is chosen per unseen blob, and only content of rows with a chosen pair
+    reaches the scanner (more than one row only where path and content both repeat). A hot blob's rows
+    are dealt to many tasks when findings go back to paths. Null content is the empty blob; paths may be
     null or repeat (each row keeps its own result); an empty table gives empty results; other columns
     of ``versions`` are ignored.
     """
@@ -119,7 +120,7 @@ def scan_versions(
     found = cut(found.select("blob", F.lit(rule_version).alias("rule_version"), "n_assign", "n_access", "n_hex", "base_sha256", "spans"))
     grown = known.union(found)
     current = grown.where(F.col("rule_version") == rule_version).drop("rule_version")
-    return held.join(current, "blob"), grown
+    return spread_join(held, current, "blob"), grown
 
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
