@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -135,6 +136,22 @@ def test_packing_query(spark):
     check_packing({r["doc_id"]: [r["text"]] for r in docs.collect()}, rows)
 
 
+@pytest.mark.parametrize("hist", [{100: 1000}, {11: 2000}, {1: 9000}, {4096: 5, 2048: 3}, {3000: 10, 100: 1000}, {1366: 10, 1365: 30}])
+def test_equal_lengths_share_packs(hist):
+    """No more packs than a plain first fit of every piece takes, and no piece is lost."""
+    room: list[int] = []
+    for length in sorted((x for x, n in hist.items() for _ in range(n)), reverse=True):
+        fits = next((k for k, r in enumerate(room) if r >= length), None)
+        room = [*room, 4096 - length] if fits is None else [r - length * (k == fits) for k, r in enumerate(room)]
+    patterns = packing.shortest_pack_first(hist, 4096)
+    held = Counter()
+    for count, lengths in patterns:
+        assert sum(lengths) <= 4096
+        for length in lengths:
+            held[length] += count
+    assert held == hist and sum(c for c, _ in patterns) <= len(room)
+
+
 def test_shortest_pack_first_uses_every_piece():
     hist = {5: 3, 4: 7, 3: 2, 1: 20}
     patterns = packing.shortest_pack_first(hist, 10)
@@ -159,6 +176,9 @@ def test_lookup_table():
     assert sharding.moved_share(names, names[:-1], 2039) < 0.35
     with pytest.raises(ValueError):
         sharding.fill_table(["a", "a"], 251)
+    for size in (10, 1, 655_379):
+        with pytest.raises(ValueError):
+            sharding.fill_table(["a"], size)
 
 
 def test_placement(spark):
@@ -197,14 +217,17 @@ def test_revisits(spark):
     assert warc.resolve_revisits(spark.createDataFrame([], CAPS)).count() == 0
 
 
-@pytest.mark.parametrize("per", [3, 1000])
-def test_last_before_equals_brute_force(spark, per):
-    rng = np.random.default_rng(per)
-    rows = [(int(k) if k else None, int(t), i, bool(f), int(i)) for i, (k, t, f) in enumerate(zip(rng.integers(0, 3, 200), rng.integers(0, 50, 200), rng.integers(0, 2, 200)))]
-    df = spark.createDataFrame(rows, "k long, t long, i long, f boolean, v long")
-    for r in warc.last_before(df, ["k"], ["t", "i"], "f", "v", "out", per).collect():
-        past = [x for x in rows if x[0] == r["k"] and x[3] and (x[1], x[2]) < (r["t"], r["i"])]
-        assert r["out"] == (max(past, key=lambda x: (x[1], x[2]))[4] if past else None)
+def test_revisits_of_one_crowded_url(spark):
+    """One URL with most rows, thousands of them at one time: every revisit still meets the latest full response before it."""
+    rng = np.random.default_rng(4)
+    times = [5 if k % 3 else int(rng.integers(0, 40)) for k in range(3000)]
+    rows = [(k, "http://hot/", t, "response" if k % 5 == 0 else "revisit", 200 if k % 5 == 0 else 304, "e", None, None, k) for k, t in enumerate(times)]
+    got = {r["record_id"]: r["source_record"] for r in warc.resolve_revisits(spark.createDataFrame(rows, CAPS)).collect()}
+    latest, want = None, {}
+    for t, k in sorted((t, k) for k, t in enumerate(times)):
+        latest = k if k % 5 == 0 else latest
+        want[k] = latest
+    assert got == want
 
 
 def test_warc_round_trip(spark, tmp_path):
@@ -225,6 +248,21 @@ def brute_links(rows, threshold):
     return pairs
 
 
+def test_turns_equal_whole_permutations():
+    """Every shard's order written out in full; in each round a shard claims the first slots of it that are free."""
+    names, turns, size = [f"s{k}" for k in range(5)], {"s0": 2, "s1": 1, "s2": 3, "s3": 1, "s4": 1}, 251
+    order = {n: [(sharding.preference(n, size)[0] + k * sharding.preference(n, size)[1]) % size for k in range(size)] for n in names}
+    assert all(sorted(o) == list(range(size)) for o in order.values())
+    owner: dict = {}
+    while len(owner) < size:
+        for n in names:
+            for _ in range(turns[n]):
+                slot = next((s for s in order[n] if s not in owner), None)
+                if slot is not None:
+                    owner[slot] = n
+    assert [names[i] for i in sharding.fill_table(names, size, [turns[n] for n in names])] == [owner[s] for s in range(size)]
+
+
 def test_near_vectors(spark):
     rng = np.random.default_rng(4)
     base = rng.normal(size=(40, 16))
@@ -256,6 +294,43 @@ def test_link_recall_near_the_threshold(spark):
     assert found >= 0.9 * 2 * len(brute_links(rows, 0.93))
 
 
+def shaped(kind, rng):
+    """Unit-free vectors of some shape, half of them near others."""
+    if kind == "cone":  # a common mean, so that many cosines are high
+        return rng.normal(size=64) * 4 / 8 + rng.normal(size=(500, 64)) * 0.14
+    if kind == "clusters":
+        return np.repeat(rng.normal(size=(40, 64)), 12, axis=0) + rng.normal(size=(480, 64)) * 0.27
+    if kind == "low rank":
+        x = rng.normal(size=(400, 6))
+        return np.concatenate([x, x + rng.normal(size=x.shape) * 0.35]) @ rng.normal(size=(6, 64))
+    x = rng.normal(size=(300, 384))
+    return np.concatenate([x, x + rng.normal(size=x.shape) * 0.37])
+
+
+@pytest.mark.parametrize("kind", ["cone", "clusters", "low rank", "wide"])
+def test_link_recall_of_any_shape(spark, kind):
+    x = shaped(kind, np.random.default_rng(17))
+    rows = [(i, int(i % 2), v.tolist()) for i, v in enumerate(x)]
+    df = spark.createDataFrame(rows, "vec_id long, label int, embedding array<double>")
+    want = Counter(i for p in brute_links(rows, 0.93) for i in p)
+    got = {r["vec_id"]: r["n_links"] for r in iq_dedup.near_vectors(df).collect()}
+    assert sum(want.values()) > 200 and all(got[k] <= want[k] for k in got)
+    assert sum(got.values()) >= 0.9 * sum(want.values())
+
+
+def test_all_compared_in_blocks(spark, monkeypatch):
+    monkeypatch.setattr(iq_dedup, "SIDE", 37)
+    monkeypatch.setattr(iq_dedup, "WIDEST", -1)
+    x = shaped("clusters", np.random.default_rng(2))
+    rows = [(i, int(i % 3), v.tolist()) for i, v in enumerate(x)] + [(1000 + i, 0, x[0].tolist()) for i in range(4)]
+    df = spark.createDataFrame(rows, "vec_id long, label int, embedding array<double>")
+    pairs = brute_links(rows, 0.93)
+    want = Counter(i for p in pairs for i in p)
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in iq_dedup.near_vectors(df).collect()}
+    group = union_find(pairs, [r[0] for r in rows])
+    assert got == {r[0]: (want[r[0]], group[r[0]]) for r in rows}
+
+
 def test_rotation_is_orthogonal_and_balanced():
     x = np.random.default_rng(0).normal(size=(500, 32)) @ np.diag(np.linspace(3, 0.1, 32))
     mean, proj = iq_dedup.learn_rotation(x, 64)
@@ -311,6 +386,16 @@ def test_take_copies(spark):
     assert out.count() == want
 
 
+def test_take_copies_of_ids_in_two_sources(spark):
+    """Rows that share an id take their own copies; names of helper columns are no trouble."""
+    rows = [(k // 2, "w " * (k % 7 + 1), "en", "ab"[k % 2], k) for k in range(40)] + [(3, "w w", "en", "a", 1), (3, "x y", "en", "a", 2), (None, "w w", "en", "b", 3)]
+    df = spark.createDataFrame(rows, DOCS).withColumns({c: F.lit(1) for c in ("id", "size", "total", "rows", "copies", "nth", "__copy", "__id")})
+    want = {(r["id"], r["source"], r["size"]): r["n"] for r in mixing.mix_sources(df).groupBy("id", "source", "size").agg(F.sum("copies").alias("n")).collect()}
+    out = mixing.take_copies(df)
+    got = Counter((r["doc_id"], r["source"], len(r["text"].split())) for r in out.collect())
+    assert out.columns == df.columns and got == {k: n for k, n in want.items() if n}
+
+
 # --- 6 co-training ------------------------------------------------------------------------------------------------------------
 
 
@@ -325,22 +410,122 @@ def test_quality_on_held_out(spark):
     assert cotrain.fit(docs, labels.where("false")) is None and cotrain.classify(odd, None).where("kept").count() == 12
 
 
+def test_co_training_equals_one_array(spark):
+    """The same rounds over whole arrays on the driver, summed without any table."""
+    docs, labels = (queries.load(spark, "/root/testdata/sf0.01", t) for t in ("documents", "labels"))
+    model = cotrain.fit(docs, labels)
+    apart = {r["doc_id"] for r in labels.where(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(5)) == 0).collect()}
+    truth = {r["doc_id"]: float(r["quality"]) for r in labels.collect()}
+    rows = docs.collect()
+    x = [np.array([cotrain.content_view(r["text"]) for r in rows]), np.array([cotrain.metadata_view(r["lang"], r["source"], r["n_chars"]) for r in rows])]
+    y = np.array([truth.get(r["doc_id"], np.nan) if r["doc_id"] not in apart else np.nan for r in rows])
+    p = lambda z: 1 / (1 + np.exp(-np.clip(z, -35, 35)))
+    labelled = ~np.isnan(y)
+    weight = min(1.0, labelled.sum() / (~labelled).sum())
+
+    def rounds(at, teach, most):
+        for _ in range(most):
+            steps = []
+            for k in (0, 1):
+                goal, w = np.where(labelled, y, 0.0), labelled.astype(float)
+                if teach:
+                    other = p(x[1 - k] @ teach[1 - k])
+                    sure = ~labelled & ((other >= 0.98) | (other <= 0.02))
+                    goal[sure], w[sure] = other[sure] >= 0.5, weight
+                q = p(x[k] @ at[k])
+                shrink = np.full(x[k].shape[1], 0.3)
+                shrink[-1] = 1e-6
+                h = (x[k] * (w * q * (1 - q))[:, None]).T @ x[k] + np.diag(shrink) + 1e-9 * np.eye(len(shrink))
+                step = np.linalg.solve(h, x[k].T @ (w * (goal - q)) - shrink * at[k])
+                steps.append(step * min(1.0, 6.0 / np.abs(step).max()))
+            at = [a + s for a, s in zip(at, steps)]
+            if max(np.abs(s).max() for s in steps) < 1e-3:
+                break
+        return at
+
+    at = rounds([np.zeros(v.shape[1]) for v in x], None, 12)
+    for _ in range(2):
+        at = rounds(at, at, 4)
+    assert np.allclose(model.content, at[0], atol=1e-6) and np.allclose(model.metadata, at[1], atol=1e-6)
+    got = {r["id"]: r["score"] for r in cotrain.classify(docs, model).collect()}
+    want = p(np.stack([x[0] @ at[0], x[1] @ at[1], np.ones(len(rows))], 1) @ model.vote)
+    assert all(abs(got[r["doc_id"]] - w) < 1e-6 for r, w in zip(rows, want))
+
+
 # --- 7 toxicity ------------------------------------------------------------------------------------------------------------------
 
 
-def test_grammar_marks_clauses():
-    m = toxicity.grammar()
+def read_by(machine, symbols):
+    state, got, weight = machine.start, [], []
+    for x in symbols:
+        state, o, w = machine.step(state, x)
+        got.append(o), weight.append(w)
+    return got, weight
 
-    def out(symbols):
-        state, got = m.start, []
-        for s in symbols:
-            state, o, _ = m.arcs.get((state, s), (state, s, 0.0))
-            got.append(o)
-        return got
 
+def test_grammar_marks_clauses():
+    out = lambda symbols: read_by(toxicity.grammar(), symbols)[0]
     assert out("YWI") == ["Y", "W", "Iy"] and out("NWI")[-1] == "In" and out("NWWWI")[-1] == "I"
     assert out("RI.I") == ["R", "Ir", ".", "I"] and out("AWT")[-1] == "X" and out("T")[-1] == "W" and out("Y.I")[-1] == "I"
     assert out("RYNI")[-1] == "Irny"
+    back = lambda symbols: read_by(toxicity.ahead(), symbols[::-1])[0][::-1]
+    assert back("IWY")[0] == "Iy" and back("I.Y")[0] == "I" and back("IWWWWY")[0] == "I" and back("TY")[0] == "Ty"
+
+
+def plain_marks(symbols):
+    """What a person would mark, clause by clause, from positions alone."""
+    out, clause, start = list(symbols), [], 0
+    for end in [*(k for k, x in enumerate(symbols) if x == "."), len(symbols)]:
+        clause = symbols[start:end]
+        for k, x in enumerate(clause):
+            if x not in "IT":
+                continue
+            before = clause[:k]
+            last_n = max((j for j, y in enumerate(before) if y == "N"), default=-9)
+            last_a = max((j for j, y in enumerate(before) if y == "A"), default=-9)
+            if any(y == "T" for y in before[max(0, last_a) :]) and last_a >= 0:
+                last_a = -9  # a threat uses its intent up
+            marks = "r" * ("R" in before) + "n" * (k - last_n <= 3) + "y" * ("Y" in before or "Y" in clause[k + 1 : k + 5])
+            out[start + k] = f"I{marks}" if x == "I" else f"X{marks}" if 0 < k - last_a <= 3 else "W"
+        start = end + 1
+    return out
+
+
+def test_grammar_equals_marks_by_position():
+    rng = np.random.default_rng(8)
+    for _ in range(400):
+        symbols = "".join(rng.choice(list("ITAYNRWWWWW."), 12))
+        if re.search(r"[IT][^.]*[IT]", symbols):
+            continue  # one match a clause: marks of one do not use up the reach of another
+        mid = read_by(toxicity.ahead(), symbols[::-1])[0][::-1]
+        assert read_by(toxicity.grammar(), mid)[0] == plain_marks(symbols), symbols
+
+
+def test_composition_equals_machines_in_turn():
+    """The composed machine against its parts, one after another, on random machines."""
+    rng = np.random.default_rng(1)
+    for _ in range(30):
+        parts = [toxicity.Transducer(0, {(int(q), str(x)): (int(rng.integers(0, 3)), str(rng.choice(list("ITWY"))), float(rng.integers(-2, 3))) for q in range(3) for x in "ITWY" if rng.random() < 0.6}) for _ in range(3)]
+        whole = parts[0].then(parts[1]).then(parts[2])
+        symbols = list(rng.choice(list("ITWYR."), 20))
+        got, weight, want, total = *read_by(whole, symbols), symbols, np.zeros(20)
+        for p in parts:
+            want, w = read_by(p, want)
+            total = total + w
+        assert got == want and np.allclose(weight, total)
+
+
+def test_marks_lower_the_score(spark):
+    docs, labels = (queries.load(spark, "/root/testdata/sf0.01", t) for t in ("documents", "labels"))
+    scorer = toxicity.fit(docs, labels)
+    assert all(c * s >= 0 for c, s in zip(scorer.coefficients, toxicity.SIGNS))
+    scorer = toxicity.Scorer({"zorgle": 2.0}, {}, [0.5, 0.5, 0.5, 0.5, -0.5, -0.5, 0.5, 0.5, -3.0])
+    score = lambda text: float(scorer.score(scorer.features(text)[None])[0])
+    for plain, milder in (
+        ("you are a zorgle", "you are not a zorgle"), ("you are a zorgle", "it is such a zorgle"), ("you zorgle", "she said you zorgle"), ("zorgle, you there", "zorgle, some there"),
+        ("we will hurt you", "we will not hurt you"), ("we will hurt you", "we could hurt you"), ("a zorgle for you", "a zorgle. for you"),
+    ):
+        assert score(milder) < score(plain), (plain, milder)
 
 
 def test_toxicity_learns_words_and_beginnings(spark):
@@ -387,6 +572,8 @@ def test_search_recall_and_ties(spark):
     df = spark.createDataFrame(same, "vec_id long, embedding array<double>").withColumn("ids", F.lit(1))
     r = sorted((x["rank"], x["vec_id"]) for x in ann_graph.nearest(df, df.where("vec_id = 3")).collect())
     assert r == [(1, 0), (2, 1), (3, 2), (4, 4), (5, 5)]
+    parted = ann_graph.nearest(rows, rows.where("vec_id % 5 = 0"), shard=150, block_bytes=20_000).collect()
+    assert sorted(map(tuple, parted)) == sorted(map(tuple, ann_graph.nearest(rows, rows.where("vec_id % 5 = 0"), shard=150).collect()))
     few = ann_graph.nearest(df.where("vec_id in (0, 50)"), df.where("vec_id in (0, 51)")).collect()
     assert [(x["query_id"], x["vec_id"]) for x in few] == [(0, 50)]
     assert ann_graph.nearest(df.limit(0), df.limit(0)).count() == 0
@@ -519,6 +706,18 @@ def test_no_near_pair_stays_apart(spark):
         assert {r["doc_id"] for r in near_copies.keep_one(df, long=long).collect()} == set(want.values())
 
 
+def test_sketches_never_pass_over_a_near_pair():
+    """The distance of sketches is at most the symmetric difference, over equal and folded numbers of cells."""
+    rng = np.random.default_rng(6)
+    for n in (1, 3, 400, 512, 513, 1000, 1030, 5000):
+        x = np.unique(rng.integers(-(2**62), 2**62, n))
+        for lost in (0, 1, n // 9, n // 2):
+            y = np.unique(np.concatenate([x[lost:], rng.integers(-(2**62), 2**62, lost // 3)]))
+            got = near_copies.sketch_distances(*(pa.array([near_copies.sketch(v)] * 2, pa.binary()) for v in (x, y)))
+            apart = len(np.setxor1d(x, y))
+            assert got[0] == got[1] <= apart and (got[0] >= apart // 2 or apart > n // 4)
+
+
 def test_a_crowd_of_near_copies_is_one_group(spark, monkeypatch):
     """Chains of edited copies, some far from each other, with lists far longer than a block."""
     monkeypatch.setattr(near_copies, "BLOCK", 16)
