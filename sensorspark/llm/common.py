@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 from collections.abc import Callable, Iterator
@@ -38,6 +39,23 @@ def release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
+def give_back() -> None:
+    """Return memory that a Python worker no longer uses to the system, as workers are kept between tasks."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # where the C library has it
+    if trim:
+        trim(0)
+
+
+def local_frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows of the driver as a frame; through Arrow, which starts no Python workers."""
+    struct: StructType = _parse_datatype_string(schema)
+    arrow = to_arrow_schema(struct)
+    columns = list(zip(*rows)) or [()] * len(arrow)
+    return spark.createDataFrame(pa.table([pa.array(c, f.type) for c, f in zip(columns, arrow)], schema=arrow))
+
+
 def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict]]) -> DataFrame:
     """mapInArrow where ``make()`` runs once a task and returns a function from batch to named columns."""
     share_package(df.sparkSession)
@@ -50,6 +68,9 @@ def arrow_map(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.Record
             if batch.num_rows:
                 columns = step(batch)
                 yield pa.RecordBatch.from_arrays([pa.array(columns[f.name], type=f.type) for f in arrow], schema=arrow)
+                del batch, columns
+        del step
+        give_back()
 
     return df.mapInArrow(run, struct)
 
