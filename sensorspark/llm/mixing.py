@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import share_package
-from .common import cut, spread_rank
+from .common import cut, local_frame, spread_rank
 
 WORD = r"[^\x20\x09-\x0D]+"
 MOST_VALUES, MOST_MEETING = 1_000_000, 5_000  #: constraint values that the driver takes, in one column and in several
@@ -61,7 +61,7 @@ def balance(cells: DataFrame, mass: str, targets: dict[str, dict], steps: int =
     for _ in range(steps):
         tilted = cells.withColumn("__log", F.lit(0.0))
         for c in columns:
-            table = spark.createDataFrame([(v, float(m)) for v, m in mult[c].items()], f"__v {kinds[c]}, __m double")
+            table = local_frame(spark, [(v, float(m)) for v, m in mult[c].items()], f"__v {kinds[c]}, __m double")
             tilted = tilted.join(table, F.col(c).eqNullSafe(F.col("__v")), "left").withColumn("__log", F.col("__log") + F.coalesce("__m", F.lit(0.0))).drop("__v", "__m")
         tilted = tilted.withColumn("__w", F.col(mass) * F.exp("__log"))
         if len(columns) == 1:
@@ -145,7 +145,8 @@ def mix_sources(
     goals = share_by_weight(sizes, [weights[i % len(weights)] for i in range(len(rows))], cap)
     target = {r["source"]: t for r, t in zip(rows, goals)}
     mult = balance(cells, "mass", {"source": target})["source"] if rows else {}
-    table = sized.sparkSession.createDataFrame(
+    table = local_frame(
+        sized.sparkSession,
         [(r["source"], int(r["mass"]), target[r["source"]], math.exp(mult[r["source"]])) for r in rows],
         "__s string, source_size long, target double, rate double",
     )
