@@ -37,13 +37,14 @@ class WordEncoder:
     space could differ between Python and the tokenizer are encoded whole.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, entries: int = CACHE_ENTRIES):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.model = self.tokenizer.model
         self.cache: dict[str, bytes] = {}
+        self.entries = entries
         self.marks = dict(zip(MARKS, self.whole(list(MARKS))))
 
     def whole(self, texts: list[str]) -> list[bytes]:
@@ -85,7 +86,7 @@ class WordEncoder:
         cache = self.cache
         marked = {w for w in missing if w[-1] in MARKS and w[:-1].isalpha()}
         names = list((missing - marked) | ({w[:-1] for w in marked} - cache.keys()))
-        room = CACHE_ENTRIES - len(cache)
+        room = self.entries - len(cache)
         other = [w for w in names if not w.isalpha()]
         for s in range(0, len(other), 20_000):
             cache.update(zip(other[s : s + 20_000], self.whole(other[s : s + 20_000])))
@@ -98,22 +99,26 @@ class WordEncoder:
         return [w for k, w in enumerate(added) if k >= room or len(w) > CACHE_CHARS]
 
 
-def encoder(path: str) -> WordEncoder:
+def encoder(path: str, entries: int = CACHE_ENTRIES) -> WordEncoder:
     """One encoder per worker process, kept between tasks."""
     held = sys.modules[__name__].__dict__.setdefault("_encoders", {})
-    if path not in held:
-        held[path] = WordEncoder(path)
-    return held[path]
+    if (path, entries) not in held:
+        held.clear()
+        held[path, entries] = WordEncoder(path, entries)
+    return held[path, entries]
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 2, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pieces(
+    docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 2, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text", cache_entries: int = CACHE_ENTRIES
+) -> DataFrame:
     """Token pieces of each whole document, cut at every ``capacity`` ids; null text is empty and has the end id alone.
 
+    ``cache_entries`` words at most are remembered by a worker, which trades memory against time and changes no id.
     Returns doc_id, start, length, ids_crc32, doc_tokens and, if asked for, ids (array of int).
     """
 
     def make():
-        enc, tail = encoder(tokenizer), np.array([end_id], dtype="<u4").tobytes()
+        enc, tail = encoder(tokenizer, cache_entries), np.array([end_id], dtype="<u4").tobytes()
 
         def step(batch: pa.RecordBatch) -> dict:
             out: dict[str, list] = {n: [] for n in ("doc_id", "start", "length", "ids_crc32", "doc_tokens", "ids")}
@@ -217,11 +222,11 @@ def place(parts: DataFrame, capacity: int = 4096) -> DataFrame:
     return arrow_map(ranked.select(*kept, "rank"), f"{schema}, sequence_id long, offset long", make)
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, capacity: int = 4096, end_id: int = 2, id_col: str = "doc_id", text_col: str = "text", cache_entries: int = CACHE_ENTRIES) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset.
 
     Every document, null and empty ones too, ends with ``end_id``; every id lies in exactly one piece;
     pieces of a sequence lie gapless from offset 0. Repeated rows and equal lengths are placed in order
     of doc_id and start. An empty table gives an empty result.
     """
-    return place(cut(pieces(docs, tokenizer, capacity, end_id, id_col=id_col, text_col=text_col)), capacity)
+    return place(cut(pieces(docs, tokenizer, capacity, end_id, id_col=id_col, text_col=text_col, cache_entries=cache_entries)), capacity)
