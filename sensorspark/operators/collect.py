@@ -273,6 +273,8 @@ def mean_response(log: DataFrame) -> DataFrame:
 def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, float, str]]:
     """(query, seconds, source) of one run: moving sensors, one collector, one query at a time.
 
+    source: base, carried (by a met sensor), copy (a met sensor forwarded it and kept a copy), cargo (the collector
+    took it on the way) or self (acquired at the place).
     ``trace`` takes (time, objects forwarded, sender's copies, ages of these) of each meeting.
     """
     rng = np.random.default_rng(p.seed)
@@ -366,10 +368,11 @@ def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, floa
         if mission is not None:
             q, back, source = mission
             if not back:
-                hold = [k for i in met for k in [*own[i].tolist(), *(cached[i] if p.caching else ())]] + cargo
-                hold = [k for k in hold if now - born[k] <= p.max_age]
-                if hold and (np.sqrt(((ox[hold] - asked[q]) ** 2).sum(1)) <= p.cover).any():
-                    mission[1], mission[2] = True, "sensor"
+                places = (("carried", [k for i in met for k in own[i].tolist()]), ("copy", [k for i in met for k in cached[i] if p.caching]), ("cargo", cargo))
+                hold = [(name, k) for name, ks in places for k in ks if now - born[k] <= p.max_age]
+                near = np.flatnonzero(np.sqrt(((ox[[k for _, k in hold]] - asked[q]) ** 2).sum(1)) <= p.cover) if hold else ()
+                if len(near):
+                    mission[1], mission[2] = True, hold[near[0]][0]  # what the met sensors carry, their copies, what the collector has
                 else:
                     way = asked[q] - mdc
                     size = np.linalg.norm(way)

@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.mathx import col, cosine_angle
+from ..checkpoint import cut
 from ..session import share_package
 from .joins import pairs_within
 from .windows import disjoint_windows
@@ -120,7 +121,8 @@ def route_clusters(judged: DataFrame, q: OutlierQuery, route: list[int]) -> Data
     """
     allowed = {(a, b) for a, b in q.checks} | {(b, a) for a, b in q.checks}
     least = least_support(q.min_sup, judged)
-    open_ = judged.withColumn("least", least).where("potential").withColumn("dropped_at", F.lit(None).cast("int"))
+    judged = cut(judged.withColumn("least", least))  # read again at every head
+    open_ = judged.where("potential").withColumn("dropped_at", F.lit(None).cast("int"))
     peers = judged.select(F.col("win").alias("w2"), F.col("cluster").alias("c2"), F.col("linear").alias("l2"), F.col("angle").alias("a2"), F.col("vec").alias("v2"))
     for head in route:
         meets = F.col("cluster").isin(*[a for a, b in allowed if b == head]) if any(b == head for _, b in allowed) else F.lit(False)
@@ -242,8 +244,8 @@ def rebalance_ranges(hist: DataFrame, b: int, bins: int) -> DataFrame:
     """(bucket, edge): inner edges at bin borders, so that buckets hold about equal counts. ``hist`` has at most ``bins`` rows."""
     w = Window.orderBy("bin").rowsBetween(Window.unboundedPreceding, 0)
     cum = hist.withColumn("c", F.sum("n").over(w)).withColumn("t", F.sum("n").over(Window.partitionBy()))
-    cut = cum.withColumn("bucket", F.explode(F.sequence(F.lit(1), F.lit(b - 1)))).where(F.col("c") * b >= F.col("t") * F.col("bucket"))
-    return cut.groupBy("bucket").agg(F.min("bin").alias("bin")).select("bucket", (-HALF_PI + (F.col("bin") + 1) * math.pi / bins).alias("edge"))
+    inner = cum.withColumn("bucket", F.explode(F.sequence(F.lit(1), F.lit(b - 1)))).where(F.col("c") * b >= F.col("t") * F.col("bucket"))
+    return inner.groupBy("bucket").agg(F.min("bin").alias("bin")).select("bucket", (-HALF_PI + (F.col("bin") + 1) * math.pi / bins).alias("edge"))
 
 
 def rebalance_every(fits: DataFrame, b: int, bins: int, m: int) -> DataFrame:

@@ -171,7 +171,11 @@ SELECT_RECORD = CATALOG.register("strong_packets", ["packets"], "signal > 90", "
 JOIN_RECORD = CATALOG.register("device_owner", ["packets", "versions"], "device = cust", "join", keys=["device"], id="event_id")
 
 
-@query("bt_catalog")
+@query(
+    "bt_catalog",
+    "SELECT * FROM (VALUES ('device_means', 'packets', 'sliding mean', 'window'), ('strong_packets', 'packets', 'signal > 90', 'select'), "
+    "('device_owner', 'packets', 'device = cust', 'join'), ('device_owner', 'versions', 'device = cust', 'join')) t(output, input, activity, kind)",
+)
 def bt_catalog(spark, sf_dir):
     return CATALOG.frame(spark)
 

@@ -86,7 +86,8 @@ def carried(spark, sf_dir) -> DataFrame:
 
 
 def with_objects(m: DataFrame) -> DataFrame:
-    turned = m.withColumnsRenamed({"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"})
+    other = {"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"}
+    turned = m.select(*[F.col(other.get(c, c)).alias(c) for c in m.columns])
     out = m.unionByName(turned).select("*", F.explode(F.array(F.lit(0), F.lit(1))).alias("i"))
     key = F.col("a") * 2 + F.col("i")
     budget = F.col("budget") if "budget" in m.columns else F.lit(1)
@@ -241,12 +242,22 @@ def col_obstacles(spark, sf_dir):
     return q.select("query_id", round6(length).alias("length"), round6(C.path_length(F.col("qx"), F.col("qy"))).alias("straight"))
 
 
+SEEDS = range(11, 16)
+
+
+def _measured(spark, configs: list[C.FieldParams], columns: list[str]) -> DataFrame:
+    """Mean response of each setting over ``SEEDS`` of 100 queries, how far seeds spread, and what share of queries the base answered."""
+    log = C.simulate(spark, [c.but(seed=s) for c in configs for s in SEEDS])
+    at_base = F.avg((F.col("source") == "base").cast("double"))
+    per_seed = log.groupBy(*columns, "seed").agg(F.sum("seconds").alias("s"), F.count("*").alias("n"), F.avg("seconds").alias("mean"), at_base.alias("b"))
+    measures = [round6(F.sum("s") / F.sum("n")).alias("mean_seconds"), round6(F.stddev_samp("mean")).alias("seed_spread"), F.sum("n").alias("queries"), round6(F.sum(F.col("b") * F.col("n")) / F.sum("n")).alias("at_base")]
+    return per_seed.groupBy(*columns).agg(*measures)
+
+
 def _sweep(name: str, column: str, values: list):
     def run(spark, sf_dir):
         base = C.FieldParams()
-        configs = [base.but(**{column: v, "policy": policy}) for v in values for policy in ("directed", "greedy")]
-        log = C.simulate(spark, configs)
-        return log.groupBy(column, "policy").agg(round6(F.avg("seconds")).alias("mean_seconds"), F.count("*").alias("queries"), round6(F.avg((F.col("source") == "base").cast("double"))).alias("at_base"))
+        return _measured(spark, [base.but(**{column: v, "policy": policy}) for v in values for policy in ("directed", "greedy")], [column, "policy"])
 
     query(name)(run)
 
@@ -263,5 +274,4 @@ _sweep("col_wl_qint", "query_every", [60.0, 120.0, 240.0])
 def col_ablations(spark, sf_dir):
     """Directed forwarding without caching and without priorities."""
     base = C.FieldParams()
-    log = C.simulate(spark, [base, base.but(caching=False), base.but(prioritise=False), base.but(policy="greedy")])
-    return log.groupBy("policy", "caching", "prioritise").agg(round6(F.avg("seconds")).alias("mean_seconds"), F.count("*").alias("queries"))
+    return _measured(spark, [base, base.but(caching=False), base.but(prioritise=False), base.but(policy="greedy")], ["policy", "caching", "prioritise"])

@@ -111,7 +111,13 @@ def imp_predict_last(spark, sf_dir):
     return I.last_cell(base(spark, sf_dir))
 
 
-@query("imp_patterns")
+PAIRS = "SELECT a.sensor, a.cell AS c1, b.cell AS c2, b.round FROM sq a JOIN sq b ON a.sensor = b.sensor AND a.round < b.round"
+
+
+@query("imp_patterns", f"""WITH {base_sql()}, sq AS (SELECT sensor, round, {CELL} AS cell FROM rd), p2 AS ({PAIRS}),
+pt AS (SELECT '[["' || cell || '"]]' AS sequence, sensor FROM sq UNION SELECT '[["' || c1 || '"],["' || c2 || '"]]', sensor FROM p2
+  UNION SELECT '[["' || c1 || '"],["' || c2 || '"],["' || c.cell || '"]]', p2.sensor FROM p2 JOIN sq c ON c.sensor = p2.sensor AND c.round > p2.round)
+SELECT sequence, count(*) AS freq FROM pt GROUP BY 1 HAVING count(*) >= ceil(0.02 * (SELECT count(DISTINCT sensor) FROM sq))""")
 def imp_patterns(spark, sf_dir):
     """Frequent sequential patterns of cells by prefix projection, the library alternative to the pattern tree."""
     from pyspark.ml.fpm import PrefixSpan

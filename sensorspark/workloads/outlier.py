@@ -30,7 +30,8 @@ def readings(spark, sf_dir, kind: str = "R3", noisy: bool = False) -> DataFrame:
 
 def readings_sql(kind: str = "R3", noisy: bool = False) -> str:
     total = "(sum(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) / 50)"
-    y = {"R1": "value", "R2": total, "R3": f"({total} * (((user_id * 37) % 21 - 10) / 5.0))"}[kind]
+    y = {"R1": "value", "R2": total, "R3": f"({total} * (((user_id * 37) % 21 - 10) / 5.0))"}
+    y = f"CASE WHEN user_id % 2 = 0 THEN {y['R3']} ELSE value END" if kind == "mixed" else y[kind]
     base = f"SELECT event_id, user_id AS mote, CAST(user_id % 4 AS INTEGER) AS cluster, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1 AS epoch, {y} AS y FROM events"
     if not noisy:
         return f"sm AS ({base})"
@@ -339,7 +340,13 @@ def _rounded(df: DataFrame, columns: list[str]) -> DataFrame:
     return df
 
 
-@query("out_wl_w")
+def _cost_sql(column: str, setting: str, **how) -> str:
+    w = how.get("w", W)
+    return f"""SELECT {how['noisy']} AS noisy, {setting} AS {column}, {r6('avg(bits)', 'bits')}, {r6('avg(central)', 'central')}, {r6('avg(central) / avg(bits)', 'ratio')} FROM (WITH {judged_sql(**how)}
+SELECT win, {BITS_SQL}, CAST(count(*) * 2 * ceil({4 + 4 * w} / 16.0) * 128 AS BIGINT) AS central FROM (SELECT *, CASE WHEN linear THEN 4 ELSE {4 * w} END AS payload FROM jd) GROUP BY 1)"""
+
+
+@query("out_wl_w", " UNION ALL ".join(_cost_sql("w", str(w), p=0.7, w=w, noisy=noisy) for noisy in (False, True) for w in (4, 8, 12, 16)))
 def out_wl_w(spark, sf_dir):
     parts = []
     for noisy in (False, True):
@@ -348,7 +355,7 @@ def out_wl_w(spark, sf_dir):
     return _rounded(_union(parts), ["bits", "central", "ratio"])
 
 
-@query("out_wl_p")
+@query("out_wl_p", " UNION ALL ".join(_cost_sql("p", f"CAST({p} AS DOUBLE)", p=p, kind="mixed", noisy=noisy) for noisy in (False, True) for p in (0.0, 0.25, 0.5, 0.75, 1.0)))
 def out_wl_p(spark, sf_dir):
     parts = []
     for noisy in (False, True):
@@ -357,7 +364,16 @@ def out_wl_p(spark, sf_dir):
     return _rounded(_union(parts), ["bits", "central", "ratio"])
 
 
-@query("out_wl_eps")
+def _eps_sql(share: float) -> str:
+    sent = SENT_SQL.replace(repr(EPS), repr(share * THETA))
+    return f"""SELECT * FROM ({sent}, pp AS (SELECT a.epoch, a.mote AS a, b.mote AS b, abs(a.last - b.last) <= {THETA!r} AS s, abs(a.angle - b.angle) <= {THETA!r} AS x FROM ss a JOIN ss b ON a.epoch = b.epoch AND a.mote % 4 = b.mote % 4 AND a.mote < b.mote),
+e AS (SELECT epoch, mote, sum(CASE WHEN s THEN 1 ELSE 0 END) < 4 AS found, sum(CASE WHEN x THEN 1 ELSE 0 END) < 4 AS truth FROM (SELECT epoch, a AS mote, s, x FROM pp UNION ALL SELECT epoch, b, s, x FROM pp) GROUP BY 1, 2),
+m AS (SELECT sum(CASE WHEN found AND truth THEN 1.0 ELSE 0 END) AS b, sum(CASE WHEN found THEN 1.0 ELSE 0 END) AS f, sum(CASE WHEN truth THEN 1.0 ELSE 0 END) AS t FROM e),
+n AS (SELECT CAST(sum(CASE WHEN sent THEN 128 ELSE 0 END) AS BIGINT) AS bits, count(*) * 256 AS latest_bits FROM ss)
+SELECT {r6('CASE WHEN f > 0 THEN b / f ELSE 1.0 END', 'precision')}, {r6('CASE WHEN t > 0 THEN b / t ELSE 1.0 END', 'recall')}, {r6('CASE WHEN b > 0 THEN 2 / (f / b + t / b) ELSE 0.0 END', 'f1')}, bits, latest_bits, CAST({share} AS DOUBLE) AS eps_share FROM m, n)"""
+
+
+@query("out_wl_eps", " UNION ALL ".join(map(_eps_sql, (0.0, 0.25, 0.5, 1.0))))
 def out_wl_eps(spark, sf_dir):
     """Accuracy and messages by suppression width, as shares of the similarity threshold."""
     parts = []
@@ -369,7 +385,9 @@ def out_wl_eps(spark, sf_dir):
     return _rounded(_union(parts), ["precision", "recall", "f1"])
 
 
-@query("out_wl_max")
+@query("out_wl_max", f"""WITH {readings_sql('R2').replace('sm AS', 'cs AS', 1)}, {judged_sql(theta=math.radians(10), kind='R2', noisy=True)},
+k AS (SELECT * FROM sm s WHERE NOT EXISTS (SELECT 1 FROM jd WHERE potential AND jd.mote = s.mote AND jd.win = s.epoch // 16))
+SELECT epoch, {r6('clean')}, {r6('noisy')}, {r6('corrected')} FROM (SELECT epoch, max(y) AS clean FROM cs GROUP BY 1) JOIN (SELECT epoch, max(y) AS noisy FROM sm GROUP BY 1) USING (epoch) LEFT JOIN (SELECT epoch, max(y) AS corrected FROM k GROUP BY 1) USING (epoch)""")
 def out_wl_max(spark, sf_dir):
     """Maximum per epoch of clean readings, of noisy ones, and of noisy ones without the outliers found by suppressed sliding windows."""
     clean, noisy = readings(spark, sf_dir, "R2"), readings(spark, sf_dir, "R2", noisy=True)

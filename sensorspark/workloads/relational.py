@@ -397,7 +397,7 @@ def fn_json(T):
     return T("events").select("event_id", j["k"].alias("k"), F.to_json(F.struct((j["k"] + 1).alias("k"))).alias("more"))
 
 
-@query("sink_roundtrip")
+@query("sink_roundtrip", "SELECT format, (SELECT count(*) FROM nation) AS rows FROM (VALUES ('parquet'), ('csv'), ('json'), ('orc')) t(format)")
 def sink_roundtrip(spark, sf_dir):
     """Rows that survive Parquet, CSV and JSON unchanged, by format."""
     import uuid

@@ -374,21 +374,20 @@ def _sweep(name: str, column: str, settings: list[tuple[int, T.TrustParams]], ot
 _sweep("trust_wl_height", "height", [(h, P.but(height=h)) for h in (4, 5, 6)])
 
 
-def event_items(spark, sf_dir, p: T.TrustParams) -> DataFrame:
-    """The latest items of each type of the event log, whose groups hold the largest windows."""
-    ev = load(spark, sf_dir, "events").select(F.ascii("event_type").cast("long").alias("event_key"), "ts", "event_id", "user_id", "value")
-    kept = latest_window(ev, ["event_key"], [F.col("ts").desc(), F.col("event_id").desc()], p.omega)
-    leaf = F.pmod(F.col("user_id") * 41, F.lit(p.fanout ** (p.height - 1)))
-    return kept.select("event_key", (F.col("event_key") * 100_000 + F.col("rn")).alias("item_id"), F.col("rn").cast("long").alias("rn"), "value", leaf.cast("long").alias("leaf"))
+def supplier_items(spark, sf_dir, p: T.TrustParams) -> DataFrame:
+    """The latest items of each supplier: groups of some 600 line items, which fill the largest windows."""
+    raw = load(spark, sf_dir, "lineitem").select(F.col("l_suppkey").alias("event_key"), F.col("l_quantity").alias("value"), "*")
+    kept = latest_window(raw, ["event_key"], [F.col(c).desc() for c in [*ORDER, "l_partkey"]], p.omega)
+    leaf = F.pmod(F.col("l_partkey") * 41, F.lit(p.fanout ** (p.height - 1)))
+    return kept.select("event_key", (F.col("event_key") * 100_000 + F.col("rn")).alias("item_id"), F.col("rn").cast("long").alias("rn"), F.col("value").cast("double").alias("value"), leaf.cast("long").alias("leaf"))
 
 
-def event_items_sql(p: T.TrustParams) -> str:
-    return f"""it AS (SELECT event_key, event_key * 100000 + rn AS item_id, rn, value, CAST((user_id * 41) % {p.fanout ** (p.height - 1)} AS BIGINT) AS leaf FROM (
-  SELECT *, CAST(ascii(event_type) AS BIGINT) AS event_key, row_number() OVER (PARTITION BY event_type ORDER BY ts DESC, event_id DESC) AS rn FROM events) WHERE rn <= {p.omega})"""
+def supplier_items_sql(p: T.TrustParams) -> str:
+    return f"""it AS (SELECT event_key, event_key * 100000 + rn AS item_id, rn, value, CAST((l_partkey * 41) % {p.fanout ** (p.height - 1)} AS BIGINT) AS leaf FROM (
+  SELECT *, l_suppkey AS event_key, CAST(l_quantity AS DOUBLE) AS value, row_number() OVER (PARTITION BY l_suppkey ORDER BY {ORDER_SQL}, l_partkey DESC) AS rn FROM lineitem) WHERE rn <= {p.omega})"""
 
 
-#: Windows of 10 and 20 over the items of each part, of 40 and 80 over those of each event type.
-_sweep("trust_wl_omega", "omega", [(w, P.but(omega=w)) for w in (10, 20)], [(w, P.but(omega=w), event_items, event_items_sql(P.but(omega=w))) for w in (40, 80)])
+_sweep("trust_wl_omega", "omega", [], [(w, P.but(omega=w), supplier_items, supplier_items_sql(P.but(omega=w))) for w in (10, 20, 40, 80)])
 
 
 def _apart(gap: int) -> tuple:

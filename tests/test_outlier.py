@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from sensorspark.operators import outlier as O
 from sensorspark.operators.windows import disjoint_windows
+from sensorspark.workloads import outlier as OW
 from sensorspark.workloads.outlier import fits, readings, sliding_angles
 
 
@@ -75,3 +76,24 @@ def test_hash_identity(spark, small):
 
 def test_noise_reaches_readings(spark, small):
     assert readings(spark, small, "R2", noisy=True).exceptAll(readings(spark, small, "R2")).count() > 0
+
+
+def test_routes_drop_early_and_end_alike(spark, small):
+    """Any order of heads leaves the same outliers; who is dropped had enough witnesses at that head, not before."""
+    q = OW.ROUTED
+    judged = O.intra_cluster(OW.fits(spark, small), q)
+    want = {(r["win"], r["mote"]) for r in O.inter_cluster(judged, q).where("outlier").collect()}
+    for route in ([0, 1, 2, 3], [3, 1, 2, 0], [2, 0, 3, 1]):
+        rows = O.route_clusters(judged, q, route).collect()
+        assert {(r["win"], r["mote"]) for r in rows if r["dropped_at"] is None} == want
+        assert all((r["support"] >= q.min_sup) == (r["dropped_at"] is not None) for r in rows)
+
+
+def test_ranges_follow_the_windows_before(spark):
+    """Equal ranges first, then those that halve the angles of the run before; neighbours pass on what moved."""
+    rows = [(0, k, win, True, -1.2 + 0.02 * k if win < 2 else 1.2 - 0.02 * k) for win in range(4) for k in range(20)]
+    f = spark.createDataFrame(rows, "cluster int, mote int, win long, linear boolean, angle double")
+    edges = {(r["period"], r["bucket"]): r["edge"] for r in O.rebalance_every(f, 2, 64, 2).collect()}
+    assert abs(edges[0, 1]) < 1e-9 and -1.1 < edges[1, 1] < -0.9 and 0.9 < edges[2, 1] < 1.1
+    hops = {r["win"]: r["hops"] for r in O.neighbour_hops(f, 2, spark.createDataFrame([(1, -1.0)], "bucket int, edge double")).collect()}
+    assert hops[0] == sum(-1.2 + 0.02 * k >= -1.0 for k in range(20)) and hops[2] == 0

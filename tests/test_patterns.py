@@ -91,3 +91,20 @@ def test_cache_only_without_negation_and_outer_conditions():
 def test_empty_stream(spark):
     assert match(events(spark, [])
                  if False else spark.createDataFrame([], "event_id long, ts long, type string, user_id long, k long"), Pattern(Seq(A, B), 5)).count() == 0
+
+
+def test_deeper_positive_nesting_is_flat_only_if_bounds_coincide(spark):
+    """Inside a sequence an inner sequence has the same neighbours as its parts; beside an AND its leading negation reaches back a window instead."""
+    import random
+
+    random.seed(2)
+    rows = [(random.choice("ABCD"), 3 * t) for t in range(60)]
+    for nested, flat in (
+        (Seq(A, Seq(B, C), D), Seq(A, B, C, D)),
+        (Seq(Seq(A, B), Seq(C, D)), Seq(A, B, C, D)),
+        (Seq(A, Seq(Not(D), B), C), Seq(A, Not(D), B, C)),
+        (Seq(Seq(A, Not(D)), B), Seq(A, Not(D), B)),
+    ):
+        assert found(spark, rows, nested, 40) == found(spark, rows, flat, 40) != []
+    inner = found(spark, rows, And(A, Seq(Not(D), B, C)), 40)
+    assert inner != found(spark, rows, And(A, Seq(B, C)), 40) and set(inner) < set(found(spark, rows, And(A, Seq(B, C)), 40))

@@ -60,15 +60,33 @@ def test_cache_gives_the_same_with_less_work():
     assert cached.computed < work
 
 
-def test_match_stream(spark, small, tmp_path):
+def settled(df, w):
+    """``df`` and one event of another key far behind all windows, so that the watermark settles everything."""
+    end = df.agg(F.max("ts")).first()[0]
+    return df.unionByName(df.sparkSession.createDataFrame([(-1, end + 5 * w, "none", -1, 0)], df.schema))
+
+
+@pytest.mark.parametrize("expr", [Seq(A, B), Seq(A, Not(C), B), Seq(A, B, Not(C)), Seq(Not(C), A, B), And(A, B)])
+def test_match_stream(spark, small, tmp_path, expr):
     ev = stream(spark, small)
     w = 3 * window_of(small)
-    for k, expr in enumerate((Seq(A, B), Seq(A, Not(C), B))):
-        s = opened(spark, ev, tmp_path / f"in{k}", "ts")
-        got = windows.run_now(stateful.match_stream(s, Pattern(expr, w), "user_id"), f"matched{k}", str(tmp_path / f"ck{k}"))
-        ref = match(ev, Pattern(expr, w, "user_id"))
-        names = [f"{v}_event_id" for v in variables(expr)]
-        assert sorted(r["ids"] for r in got.collect()) == sorted([r[n] for n in names] for r in ref.collect())
+    s = opened(spark, settled(ev, w), tmp_path / "in", "ts")
+    name = f"matched{abs(hash(str(expr)))}"
+    got = windows.run_now(stateful.match_stream(s, Pattern(expr, w), "user_id"), name, str(tmp_path / "ck"))
+    ref = match(ev, Pattern(expr, w, "user_id"))
+    names = [f"{v}_event_id" for v in variables(expr)]
+    assert sorted(map(str, (r["ids"] for r in got.collect()))) == sorted(str([r[n] for n in names]) for r in ref.collect())
+
+
+@pytest.mark.parametrize("expr, want", [(Seq(A, B), [[1, 2], [1, 3], [1, 4]]), (Seq(A, B, Not(C)), [[1, 2], [1, 3], [1, 4]]), (Seq(A, Not(C), B), [[1, 2], [1, 3], [1, 4]])])
+def test_match_stream_on_ties_and_silent_keys(spark, tmp_path, expr, want):
+    """Equal times within a batch and across batches give each match once; a key that falls silent is settled by the watermark."""
+    rows = [(1, 1_000_000, "V0", 7, 0), (2, 2_000_000, "C0", 7, 0), (3, 2_000_000, "C0", 7, 0)], [(4, 2_000_000, "C0", 7, 0), (5, 2_000_000, "S0", 8, 0)], [(9, 90_000_000, "none", 9, 0)], [(10, 99_000_000, "none", 9, 0)]
+    for k, part in enumerate(rows):
+        spark.createDataFrame(part, "event_id long, ts long, type string, user_id long, k long").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    s = spark.readStream.schema("event_id long, ts long, type string, user_id long, k long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = windows.run_now(stateful.match_stream(s, Pattern(expr, 5_000_000), "user_id"), f"tied{abs(hash(str(expr)))}", str(tmp_path / "ck"))
+    assert sorted(r["ids"] for r in got.collect()) == want
 
 
 def test_suppress_stream(spark, small, tmp_path):

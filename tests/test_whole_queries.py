@@ -1,5 +1,7 @@
 """Queries take all of their input."""
 
+import math
+
 from pyspark.sql import functions as F
 
 from sensorspark import workloads
@@ -60,3 +62,55 @@ def test_senders_keep_what_they_forward():
     off = []
     C._simulate(p.but(caching=False), off)
     assert off and not any(held for _, _, held, _ in off)
+
+
+def test_answers_come_from_carried_copied_or_collected_objects():
+    """Copies only answer with caching; without them those missions take another source."""
+    sources = lambda **how: {w for kb in (100.0, 800.0) for _, _, w in C._simulate(C.FieldParams(queries=60, sensors=60, object_kb=kb, **how))}
+    with_copies, without = sources(), sources(caching=False)
+    assert {"carried", "copy", "self"} <= with_copies <= {"base", "carried", "copy", "cargo", "self"} and "copy" not in without
+
+
+def test_forwarding_releases_the_senders_object():
+    """One carrier per object: what was forwarded is with the receiver, and the sender can only hold a copy of it."""
+    trace = []
+    C._simulate(C.FieldParams(queries=10, sensors=40, caching=False), trace)
+    assert any(gone for _, gone, _, _ in trace) and all(not copies for _, _, copies, _ in trace)
+
+
+def test_estimates_equal_all_subsets_of_antecedents(spark):
+    """Every subset of the other four cells as antecedents, in plain Python: the estimate is the entry of the subset it used."""
+    import random
+    from itertools import combinations
+
+    random.seed(5)
+    cells = [(0, 0), (1, 0), (0, 1), (1, 1), (2, 0)]
+    rows = []
+    for t in range(40):
+        wave = random.random() * 20
+        for k, (q, r) in enumerate(cells):
+            gone = random.random() < 0.08
+            rows.append((k, t, "c", q, r, None if gone else wave * (1 + k / 4) + random.random() * 6, gone))
+    readings = spark.createDataFrame(rows, "sensor int, round int, cluster string, q int, r int, value double, missing boolean")
+    p = I.ImputeParams()
+    got = {(r["sensor"], r["round"]): r for r in I.estimate(readings, p).collect()}
+    values = {(t, k): v for k, t, _, _, _, v, _ in rows if v is not None}
+    virtual = readings.where("not missing").groupBy("cluster", "round", "q", "r").agg(F.avg("value").alias("v"))
+    order = {}
+    for a in sorted(I.antecedents(I.asked_cells(readings), virtual, p).collect(), key=lambda a: a["k"]):
+        order.setdefault(a["m"], []).append(cells.index((a["aq"], a["ar"])))
+    cell = lambda v: math.floor(v / p.value_width)
+    for k, t, _, _, _, _, gone in rows:
+        if not gone:
+            continue
+        names, table = order.get(f"{k}#{t}", []), {}
+        for size in range(len(names) + 1):
+            for chosen in combinations(names, size):
+                history = [h for h in range(40) if h != t and (h, k) in values]
+                for a in chosen:
+                    rings = {h: abs(cell(values[h, a]) - cell(values[t, a])) for h in history if (h, a) in values}
+                    reach = next((x for x in sorted(set(rings.values())) if sum(y <= x for y in rings.values()) >= p.min_support), None)
+                    history = history if reach is None else [h for h, y in rings.items() if y <= reach]
+                table[chosen] = sum(values[h, k] for h in history) / len(history)
+        used = got[k, t]["used"]
+        assert len(table) == 2 ** len(names) and abs(got[k, t]["expected"] - table[tuple(names[:used])]) < 1e-9
