@@ -27,10 +27,17 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
     sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="sensorspark-ckpt-"))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the checkpoint folder and go on from there: no recomputation, safe against lost executors."""
+def cut(df: DataFrame, files: int | None = None) -> DataFrame:
+    """Write ``df`` to the checkpoint folder and go on from there: no recomputation, safe against lost executors.
+
+    ``files``: into how many files at most, for frames of few rows in many partitions.
+    """
     ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    return (df.coalesce(files) if files else df).checkpoint(eager=True)
+
+
+def files_for(rows: int, each: int = 20_000) -> int:
+    return max(1, -(-rows // each))
 
 
 def release(spark: SparkSession) -> None:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
 from . import hamming
-from .common import arrow_map, cut
+from .common import arrow_map, cut, files_for
 from .components import connected_components
 
 
@@ -100,9 +100,10 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = 4, id_col: st
     """
     prints = cut(fingerprints(docs, width, id_col, text_col).select("id", "code"))
     classes = prints.groupBy("code").agg(F.min("id").alias("first"))
-    nodes = cut(classes.select(F.col("code").alias("key"), "first", F.col("code").alias("node")))
+    files = files_for(prints.count())
+    nodes = cut(classes.select(F.col("code").alias("key"), "first", F.col("code").alias("node")), files)
     links = link_codes(nodes.select(F.col("node").alias("id"), F.col("key").alias("code")), radius)
-    reached = connected_components(links)
+    reached = connected_components(links, files=files)
     merged = nodes.join(reached, "node", "left").withColumn("root", F.coalesce("component", "node")).select("key", "first", "root")
     least = merged.groupBy("root").agg(F.min("first").alias("component"))
     label = merged.join(least, "root").select("key", "component")
