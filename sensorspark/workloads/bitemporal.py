@@ -188,6 +188,14 @@ def bt_infer_prov(spark, sf_dir):
     return B.infer_provenance(outputs, p, WINDOW_RECORD, S2)
 
 
+@q("bt_relation_only", f"WITH {P_SQL}, {WM_SQL}, ok AS (SELECT DISTINCT start, device FROM wm WHERE {IN} AND tx_from <= {S2}) SELECT start, device, event_id AS in_id FROM wm JOIN ok USING (start, device) WHERE {IN} AND tx_from > {S2}")
+def bt_relation_only(spark, sf_dir):
+    """What the relation record gets wrong without transaction times: packets that came late, after the output was computed."""
+    p = packets(spark, sf_dir)
+    outputs = B.sliding_query(B.known_by(p, S2), SIZE, SLIDE, ["device"], "signal").where(IN)
+    return B.infer_provenance(outputs, p, WINDOW_RECORD).exceptAll(B.infer_provenance(outputs, p, WINDOW_RECORD, S2))
+
+
 @q("bt_explicit_prov", f"WITH {P_SQL}, {WM_SQL} SELECT start, device, count(*) AS pointers, min(event_id) AS first_in, max(event_id) AS last_in FROM wm WHERE {IN} GROUP BY 1, 2")
 def bt_explicit_prov(spark, sf_dir):
     e = B.explicit_provenance(packets(spark, sf_dir), SIZE, SLIDE, ["device"], "event_id").where(IN)
