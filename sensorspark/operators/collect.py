@@ -192,6 +192,12 @@ def choose_next_hop(carried: DataFrame, r: float, policy: str = "directed") -> D
     directed: a carrier in the region hands on to a neighbour in it and nearer the base; one outside to a neighbour
     in the region, else to one nearer the region. greedy: to the neighbour nearest the base, if nearer.
     """
+    best = _preferred(carried, r, policy, ["t", "obj"], ["b", "a"])
+    return best.select("t", "obj", F.col("best.a").alias("a"), F.col("best.b").alias("b"))
+
+
+def _preferred(carried: DataFrame, r: float, policy: str, keys: list[str], last: list[str]) -> DataFrame:
+    """(keys, best): the met node that comes first by tier, distance and ``last``, where there is any."""
     m = measured(carried, r)
     if policy == "greedy":
         tier = F.when(F.col("b_base") < F.col("a_base"), 0)
@@ -201,8 +207,27 @@ def choose_next_hop(carried: DataFrame, r: float, policy: str = "directed") -> D
         nearer = ~F.col("a_in") & ~F.col("b_in") & (F.col("b_gap") < F.col("a_gap"))
         tier = F.when(inside | enter, 0).when(nearer, 1)
     m = m.withColumn("tier", tier).withColumn("rankby", F.when(F.col("tier") == 0, F.col("b_base")).otherwise(F.col("b_gap")))
-    w = Window.partitionBy("t", "obj").orderBy(F.col("tier").asc_nulls_last(), "rankby", "b")
-    return m.withColumn("k", F.row_number().over(w)).where("k = 1 and tier is not null").select("t", "obj", "a", "b")
+    return m.where("tier is not null").groupBy(*keys).agg(F.min(F.struct("tier", "rankby", *last)).alias("best"))
+
+
+def next_hop_by_places(positions: DataFrame, objects: DataFrame, r: float, policy: str = "directed", where: Column | None = None) -> DataFrame:
+    """What ``choose_next_hop`` gives for all meetings of ``positions`` (t, node, x, y), without a row for each of them.
+
+    The choice hangs on places alone, and of the nodes at one place the smallest comes first; nobody hands on to its
+    own place. So places meet, each with its smallest node, and a choice is made once for all carriers of a place whose
+    objects lie at one place. ``objects``: (node, obj, ox, oy); ``where``: on ax, ay, ox, oy.
+    """
+    spot = ["t", "ax", "ay"] + (["ox", "oy"] if policy != "greedy" or where is not None else [])
+    m = contacts(positions.groupBy("t", "x", "y").agg(F.min("node").alias("node")), r)
+    turn = {"ax": "bx", "ay": "by", "bx": "ax", "by": "ay", "b": "a"}
+    meets = m.select("t", "ax", "ay", "b", "bx", "by").union(m.select("t", *[F.col(turn[c]).alias(c) for c in ("ax", "ay", "b", "bx", "by")]))
+    carriers = positions.select("t", F.col("node").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay")).join(objects.withColumnRenamed("node", "a"), "a")
+    carriers = carriers if where is None else carriers.where(where)
+    places = carriers.select(*spot).distinct().join(meets, ["t", "ax", "ay"])
+    if "ox" not in spot:
+        places = places.withColumn("ox", F.lit(BASE_X)).withColumn("oy", F.lit(BASE_Y))  # not looked at
+    best = _preferred(places, r, policy, spot, ["b"])
+    return carriers.join(best, spot).select("t", "obj", "a", F.col("best.b").alias("b"))
 
 
 def forward_priority(carried: DataFrame, r: float) -> DataFrame:

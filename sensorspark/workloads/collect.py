@@ -89,9 +89,19 @@ def with_objects(m: DataFrame) -> DataFrame:
     other = {"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"}
     turned = m.select(*[F.col(other.get(c, c)).alias(c) for c in m.columns])
     out = m.unionByName(turned).select("*", F.explode(F.array(F.lit(0), F.lit(1))).alias("i"))
-    key = F.col("a") * 2 + F.col("i")
     budget = F.col("budget") if "budget" in m.columns else F.lit(1)
-    return out.select("t", key.alias("obj"), (F.pmod(key * 211, F.lit(600))).cast("double").alias("ox"), (F.pmod(key * 467, F.lit(600))).cast("double").alias("oy"), "a", "ax", "ay", "b", "bx", "by", budget.alias("budget"))
+    return out.select("t", *object_of("a"), "a", "ax", "ay", "b", "bx", "by", budget.alias("budget"))
+
+
+def object_of(node: str) -> list[F.Column]:
+    """(obj, ox, oy) of a sensor's object ``i``."""
+    key = F.col(node) * 2 + F.col("i")
+    return [key.alias("obj"), F.pmod(key * 211, F.lit(600)).cast("double").alias("ox"), F.pmod(key * 467, F.lit(600)).cast("double").alias("oy")]
+
+
+def objects(p: DataFrame) -> DataFrame:
+    """(node, obj, ox, oy): two objects of every sensor."""
+    return p.select("node").distinct().select("node", F.explode(F.array(F.lit(0), F.lit(1))).alias("i")).select("node", *object_of("node"))
 
 
 def seg_sql(px: str, py: str) -> str:
@@ -141,23 +151,28 @@ HOP = """SELECT t, obj, a, b FROM (SELECT *, row_number() OVER (PARTITION BY t,
   SELECT *, CASE WHEN (a_in AND b_in AND b_base < a_base) OR (NOT a_in AND b_in) THEN 0 WHEN NOT a_in AND NOT b_in AND b_gap < a_gap THEN 1 END AS tier FROM ms{0}) WHERE tier IS NOT NULL) WHERE k = 1"""
 
 
+def in_own_region() -> F.Column:
+    return C.in_region(F.col("ax"), F.col("ay"), F.col("ox"), F.col("oy"), R)
+
+
 @query("col_next_hop", f"{FULL} {HOP.format(' WHERE a_in')}")
 def col_next_hop(spark, sf_dir):
     """Carriers inside the region of their object."""
-    c = carried(spark, sf_dir)
-    return C.choose_next_hop(c.where(C.in_region(F.col("ax"), F.col("ay"), F.col("ox"), F.col("oy"), R)), R)
+    p = positions(spark, sf_dir)
+    return C.next_hop_by_places(p, objects(p), R, where=in_own_region())
 
 
 @query("col_next_hop_out", f"{FULL} {HOP.format(' WHERE NOT a_in')}")
 def col_next_hop_out(spark, sf_dir):
     """Carriers outside the region of their object."""
-    c = carried(spark, sf_dir)
-    return C.choose_next_hop(c.where(~C.in_region(F.col("ax"), F.col("ay"), F.col("ox"), F.col("oy"), R)), R)
+    p = positions(spark, sf_dir)
+    return C.next_hop_by_places(p, objects(p), R, where=~in_own_region())
 
 
 @query("col_next_hop_greedy", f"{FULL} SELECT t, obj, a, b FROM (SELECT *, row_number() OVER (PARTITION BY t, obj ORDER BY b_base, b) AS k FROM ms WHERE b_base < a_base) WHERE k = 1")
 def col_next_hop_greedy(spark, sf_dir):
-    return C.choose_next_hop(carried(spark, sf_dir), R, "greedy")
+    p = positions(spark, sf_dir)
+    return C.next_hop_by_places(p, objects(p), R, "greedy")
 
 
 RUNS = "bg AS (SELECT a, b, min(t) AS t, CAST(floor(count(*) * 2e6 / 3.2e6) AS BIGINT) AS budget FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b ORDER BY t) AS g FROM mt) GROUP BY a, b, g)"

@@ -1,5 +1,6 @@
 import math
 
+import pytest
 from pyspark.sql import functions as F
 
 from sensorspark.operators import bitemporal as B
@@ -108,3 +109,22 @@ def test_polyline(spark):
 def test_simulation_answers_all_queries():
     log = C._simulate(C.FieldParams(queries=10, sensors=20))
     assert sorted(q for q, _, _ in log) == list(range(10)) and all(s >= 0 for _, s, _ in log)
+
+
+@pytest.mark.parametrize("policy", ["directed", "greedy"])
+def test_next_hops_by_places_are_those_of_all_meetings(spark, policy):
+    """Crowded places, a node alone, ties of distance: the same choices, from one row for each pair of places."""
+    import random
+
+    random.seed(4)
+    spots = [(float(x), float(y)) for x in (260, 290, 340) for y in (0, 40, 80)] + [(900.0, 900.0)]
+    p = spark.createDataFrame([(t, n, *random.choice(spots)) for t in range(3) for n in range(60)] + [(9, 1, 300.0, 40.0)], "t long, node long, x double, y double")
+    o = spark.createDataFrame([(n, n * 2 + i, float(n * 37 % 600), float(n * 91 % 600)) for n in range(60) for i in (0, 1)], "node long, obj long, ox double, oy double")
+    m = C.contacts(p, 50.0)
+    other = {"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"}
+    both = m.unionByName(m.select(*[F.col(other.get(c, c)).alias(c) for c in m.columns])).join(o.withColumnRenamed("node", "a"), "a")
+    rows = lambda df: sorted(tuple(r) for r in df.select("t", "obj", "a", "b").collect())
+    want = rows(C.choose_next_hop(both, 50.0, policy))
+    assert rows(C.next_hop_by_places(p, o, 50.0, policy)) == want != []
+    far = F.col("ay") + F.col("oy") > 300
+    assert rows(C.next_hop_by_places(p, o, 50.0, policy, far)) == rows(C.choose_next_hop(both.where(far), 50.0, policy))
