@@ -97,3 +97,50 @@ def test_ranges_follow_the_windows_before(spark):
     assert abs(edges[0, 1]) < 1e-9 and -1.1 < edges[1, 1] < -0.9 and 0.9 < edges[2, 1] < 1.1
     hops = {r["win"]: r["hops"] for r in O.neighbour_hops(f, 2, spark.createDataFrame([(1, -1.0)], "bucket int, edge double")).collect()}
     assert hops[0] == sum(-1.2 + 0.02 * k >= -1.0 for k in range(20)) and hops[2] == 0
+
+
+def test_counts_inside_tasks_are_those_of_all_pairs(spark, monkeypatch):
+    """Blocks of 7, two clusters that check each other and one alone, equal and zero vectors, angles exactly theta apart."""
+    import random
+
+    monkeypatch.setattr(O, "SIDES", {True: 7, False: 7})
+    random.seed(5)
+    theta = 0.25
+    rows = []
+    for m in range(90):
+        vec = [0.0, 0.0, 0.0] if m % 31 == 0 else [float(random.randint(-2, 2)) for _ in range(3)]
+        rows.append((m % 2, m % 3, m, m % 4 < 2, random.randint(-6, 6) * 0.125, vec))
+    f = spark.createDataFrame(rows, "win long, cluster int, mote long, linear boolean, angle double, vec array<double>")
+
+    def near(a, b):
+        if a[3] != b[3] or a[0] != b[0] or a[2] == b[2]:
+            return False
+        if a[3]:
+            return abs(a[4] - b[4]) <= theta
+        na, nb = (math.sqrt(sum(x * x for x in r[5])) for r in (a, b))
+        return na > 0 and nb > 0 and math.acos(max(-1.0, min(1.0, sum(x * y for x, y in zip(a[5], b[5])) / (na * nb)))) <= theta
+
+    for checks in ((), ((0, 1),)):
+        meets = lambda a, b: a[1] == b[1] or (min(a[1], b[1]), max(a[1], b[1])) in checks
+        want = {(a[0], a[2]): sum(near(a, b) and meets(a, b) for b in rows) for a in rows}
+        got = {(r["win"], r["mote"]): r["similar"] for r in O.similar_links(f, theta, checks=checks).collect()}
+        assert got == {k: n for k, n in want.items() if n}
+    classes = {(r["win"], r["mote"]): (r["n_links"], r["component"]) for r in O.similar_classes(f, theta).collect()}
+    assert set(classes) == {(r[0], r[2]) for r in rows if not r[3]}
+    for a in (r for r in rows if not r[3]):
+        seen, todo = {a[2]}, [a]
+        while todo:
+            x = todo.pop()
+            for b in rows:
+                if not b[3] and b[1] == x[1] and near(x, b) and b[2] not in seen:
+                    seen.add(b[2])
+                    todo.append(b)
+        assert classes[a[0], a[2]] == (sum(near(a, b) and a[1] == b[1] for b in rows), min(seen))
+
+
+def test_near_in_groups_counts_others(spark):
+    rows = [(e, c, m, (m * 37 % 11) * 0.1, (m * 5 % 7) * 0.1) for e in range(2) for c in range(2) for m in range(25)] + [(9, 0, 1, 0.0, 0.0)]
+    s = spark.createDataFrame(rows, "epoch long, cluster int, mote long, last_sent double, angle double")
+    got = {tuple(r) for r in O.near_in_groups(s, ["epoch", "cluster"], "mote", ["last_sent", "angle"], 0.2).collect()}
+    count = lambda r, k: sum(x[:2] == r[:2] and x[2] != r[2] and abs(x[k] - r[k]) <= 0.2 for x in rows)
+    assert got == {(*r[:3], count(r, 3), count(r, 4)) for r in rows if r[0] != 9}
