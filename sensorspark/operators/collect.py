@@ -295,9 +295,11 @@ def mean_response(log: DataFrame) -> DataFrame:
 # --- simulation -----------------------------------------------------------------------------------------------------------
 
 
-def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, float, str]]:
+def _simulate(p: FieldParams, trace: list | None = None, routes: list[np.ndarray] | None = None, places: np.ndarray | None = None) -> list[tuple[int, float, str]]:
     """(query, seconds, source) of one run: moving sensors, one collector, one query at a time.
 
+    ``routes``: each sensor's waypoints, driven in a ring, ``places``: where queries are about; both are random without them.
+
     source: base, carried (by a met sensor), copy (a met sensor forwarded it and kept a copy), cargo (the collector
     took it on the way) or self (acquired at the place).
     ``trace`` takes (time, objects forwarded, sender's copies, ages of these) of each meeting.
@@ -306,6 +308,10 @@ def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, floa
     base, n = np.array([BASE_X, BASE_Y]), p.sensors
     at, goal = rng.uniform(0, p.side, (n, 2)), rng.uniform(0, p.side, (n, 2))
     asked = rng.uniform(0, p.side, (p.queries, 2))
+    asked = asked if places is None else places
+    leg = np.ones(n, dtype=int)
+    if routes is not None:
+        at, goal = (np.array([r[k % len(r)] for r in routes]) for k in (0, 1))
     ox, born, carrier = np.zeros((0, 2)), np.zeros(0), np.zeros(0, dtype=int)
     cached: list[set[int]] = [set() for _ in range(n)]
     at_base: list[tuple[float, int]] = []
@@ -338,7 +344,12 @@ def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, floa
         move = np.minimum(far, p.speed * p.tick)
         at = at + step / np.maximum(far, 1e-9)[:, None] * move[:, None]
         arrived = far <= p.speed * p.tick
-        goal[arrived] = rng.uniform(0, p.side, (int(arrived.sum()), 2))
+        if routes is None:
+            goal[arrived] = rng.uniform(0, p.side, (int(arrived.sum()), 2))
+        else:
+            leg[arrived] += 1
+            for i in np.flatnonzero(arrived):
+                goal[i] = routes[i][leg[i] % len(routes[i])]
         if now >= next_sense:
             ox, born, carrier = np.vstack([ox, at]), np.append(born, np.full(n, now)), np.append(carrier, np.arange(n))
             next_sense += p.sense_every
@@ -428,17 +439,33 @@ def _simulate(p: FieldParams, trace: list | None = None) -> list[tuple[int, floa
     return log
 
 
-def simulate(spark: SparkSession, configs: list[FieldParams]) -> DataFrame:
-    """(config columns, query, seconds, source): one task per configuration."""
-    share_package(spark)
+def simulate(configs: list[FieldParams], waypoints: DataFrame, asked: DataFrame) -> DataFrame:
+    """(config columns, run, query, seconds, source) of each configuration on the routes and queries of its seed.
+
+    ``waypoints``: seed, id, node, t, x, y. A sensor stands for all nodes that are equal modulo the number of sensors; it
+    drives through all their waypoints in time order, and again from the first. A number without nodes is no sensor.
+    ``asked``: seed, query_id, qx, qy; in order of the number. Runs of one seed and number of sensors share a task, which
+    holds 16 bytes a waypoint of the seed.
+    """
+    spark = share_package(waypoints.sparkSession)
     names = [k for k in asdict(configs[0])]
     rows = [(i, *asdict(c).values()) for i, c in enumerate(configs)]
     table = spark.createDataFrame(pd.DataFrame(rows, columns=["run", *names]))
-
-    def one(part: pd.DataFrame) -> pd.DataFrame:
-        rec = part.iloc[0]
-        typed = {k: type(getattr(configs[0], k))(rec[k]) for k in names}
-        return pd.DataFrame([(int(rec["run"]), q, s, w) for q, s, w in _simulate(FieldParams(**typed))], columns=["run", "query", "seconds", "source"])
-
-    log = table.repartition(len(rows), "run").groupBy("run").applyInPandas(one, "run long, query long, seconds double, source string")
-    return table.join(log, "run")
+    sizes = F.broadcast(table.select("seed", "sensors").distinct())
+    routes = waypoints.join(sizes, "seed").select("seed", "sensors", F.pmod("node", "sensors").alias("sensor"), "t", "id", F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"))
+    places = asked.join(sizes, "seed").select("seed", "sensors", F.lit(-1).cast("long").alias("sensor"), F.col("query_id").cast("long").alias("t"), F.lit(0).cast("long").alias("id"), F.col("qx").cast("double").alias("x"), F.col("qy").cast("double").alias("y"))
+    both = routes.union(places)
+
+    def one(key, part):
+        part = part.sort_values(["sensor", "t", "id"])
+        xy, sensor = part[["x", "y"]].to_numpy(), part["sensor"].to_numpy()
+        drive = [xy[lo:hi] for lo, hi in zip(*(np.searchsorted(sensor, np.unique(sensor[sensor >= 0]), side) for side in ("left", "right")))]
+        about, log = xy[sensor < 0], []
+        for i, c in enumerate(configs):
+            if (c.seed, c.sensors) == tuple(map(int, key)) and drive and len(about):
+                p = c.but(sensors=len(drive), queries=min(c.queries, len(about)))
+                log += [(i, q, s, w) for q, s, w in _simulate(p, None, drive, about)]
+        return pd.DataFrame(log, columns=["run", "query", "seconds", "source"])
+
+    log = both.groupBy("seed", "sensors").applyInPandas(one, "run long, query long, seconds double, source string")
+    return log.join(F.broadcast(table), "run")

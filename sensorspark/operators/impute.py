@@ -362,27 +362,25 @@ def mae_by_rounds(estimates: DataFrame, truth: DataFrame) -> DataFrame:
     return per.select((F.col("round") + 1).alias("rounds"), (F.sum("s").over(w) / F.sum("c").over(w)).alias("mae"))
 
 
-def heat_field(spark: SparkSession, size: int = 20, rounds: int = 40, sensors: int = 100, seed: int = 5) -> DataFrame:
-    """(sensor, round, x, y, value): hot machines on a cold-edged floor, one explicit diffusion step a tick, roaming sensors."""
-    rng = np.random.default_rng(seed)
-    floor, hot = np.zeros((size, size)), [(5, 5), (14, 8), (8, 15)]
-    at = rng.uniform(1, size - 2, (sensors, 2))
-    way = rng.uniform(-1, 1, (sensors, 2))
-    rows = []
+def heat_field(loads: DataFrame, rounds: int, size: int = 20) -> DataFrame:
+    """(round, cx, cy, value): a cold-edged floor of ``size`` x ``size`` cells with three hot machines, ten explicit diffusion steps a round.
+
+    ``loads``: round, machine (0 to 2), load; a machine's heat in a round is 100 times its share of the largest load.
+    The floor is a model of fixed size: a number for each round and machine goes in, one for each round and cell comes out.
+    """
+    load = {(r["round"], r["machine"]): float(r["load"]) for r in loads.collect()}
+    most = max(load.values(), default=1.0) or 1.0
+    floor, hot, rows = np.zeros((size, size)), [(5, 5), (14, 8), (8, 15)], []
     for rnd in range(rounds):
         for _ in range(10):
             for i, (x, y) in enumerate(hot):
                 if (rnd // 8 + i) % 2 == 0:
-                    floor[x, y] = 100.0
+                    floor[x, y] = 100.0 * load.get((rnd, i), 0.0) / most
             new = floor.copy()
             new[1:-1, 1:-1] += 0.2 * (floor[2:, 1:-1] + floor[:-2, 1:-1] + floor[1:-1, 2:] + floor[1:-1, :-2] - 4 * floor[1:-1, 1:-1])
             floor = new
-        at = at + way
-        turn = (at < 1) | (at > size - 2)
-        way = np.where(turn, -way, way)
-        at = np.clip(at, 1, size - 2)
-        rows += [(s, rnd, float(at[s, 0] * 30), float(at[s, 1] * 30), float(floor[int(at[s, 0]), int(at[s, 1])])) for s in range(sensors)]
-    return spark.createDataFrame(rows, "sensor long, round long, x double, y double, value double")
+        rows += [(rnd, x, y, float(floor[x, y])) for x in range(size) for y in range(size)]
+    return loads.sparkSession.createDataFrame(rows, "round long, cx long, cy long, value double")
 
 
 SQRT3 = math.sqrt(3.0)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.mathx import round6, round6_sql
@@ -260,9 +260,18 @@ def col_obstacles(spark, sf_dir):
 SEEDS = range(11, 16)
 
 
-def _measured(spark, configs: list[C.FieldParams], columns: list[str]) -> DataFrame:
-    """Mean response of each setting over ``SEEDS`` of 100 queries, how far seeds spread, and what share of queries the base answered."""
-    log = C.simulate(spark, [c.but(seed=s) for c in configs for s in SEEDS])
+def _measured(spark, sf_dir, configs: list[C.FieldParams], columns: list[str]) -> DataFrame:
+    """Mean response of each setting over ``SEEDS`` of 100 queries, how far seeds spread, and what share of queries the base answered.
+
+    All events are waypoints, dealt to the seeds by id; a seed asks about the places of its first hundred orders.
+    """
+    seed = lambda c: (F.pmod(F.col(c), F.lit(len(SEEDS))) + SEEDS[0]).cast("int").alias("seed")
+    w = waypoints(spark, sf_dir).select(seed("event_id"), F.col("event_id").alias("id"), "node", "t", "x", "y")
+    k = F.col("o_orderkey")
+    first = Window.partitionBy("seed").orderBy(k)
+    o = load(spark, sf_dir, "orders").select(seed("o_orderkey"), k).distinct().withColumn("n", F.row_number().over(first)).where(F.col("n") <= C.FieldParams.queries)
+    asked = o.select("seed", k.alias("query_id"), (F.pmod(k * 613, F.lit(6000)) / 10).alias("qx"), (F.pmod(k * 4099, F.lit(6000)) / 10).alias("qy"))
+    log = C.simulate([c.but(seed=s) for c in configs for s in SEEDS], w, asked)
     at_base = F.avg((F.col("source") == "base").cast("double"))
     per_seed = log.groupBy(*columns, "seed").agg(F.sum("seconds").alias("s"), F.count("*").alias("n"), F.avg("seconds").alias("mean"), at_base.alias("b"))
     measures = [round6(F.sum("s") / F.sum("n")).alias("mean_seconds"), round6(F.stddev_samp("mean")).alias("seed_spread"), F.sum("n").alias("queries"), round6(F.sum(F.col("b") * F.col("n")) / F.sum("n")).alias("at_base")]
@@ -272,7 +281,7 @@ def _measured(spark, configs: list[C.FieldParams], columns: list[str]) -> DataFr
 def _sweep(name: str, column: str, values: list):
     def run(spark, sf_dir):
         base = C.FieldParams()
-        return _measured(spark, [base.but(**{column: v, "policy": policy}) for v in values for policy in ("directed", "greedy")], [column, "policy"])
+        return _measured(spark, sf_dir, [base.but(**{column: v, "policy": policy}) for v in values for policy in ("directed", "greedy")], [column, "policy"])
 
     query(name)(run)
 
@@ -289,4 +298,4 @@ _sweep("col_wl_qint", "query_every", [60.0, 120.0, 240.0])
 def col_ablations(spark, sf_dir):
     """Directed forwarding without caching and without priorities."""
     base = C.FieldParams()
-    return _measured(spark, [base, base.but(caching=False), base.but(prioritise=False), base.but(policy="greedy")], ["policy", "caching", "prioritise"])
+    return _measured(spark, sf_dir, [base, base.but(caching=False), base.but(prioritise=False), base.but(policy="greedy")], ["policy", "caching", "prioritise"])

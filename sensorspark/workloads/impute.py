@@ -314,9 +314,19 @@ def imp_wl_heat(spark, sf_dir):
     return _compare(base(spark, sf_dir))
 
 
+def floor(spark, sf_dir) -> DataFrame:
+    """(sensor, round, x, y, value): machines are parts modulo three, loaded with the quantities shipped on days of a month; suppliers that ship in a round roam as sensors."""
+    items = load(spark, sf_dir, "lineitem").select("l_suppkey", "l_partkey", "l_quantity", F.pmod(F.expr("datediff(l_shipdate, DATE'1970-01-01')"), F.lit(30)).cast("long").alias("round"))
+    loads = items.groupBy("round", F.pmod("l_partkey", F.lit(3)).cast("int").alias("machine")).agg(F.sum(F.col("l_quantity").cast("decimal(18,2)")).alias("load"))
+    place = lambda by: (30 + F.pmod(F.col("sensor") * by + F.pmod(F.col("round"), F.lit(5)) * 8, F.lit(510))).cast("double")
+    at = items.select(F.col("l_suppkey").alias("sensor"), "round").distinct().withColumn("x", place(97)).withColumn("y", place(389))
+    at = at.withColumn("cx", F.floor(F.col("x") / 30)).withColumn("cy", F.floor(F.col("y") / 30))
+    return at.join(F.broadcast(I.heat_field(loads, 30)), ["round", "cx", "cy"]).select("sensor", "round", "x", "y", "value")
+
+
 @query("imp_wl_floor")
 def imp_wl_floor(spark, sf_dir):
-    """The same on a simulated factory floor."""
-    raw = I.heat_field(spark, rounds=30).withColumn("missing", F.pmod(F.col("sensor") * 7 + F.col("round") * 3, F.lit(10)) == 7)
+    """The same on a factory floor that line items heat."""
+    raw = floor(spark, sf_dir).withColumn("missing", F.pmod(F.col("sensor") * 7 + F.col("round") * 3, F.lit(10)) == 7)
     b = I.with_cell(raw.withColumnRenamed("value", "truth"), R).withColumn("cluster", I.cluster_of_block(P.block))
     return _compare(b.withColumn("value", F.when(~F.col("missing"), F.col("truth"))))

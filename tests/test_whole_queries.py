@@ -1,7 +1,9 @@
 """Queries take all of their input."""
 
 import math
+from pathlib import Path
 
+import pytest
 from pyspark.sql import functions as F
 
 from sensorspark import workloads
@@ -114,3 +116,37 @@ def test_estimates_equal_all_subsets_of_antecedents(spark):
                 table[chosen] = sum(values[h, k] for h in history) / len(history)
         used = got[k, t]["used"]
         assert len(table) == 2 ** len(names) and abs(got[k, t]["expected"] - table[tuple(names[:used])]) < 1e-9
+
+
+def _tables_of(df):
+    return {Path(f).parent.name if not f.endswith(".parquet") or "part-" in f else Path(f).stem for f in df.inputFiles()}
+
+
+@pytest.mark.parametrize("name", ["col_wl_n", "col_wl_speed", "col_wl_size", "col_wl_range", "col_wl_sense", "col_wl_qint", "col_ablations", "bt_catalog"])
+def test_simulations_and_the_catalog_read_given_tables(spark, small, name):
+    assert _tables_of(workloads.QUERIES[name](spark, small)) == {"events", "orders"}
+
+
+def test_the_floor_is_that_of_the_line_items(spark, small):
+    from sensorspark.workloads.impute import floor
+
+    f = floor(spark, small)
+    pairs = spark.read.parquet(f"{small}/lineitem.parquet").selectExpr("l_suppkey", "pmod(datediff(l_shipdate, DATE'1970-01-01'), 30) r").distinct().count()
+    assert f.count() == pairs and f.selectExpr("max(value) > min(value)").first()[0]
+
+
+def test_runs_drive_the_given_routes(spark):
+    """Two seeds and two policies; three of four nodes share two sensors, in order of time and then of id."""
+    import numpy as np
+
+    way = [(s, 100 * s + i, i % 4, (i * 7) % 5, float((i * 97 * s) % 600), float((i * 41 + s) % 600)) for s in (1, 2) for i in range(24)]
+    ask = [(s, q, float((q * 131 + s) % 600), float((q * 67) % 600)) for s in (1, 2) for q in range(6)]
+    w = spark.createDataFrame(way, "seed int, id long, node long, t long, x double, y double")
+    q = spark.createDataFrame(ask, "seed int, query_id long, qx double, qy double")
+    configs = [C.FieldParams(sensors=2, queries=6, seed=s, policy=p) for s in (1, 2) for p in ("directed", "greedy")]
+    got = sorted(tuple(r) for r in C.simulate(configs, w, q).select("run", "query", "seconds", "source").collect())
+    want = []
+    for i, c in enumerate(configs):
+        routes = [np.array([r[4:] for r in sorted((r for r in way if r[0] == c.seed and r[2] % 2 == k), key=lambda r: (r[3], r[1]))]) for k in (0, 1)]
+        want += [(i, *r) for r in C._simulate(c, None, routes, np.array([r[2:] for r in ask if r[0] == c.seed]))]
+    assert got == sorted(want) and len(got) == 24
