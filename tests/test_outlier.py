@@ -144,3 +144,20 @@ def test_near_in_groups_counts_others(spark):
     got = {tuple(r) for r in O.near_in_groups(s, ["epoch", "cluster"], "mote", ["last_sent", "angle"], 0.2).collect()}
     count = lambda r, k: sum(x[:2] == r[:2] and x[2] != r[2] and abs(x[k] - r[k]) <= 0.2 for x in rows)
     assert got == {(*r[:3], count(r, 3), count(r, 4)) for r in rows if r[0] != 9}
+
+
+def test_similar_pairs_include_windows_without_a_trend(spark, tmp_path):
+    """Each user twice in its cluster: a window without a trend has one similar to it."""
+    import duckdb
+
+    from sensorspark import workloads
+
+    ev = spark.read.parquet("/root/testdata/sf0.01/events.parquet").withColumn("value", (F.col("event_id") * 7919 % 2001 - 1000).cast("double"))
+    twin = ev.withColumn("event_id", F.col("event_id") + 1_000_000).withColumn("user_id", F.col("user_id") + 84_000)
+    ev.union(twin).coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    con = duckdb.connect()
+    con.execute("SET TimeZone='UTC'")
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    got = {tuple(r) for r in workloads.QUERIES["out_sim_trend"](spark, str(tmp_path)).select("win", "a", "b").collect()}
+    assert got == set(con.execute(workloads.ORACLES["out_sim_trend"]).fetchall())
+    assert len(got) > O.similar_trend(fits(spark, str(tmp_path)), OW.THETA).count()
