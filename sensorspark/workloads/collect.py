@@ -184,7 +184,8 @@ RUNS = "bg AS (SELECT a, b, min(t) AS t, CAST(floor(count(*) * 2e6 / 3.2e6) AS B
 def col_priority(spark, sf_dir):
     """What goes over at the start of each contact: as many objects of 400 KB as its time allows, by priority."""
     m = C.contacts(positions(spark, sf_dir), R)
-    runs = C.contact_budget(m, 1, 2.0, 400.0).select("a", "b", F.col("start").alias("t"), "budget")
+    # A contact of one tick has no time for an object: it goes before its meeting gets rows of objects.
+    runs = C.contact_budget(m, 1, 2.0, 400.0).where("budget > 0").select("a", "b", F.col("start").alias("t"), "budget")
     return C.forward_priority(with_objects(m.join(runs, ["t", "a", "b"])), R)
 
 

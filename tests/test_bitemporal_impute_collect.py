@@ -128,3 +128,18 @@ def test_next_hops_by_places_are_those_of_all_meetings(spark, policy):
     assert rows(C.next_hop_by_places(p, o, 50.0, policy)) == want != []
     far = F.col("ay") + F.col("oy") > 300
     assert rows(C.next_hop_by_places(p, o, 50.0, policy, far)) == rows(C.choose_next_hop(both.where(far), 50.0, policy))
+
+
+def test_contacts_without_time_get_no_rows_of_objects(spark, monkeypatch):
+    from sensorspark.operators import collect
+    from sensorspark.workloads import QUERIES
+
+    seen, rank = [], collect.forward_priority
+
+    def watched(carried, r):
+        seen.append((carried.count(), carried.where("budget < 1").count()))
+        return rank(carried, r)
+
+    monkeypatch.setattr(collect, "forward_priority", watched)
+    QUERIES["col_priority"](spark, "/root/testdata/sf0.01")
+    assert seen[0][0] > 0 and seen[0][1] == 0
