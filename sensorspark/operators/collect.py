@@ -230,6 +230,27 @@ def next_hop_by_places(positions: DataFrame, objects: DataFrame, r: float, polic
     return carriers.join(best, spot).select("t", "obj", "a", F.col("best.b").alias("b"))
 
 
+def measured_by_places(positions: DataFrame, objects: DataFrame, r: float, columns: list[Column]) -> DataFrame:
+    """(t, obj, a, b, columns): what ``measured`` gives for every meeting of ``positions`` (t, node, x, y) in either direction and object of its carrier.
+
+    Measures hang on places alone, so they are taken once for the carriers at one place whose objects lie at one place
+    and for the nodes at another (or the same) place; both lists are then written out. ``objects``: (node, obj, ox, oy).
+    """
+    here = positions.groupBy("t", "x", "y").agg(F.min("node").alias("node"), F.collect_list("node").alias("nodes"))
+    turn = {"ax": "bx", "ay": "by", "bx": "ax", "by": "ay"}
+    spot = ["t", "ax", "ay", "bx", "by"]
+    m = contacts(here.select("t", "node", "x", "y"), r)
+    same = here.select("t", *[F.col(c[1]).alias(c) for c in spot[1:]])
+    meets = m.select(*spot).union(m.select("t", *[F.col(turn[c]).alias(c) for c in spot[1:]])).union(same)
+    meets = meets.join(here.select("t", F.col("x").alias("bx"), F.col("y").alias("by"), "nodes"), ["t", "bx", "by"])
+    carriers = positions.join(objects, "node").groupBy("t", F.col("x").alias("ax"), F.col("y").alias("ay"), "ox", "oy")
+    carriers = carriers.agg(F.collect_list(F.struct(F.col("node").alias("a"), "obj")).alias("carriers"))
+    out = measured(carriers.join(meets, ["t", "ax", "ay"]), r).select("t", "carriers", "nodes", *columns)
+    kept = [c for c in out.columns if c not in ("t", "carriers", "nodes")]
+    out = out.select("t", F.explode("carriers").alias("c"), "nodes", *kept).select("t", "c", F.explode("nodes").alias("b"), *kept)
+    return out.where("c.a <> b").select("t", "c.obj", "c.a", "b", *kept)
+
+
 def forward_priority(carried: DataFrame, r: float) -> DataFrame:
     """(t, a, b, obj, place): objects in sending order, cut at the contact's ``budget``; positive gains in collection distance first, then equal ones that come nearer their region."""
     m = measured(carried, r)

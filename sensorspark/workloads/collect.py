@@ -125,10 +125,6 @@ ms AS (SELECT *, ga < {R} AS a_in, gb < {R} AS b_in, greatest(ga - {R}, 0.0) AS
 FULL = f"WITH {POS}, {MEET}, {CARRY}"
 
 
-def measured(spark, sf_dir) -> DataFrame:
-    return C.measured(carried(spark, sf_dir), R)
-
-
 @query("col_path_len", f"{FULL} SELECT DISTINCT obj, {r6(f'sqrt((ox - {BX}) ** 2 + (oy - {BY}) ** 2)', 'length')} FROM ms")
 def col_path_len(spark, sf_dir):
     return carried(spark, sf_dir).select("obj", round6(C.path_length(F.col("ox"), F.col("oy"))).alias("length")).distinct()
@@ -136,8 +132,8 @@ def col_path_len(spark, sf_dir):
 
 def _measure(name: str, select: str, columns: list[str]):
     def run(spark, sf_dir):
-        m = measured(spark, sf_dir)
-        return m.select("t", "obj", "a", "b", *[F.col(c) if c.endswith("_in") else round6(c).alias(c) for c in columns])
+        p = positions(spark, sf_dir)
+        return C.measured_by_places(p, objects(p), R, [F.col(c) if c.endswith("_in") else round6(c).alias(c) for c in columns])
 
     query(name, f"{FULL} SELECT t, obj, a, b, {select} FROM ms")(run)
 

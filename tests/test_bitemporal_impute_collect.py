@@ -143,3 +143,22 @@ def test_contacts_without_time_get_no_rows_of_objects(spark, monkeypatch):
     monkeypatch.setattr(collect, "forward_priority", watched)
     QUERIES["col_priority"](spark, "/root/testdata/sf0.01")
     assert seen[0][0] > 0 and seen[0][1] == 0
+
+
+def test_measures_by_places_are_those_of_all_meetings(spark):
+    """Crowded places, nodes at one place, a node alone: the same rows, while pairs of places are joined and not pairs of nodes."""
+    import random
+
+    random.seed(5)
+    spots = [(float(x), float(y)) for x in (260, 290, 340) for y in (0, 40, 80)] + [(900.0, 900.0)]
+    p = spark.createDataFrame([(t, n, *random.choice(spots)) for t in range(3) for n in range(60)] + [(9, 1, 300.0, 40.0)], "t long, node long, x double, y double")
+    o = spark.createDataFrame([(n, n * 2 + i, float(n * 37 % 600), float(n * 91 % 600)) for n in range(60) for i in (0, 1)], "node long, obj long, ox double, oy double")
+    m = C.contacts(p, 50.0)
+    other = {"a": "b", "ax": "bx", "ay": "by", "b": "a", "bx": "ax", "by": "ay"}
+    both = m.unionByName(m.select(*[F.col(other.get(c, c)).alias(c) for c in m.columns])).join(o.withColumnRenamed("node", "a"), "a")
+    names = ["a_in", "b_in", "a_gap", "b_gap", "a_cd", "b_cd", "delta"]
+    rows = lambda df: sorted(tuple(r) for r in df.select("t", "obj", "a", "b", *names).collect())
+    got = C.measured_by_places(p, o, 50.0, [F.col(c) for c in names])
+    assert rows(got) == rows(C.measured(both, 50.0)) != []
+    ends = got._jdf.queryExecution().optimizedPlan().toString().splitlines()
+    assert max(i for i, x in enumerate(ends) if "Generate explode(nodes" in x) < min(i for i, x in enumerate(ends) if "Join" in x)
