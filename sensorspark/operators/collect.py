@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import heapq
 import math
+import re
 from collections.abc import Iterator
 from dataclasses import asdict, dataclass, replace
 
@@ -62,18 +63,55 @@ def position_at(segs: DataFrame, every: int) -> DataFrame:
     return out.select("node", F.col("t").cast("long").alias("t"), (F.col("x0") + share * (F.col("x1") - F.col("x0"))).alias("x"), (F.col("y0") + share * (F.col("y1") - F.col("y0"))).alias("y"))
 
 
+def with_ticks_around(positions: DataFrame, every: int, ahead: int) -> DataFrame:
+    """Adds a node's places one tick before (x_0, y_0) and 1 to ``ahead`` ticks after (x_1, y_1, ...), null where it has none then."""
+    w = Window.partitionBy("node").orderBy("t")
+    for k, at in enumerate([F.lag, *[F.lead] * ahead]):
+        hit = at("t", max(k, 1)).over(w) == F.col("t") + every * (k or -1)
+        positions = positions.withColumns({f"{c}_{k}": F.when(hit, at(c, max(k, 1)).over(w)) for c in ("x", "y")})
+    return positions
+
+
 def contacts(positions: DataFrame, r: float) -> DataFrame:
-    """(t, a, b, d, ax, ay, bx, by), a < b: nodes within ``r`` at the same tick and their places, by grid cells of that size."""
+    """(t, a, b, d, ax, ay, bx, by), a < b: nodes within ``r`` at the same tick and their places, by grid cells of that size.
+
+    Columns that ``with_ticks_around`` added come along: ax_0, bx_0, ...; then pairs come once, in either order, as only half of
+    the cells around are looked at.
+    """
+    more = [c for c in positions.columns if re.fullmatch(r"[xy]_\d+", c)]
+    also = lambda n: [F.col(c).alias(f"{n}{c}") for c in more]
     cell = positions.withColumn("cx", F.floor(F.col("x") / r)).withColumn("cy", F.floor(F.col("y") / r))
-    shifts = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    a = cell.select("t", F.col("node").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay"), "cx", "cy", F.explode(shifts).alias("s")).select("t", "a", "ax", "ay", (F.col("cx") + F.col("s.i")).alias("cx"), (F.col("cy") + F.col("s.j")).alias("cy"))
-    b = cell.select("t", F.col("node").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"), "cx", "cy")
+    around = [(i, j) for i in (-1, 0, 1) for j in (-1, 0, 1) if not more or (i, j) >= (0, 0)]
+    shifts = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in around])
+    apart = [((F.col("s.i") != 0) | (F.col("s.j") != 0)).alias("apart")] if more else []
+    a = cell.select("t", F.col("node").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay"), *also("a"), "cx", "cy", F.explode(shifts).alias("s"))
+    a = a.select("t", "a", "ax", "ay", *[f"a{c}" for c in more], *apart, (F.col("cx") + F.col("s.i")).alias("cx"), (F.col("cy") + F.col("s.j")).alias("cy"))
+    b = cell.select("t", F.col("node").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"), *also("b"), "cx", "cy")
+    if more:  # far more is made of these rows than is read: all tasks take part
+        b = b.repartition(int(b.sparkSession.conf.get("spark.sql.shuffle.partitions")), "t", "cx", "cy")
     d = distance(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by"))
-    return a.join(b, ["t", "cx", "cy"]).where("a < b").withColumn("d", d).where(F.col("d") <= r).select("t", "a", "b", "d", "ax", "ay", "bx", "by")
+    met = a.join(b, ["t", "cx", "cy"]).where("apart or a < b" if more else "a < b").withColumn("d", d).where(F.col("d") <= r)
+    return met.select("t", "a", "b", "d", "ax", "ay", "bx", "by", *[f"{n}{c}" for c in more for n in "ab"])
+
+
+def ticks_for(objects: int, mbps: float, object_kb: float) -> int:
+    """Ticks of contact in which so many objects go over."""
+    return math.ceil(objects * object_kb * 8e3 / (mbps * 1e6))
 
 
-def contact_budget(meets: DataFrame, every: int, mbps: float, object_kb: float) -> DataFrame:
-    """(a, b, start, ticks, budget): runs of successive ticks in contact and the objects that fit into their time (seconds per tick)."""
+def contact_budget(meets: DataFrame, every: int, mbps: float, object_kb: float, r: float | None = None) -> DataFrame:
+    """(a, b, start, ticks, budget): runs of successive ticks in contact and the objects that fit into their time (seconds per tick).
+
+    Where ``meets`` come with the places of ticks around them, contact within ``r`` is looked up there and no meeting is
+    shuffled; ticks are then counted as far as these places reach, and ax, ay, bx, by at the start come along.
+    """
+    if "ax_0" in meets.columns:
+        near = lambda k: F.coalesce(distance(*[F.col(f"{n}_{k}") for n in ("ax", "ay", "bx", "by")]) <= r, F.lit(False))
+        ticks, ahead = F.lit(1), sum(c.startswith("ax_") for c in meets.columns) - 1
+        for k in range(ahead, 0, -1):
+            ticks = F.when(near(k), ticks + 1).otherwise(1)
+        budget = F.floor(ticks * (mbps * 1e6) / (object_kb * 8e3))
+        return meets.where(~near(0)).select("a", "b", F.col("t").alias("start"), ticks.cast("long").alias("ticks"), budget.alias("budget"), "ax", "ay", "bx", "by")
     w = Window.partitionBy("a", "b").orderBy("t")
     run = meets.withColumn("g", F.expr(f"t div {every}") - F.row_number().over(w))
     runs = run.groupBy("a", "b", "g").agg(F.min("t").alias("start"), F.count("*").alias("ticks"))
@@ -176,14 +214,28 @@ def obstacle_path(spark: SparkSession, obstacles: list[list[tuple[float, float]]
 # --- forwarding -------------------------------------------------------------------------------------------------------
 
 
-def measured(carried: DataFrame, r: float) -> DataFrame:
-    """Adds both ends' region gap, distance to the base and collection distance. ``carried``: obj, ox, oy, a, ax, ay, b, bx, by (a carries, b is met)."""
-    out = carried
+def measured(carried: DataFrame, r: float, of: str = "") -> DataFrame:
+    """Adds both ends' region gap, distance to the base and collection distance. ``carried``: obj, ox, oy, a, ax, ay, b, bx, by (a carries, b is met); ``of``: ending of the object's columns and the measures."""
+    c = lambda name: F.col(f"{name}{of}")
+
+    def step(out: DataFrame, **columns: Column) -> DataFrame:
+        return out.withColumns({f"{k}{of}": v for k, v in columns.items()})
+
+    # The formulas of region_gap and collection_distance in small steps: nothing is worked out twice, and the code of a step is short enough to be compiled.
+    out = step(carried, _dx=c("ox") - BASE_X, _dy=c("oy") - BASE_Y)
+    out = step(out, _size=c("_dx") * c("_dx") + c("_dy") * c("_dy")).withColumns({f"_{n}{k}{of}": F.col(f"{n}{k}") - at for n in "ab" for k, at in (("x", BASE_X), ("y", BASE_Y))})
+    out = step(out, _length=F.sqrt(c("_size")))
     for n in ("a", "b"):
-        x, y = F.col(f"{n}x"), F.col(f"{n}y")
-        out = out.withColumn(f"{n}_in", in_region(x, y, F.col("ox"), F.col("oy"), r)).withColumn(f"{n}_gap", region_distance(x, y, F.col("ox"), F.col("oy"), r))
-        out = out.withColumn(f"{n}_base", path_length(x, y)).withColumn(f"{n}_cd", collection_distance(x, y, F.col("ox"), F.col("oy"), r))
-    return out.withColumn("delta", F.col("a_cd") - F.col("b_cd"))
+        ux, uy, dot, far, share, along, gap, disc, root = (c(f"_{n}{k}") for k in ("x", "y", "dot", "far", "share", "along", "gap", "disc", "root"))
+        out = step(out, **{f"_{n}dot": ux * c("_dx") + uy * c("_dy"), f"_{n}far": ux * ux + uy * uy})
+        out = step(out, **{f"_{n}share": F.greatest(F.lit(0.0), F.least(F.lit(1.0), F.when(c("_size") > 0, dot / c("_size")).otherwise(0.0))), f"_{n}along": dot / F.when(c("_length") > 0, c("_length"))})
+        nearest = distance(F.col(f"{n}x"), F.col(f"{n}y"), BASE_X + share * c("_dx"), BASE_Y + share * c("_dy"))
+        out = step(out, **{f"_{n}gap": nearest, f"_{n}disc": along * along - (far - r * r)})
+        out = step(out, **{f"_{n}root": along - F.sqrt(F.when(disc >= 0, disc))})
+        entry = F.when(far <= r * r, 0.0).when((root >= 0) & (root <= c("_length")), root).otherwise(c("_length"))
+        out = step(out, **{f"{n}_in": gap < r, f"{n}_gap": F.greatest(gap - r, F.lit(0.0)), f"{n}_base": F.sqrt(far), f"{n}_cd": entry})
+    out = step(out, delta=c("a_cd") - c("b_cd"))
+    return out.drop(*[x for x in out.columns if x.startswith("_") and x not in carried.columns])
 
 
 def choose_next_hop(carried: DataFrame, r: float, policy: str = "directed") -> DataFrame:
@@ -252,14 +304,21 @@ def measured_by_places(positions: DataFrame, objects: DataFrame, r: float, colum
 
 
 def forward_priority(carried: DataFrame, r: float) -> DataFrame:
-    """(t, a, b, obj, place): objects in sending order, cut at the contact's ``budget``; positive gains in collection distance first, then equal ones that come nearer their region."""
-    m = measured(carried, r)
-    gain = F.col("delta") > 1e-9
-    closer = (F.abs(F.col("delta")) <= 1e-9) & ~F.col("a_in") & (F.col("b_gap") < F.col("a_gap"))
-    m = m.withColumn("tier", F.when(gain, 0).when(closer, 1)).withColumn("gain", F.round("delta", 9)).withColumn("near", F.round("b_gap", 9))
-    w = Window.partitionBy("t", "a", "b").orderBy(F.col("tier").asc_nulls_last(), F.col("gain").desc(), "near", "obj")
-    ranked = m.withColumn("place", F.row_number().over(w))  # conditions follow the window: below it they would repeat the geometry
-    return ranked.where((F.col("place") <= F.col("budget")) & F.col("tier").isNotNull()).select("t", "a", "b", "obj", "place")
+    """(t, a, b, obj, place): objects in sending order, cut at the contact's ``budget``; positive gains in collection distance first, then equal ones that come nearer their region.
+
+    ``carried``: a row for each contact and direction with all objects of the carrier beside each other (obj_0, ox_0, oy_0,
+    obj_1, ...), so that they are put in order where they are.
+    """
+    slots = [c.removeprefix("obj") for c in carried.columns if re.fullmatch(r"obj_\d+", c)]
+    m, keys = carried, []
+    for s in slots:
+        m = measured(m, r, s)
+        delta, gap = F.col(f"delta{s}"), F.col(f"b_gap{s}")
+        closer = (F.abs(delta) <= 1e-9) & ~F.col(f"a_in{s}") & (gap < F.col(f"a_gap{s}"))
+        tier = F.when(F.col(f"obj{s}").isNull(), 2).when(delta > 1e-9, 0).when(closer, 1).otherwise(2)  # 2: stays
+        keys.append(F.struct(tier.alias("tier"), (-F.round(delta, 9)).alias("loss"), F.round(gap, 9).alias("near"), F.col(f"obj{s}").alias("obj")))
+    ranked = m.select("t", "a", "b", "budget", F.posexplode(F.sort_array(F.array(*keys))).alias("before", "o"))
+    return ranked.where("before < budget and o.tier < 2").select("t", "a", "b", "o.obj", (F.col("before") + 1).alias("place"))
 
 
 def to_collector_priority(carried: DataFrame) -> DataFrame:

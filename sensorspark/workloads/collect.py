@@ -12,6 +12,7 @@ from ..sources.io import load, micros
 from . import impute as E
 
 R, SPEED, HOUR = 50.0, 5.0, 3_600_000_000
+OBJECTS = 2  #: of each sensor
 BX, BY = C.BASE_X, C.BASE_Y
 
 
@@ -93,10 +94,17 @@ def with_objects(m: DataFrame) -> DataFrame:
     return out.select("t", *object_of("a"), "a", "ax", "ay", "b", "bx", "by", budget.alias("budget"))
 
 
-def object_of(node: str) -> list[F.Column]:
-    """(obj, ox, oy) of a sensor's object ``i``."""
-    key = F.col(node) * 2 + F.col("i")
-    return [key.alias("obj"), F.pmod(key * 211, F.lit(600)).cast("double").alias("ox"), F.pmod(key * 467, F.lit(600)).cast("double").alias("oy")]
+def object_of(node: str, i: F.Column | None = None, of: str = "") -> list[F.Column]:
+    """(obj, ox, oy) of a sensor's object ``i``; ``of``: ending of these names."""
+    key = F.col(node) * 2 + (F.col("i") if i is None else i)
+    return [key.alias(f"obj{of}"), F.pmod(key * 211, F.lit(600)).cast("double").alias(f"ox{of}"), F.pmod(key * 467, F.lit(600)).cast("double").alias(f"oy{of}")]
+
+
+def beside(m: DataFrame) -> DataFrame:
+    """What ``with_objects`` gives, in a row for each meeting and direction: obj_0, ox_0, oy_0, obj_1, ..."""
+    ends = [F.struct(*[F.col(f"{n}{c}").alias(f"{to}{c}") for n, to in ((one, "a"), (other, "b")) for c in ("", "x", "y")]) for one, other in ("ab", "ba")]
+    out = m.select("t", "budget", F.explode(F.array(*ends)).alias("e")).select("t", "budget", "e.*")
+    return out.select("*", *[c for i in range(OBJECTS) for c in object_of("a", F.lit(i), f"_{i}")])
 
 
 def objects(p: DataFrame) -> DataFrame:
@@ -179,10 +187,10 @@ RUNS = "bg AS (SELECT a, b, min(t) AS t, CAST(floor(count(*) * 2e6 / 3.2e6) AS B
   WHERE delta > 1e-9 OR (abs(delta) <= 1e-9 AND NOT a_in AND b_gap < a_gap)) WHERE place <= budget""")
 def col_priority(spark, sf_dir):
     """What goes over at the start of each contact: as many objects of 400 KB as its time allows, by priority."""
-    m = C.contacts(positions(spark, sf_dir), R)
-    # A contact of one tick has no time for an object: it goes before its meeting gets rows of objects.
-    runs = C.contact_budget(m, 1, 2.0, 400.0).where("budget > 0").select("a", "b", F.col("start").alias("t"), "budget")
-    return C.forward_priority(with_objects(m.join(runs, ["t", "a", "b"])), R)
+    # A carrier has two objects: ticks count as far as these need, so a contact is known from the places around its start.
+    p = C.with_ticks_around(positions(spark, sf_dir), 1, C.ticks_for(OBJECTS, 2.0, 400.0) - 1)
+    runs = C.contact_budget(C.contacts(p, R), 1, 2.0, 400.0, R).where("budget > 0").withColumnRenamed("start", "t")
+    return C.forward_priority(beside(runs), R)
 
 
 @query("col_mdc_priority", f"{FULL}, u AS (SELECT DISTINCT t, a, obj, ox, oy FROM ms) SELECT t, a, obj, place FROM (SELECT *, row_number() OVER (PARTITION BY t, a ORDER BY round(sqrt((ox - {BX}) ** 2 + (oy - {BY}) ** 2), 9) DESC, obj) AS place FROM u) WHERE place <= 1")

@@ -162,3 +162,22 @@ def test_measures_by_places_are_those_of_all_meetings(spark):
     assert rows(got) == rows(C.measured(both, 50.0)) != []
     ends = got._jdf.queryExecution().optimizedPlan().toString().splitlines()
     assert max(i for i, x in enumerate(ends) if "Generate explode(nodes" in x) < min(i for i, x in enumerate(ends) if "Join" in x)
+
+
+def test_contacts_are_known_from_the_places_around_their_start(spark):
+    """Sensors with lost ticks, at one place and moving: budgets as from all meetings, and nothing made of meetings is shuffled."""
+    import random
+
+    from sensorspark.workloads import QUERIES
+
+    random.seed(9)
+    rows = [(t, n, random.choice((0.0, 45.0, 95.0, 260.0)), random.choice((0.0, 20.0, 51.0))) for n in range(25) for t in range(12) if random.random() < 0.8]
+    p = spark.createDataFrame(rows, "t long, node long, x double, y double")
+    assert C.ticks_for(2, 2.0, 400.0) == 4
+    got = C.contact_budget(C.contacts(C.with_ticks_around(p, 1, 3), 50.0), 1, 2.0, 400.0, 50.0)
+    want = C.contact_budget(C.contacts(p, 50.0), 1, 2.0, 400.0)
+    found = sorted((min(r.a, r.b), max(r.a, r.b), r.start, r.ticks, r.budget) for r in got.collect())
+    assert found == sorted((r.a, r.b, r.start, min(r.ticks, 4), min(r.budget, 2)) for r in want.collect()) and {r[4] for r in found} == {0, 1, 2}
+    plan = QUERIES["col_priority"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    above = plan[: plan.index("Join")]
+    assert "Exchange" not in above and "Window" not in above and "Sort " not in above
