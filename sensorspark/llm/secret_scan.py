@@ -26,16 +26,21 @@ BASE_KINDS = ("assign", "access", "hex")
 # A key goes from its header through its END mark; without one, through the header lines and base64 that follow.
 _GAP = r"(?:\s|\\[nrt])*"
 PEM = re.compile(
-    r"-----BEGIN (?:[A-Z]+ )*PRIVATE KEY-----"
-    r"(?:(?:(?!-----BEGIN)[\s\S])*?-----END (?:[A-Z]+ )*PRIVATE KEY-----"
+    r"-----BEGIN (?:[A-Z]+ )*PRIVATE KEY(?: BLOCK)?-----"
+    r"(?:(?:(?!-----BEGIN)[\s\S])*?-----END (?:[A-Z]+ )*PRIVATE KEY(?: BLOCK)?-----"
     rf"|(?:{_GAP}(?:Proc-Type|DEK-Info):[^\r\n\\]*)*(?:(?:{_GAP}[A-Za-z0-9+/]{{16,}}={{0,2}})+(?:{_GAP}[A-Za-z0-9+/]+={{0,2}}(?=\s*(?:[\r\n]|$)))?)?)"
 )
 FORGE = re.compile(r"gh[opsur]_[A-Za-z0-9]{36,}")
 WEB_TOKEN = re.compile(r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}")
-LOGIN_URL = re.compile(r"[a-z][a-z0-9+]{1,15}://[^\s/:@]{1,64}:[^\s/:@]{4,128}@")
-EXTRA_KINDS = ("pem", "forge", "web_token", "login_url")
+# Of any length, a user's name may be missing; the scheme is read backwards from its mark, so that long words take linear time.
+LOGIN = re.compile(r"://[^\s/:@]*:[^\s/@]+@")
+SCHEME = re.compile(r"[A-Za-z0-9+.-]*")
+LETTER = re.compile(r"[A-Za-z]")
+# An assignment that begins inside one whose value is too short to count: "password: token: ...".
+INNER = re.compile(ASSIGN.pattern[:-2] + "{8,})", ASSIGN.flags)
+EXTRA_KINDS = ("pem", "forge", "web_token", "login_url", "inner_assign")
 ORDER = {k: i for i, k in enumerate(BASE_KINDS + EXTRA_KINDS)}
-RULE_VERSION = "3"
+RULE_VERSION = "4"
 
 
 def base_spans(text: str) -> Iterator[tuple[int, int, str]]:
@@ -53,16 +58,35 @@ def base_spans(text: str) -> Iterator[tuple[int, int, str]]:
 
 
 def extra_spans(text: str) -> Iterator[tuple[int, int, str]]:
-    for kind, mark, rule in (("pem", "-----BEGIN", PEM), ("forge", "gh", FORGE), ("web_token", "eyJ", WEB_TOKEN), ("login_url", "://", LOGIN_URL)):
+    for kind, mark, rule in (("pem", "-----BEGIN", PEM), ("forge", "gh", FORGE), ("web_token", "eyJ", WEB_TOKEN)):
         if mark in text:
             for m in rule.finditer(text):
                 yield m.start(), m.end(), kind
+    if "://" in text and (found := list(LOGIN.finditer(text))):
+        turned = text[::-1]
+        for m in found:
+            run = SCHEME.match(turned, len(text) - m.start())
+            first = LETTER.search(text, len(text) - run.end(), m.start())
+            yield (first or m).start(), m.end(), "login_url"
+
+
+def inner_spans(text: str, base: list[tuple[int, int, str]]) -> Iterator[tuple[int, int, str]]:
+    """Assignments that the base rule passed over with one that it dropped."""
+    held, k = [s for s in base if s[2] == "assign"], 0
+    low = text.lower()
+    if any(w in low for w in ("passw", "secret", "token", "api")):
+        for m in INNER.finditer(text):
+            while k < len(held) and held[k][1] <= m.start():
+                k += 1
+            if k == len(held) or held[k][0] > m.start():
+                yield m.start(), m.end(), "inner_assign"
 
 
 def find_secrets(text: str | None) -> list[tuple[int, int, str]]:
     """(start, end, kind) of the whole text by start, then kind; code points, end exclusive; null is empty."""
     text = text or ""
-    return sorted([*base_spans(text), *extra_spans(text)], key=lambda s: (s[0], ORDER[s[2]], s[1]))
+    base = list(base_spans(text))
+    return sorted([*base, *extra_spans(text), *inner_spans(text, base)], key=lambda s: (s[0], ORDER[s[2]], s[1]))
 
 
 def _written(spans: list[tuple[int, int, str]]) -> str:

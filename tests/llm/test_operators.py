@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -633,6 +634,24 @@ SECRETS = [
 ]
 
 
+def test_secrets_of_any_length_and_inside_dropped_matches():
+    gone = secret_scan.replace_spans
+    for name in ("user", "", "u" * 70):
+        for password in ("abc", "passw0rdx", "pa:ss:word", "p" * 500):
+            for scheme in ("https", "HTTPS", "git+ssh", "z" * 40):
+                assert gone(f"see {scheme}://{name}:{password}@host/x") == "see [LOGIN_URL]host/x"
+    assert gone("see https://host:80/a@b and https://user@host/") == "see https://host:80/a@b and https://user@host/"
+    for head in ("secret: ", "passwd=", "password = '"):
+        t = f"a {head}token: abcdefgh1234 b"
+        assert gone(t) == f"a {head}[INNER_ASSIGN] b" and not plain_base(t)
+        assert [s for s in secret_scan.find_secrets(t) if s[2] in secret_scan.BASE_KINDS] == []
+    assert gone("token=abcdefgh12 secret: token='abcdefgh34'") == "[ASSIGN] secret: [INNER_ASSIGN]'"
+    assert gone("a -----BEGIN PGP PRIVATE KEY BLOCK-----\n\nlQOYBF\n=abcd\n-----END PGP PRIVATE KEY BLOCK----- b") == "a [PEM] b"
+    began = time.perf_counter()
+    gone("a" * 300_000 + "://" + "b" * 300_000 + " ://" * 20_000 + "token:" * 50_000)
+    assert time.perf_counter() - began < 20
+
+
 def test_secret_spans():
     for t in SECRETS:
         spans = secret_scan.find_secrets(t)
